@@ -11,10 +11,11 @@ point per element.
 2. Bands of registers are bucketed. Within a bucket each member is paired with the
    smallest member only; pairs far below the threshold by the joint likelihood of their
    registers are dropped; the rest are verified on full shingle sets.
-3. Buckets that still hold members of several components are examined in chunks of bounded
-   size: each member's likeliest partner in another component first, then, with components
-   joined, all remaining likely pairs across components. Pairs within a component need no
-   test, so a bucket never emits all its pairs and no link between components is lost.
+3. Buckets that still hold several components are examined in pairs of chunks of bounded
+   size: registers tell which members have a likely partner in another component, and only
+   those bring their sets. A task verifies likely pairs across components, joining as it goes,
+   and returns a forest. So no link between components is lost, and neither a bucket's pairs
+   nor a set per pair are ever shuffled.
 """
 
 from __future__ import annotations
@@ -32,7 +33,7 @@ from sigsieve.llm.words import WordHasher, shingle_sets
 
 BASE, OFFSET, TOP = 1.001, 8000, 65535
 REGISTERS, BAND = 128, 4
-CHUNK = 1024
+CHUNK, CHUNK_SHINGLES = 1024, 500_000
 UNLIKELY = 18.0  # log likelihood ratio from which a pair is taken to be below the threshold
 
 
@@ -148,36 +149,80 @@ def _may_link(threshold: float):
     return run
 
 
-def _across(threshold: float, best_only: bool):
-    """Likely pairs of different components of one pair of chunks of a bucket."""
+def _likely_pairs(group: pa.Table, threshold: float):
+    """Likely pairs of different components of one pair of chunks of a bucket, in pieces.
+
+    A pair that shares several bands counts in the first of them only.
+    """
+    ids, comp, chunk = (group[c].to_numpy() for c in ("id", "comp", "chunk"))
+    n, band = group["n"].to_numpy().astype(np.float64), group["band"][0].as_py()
+    regs = np.frombuffer(b"".join(group["registers"].to_pylist()), np.uint16).reshape(len(ids), REGISTERS)
+    i, j = group["i"][0].as_py(), group["j"][0].as_py()
+    left, right = np.flatnonzero(chunk == i), np.flatnonzero(chunk == j)
+    for p in range(0, len(left), 64):
+        own = left[p : p + 64]
+        x, y = np.nonzero((comp[own][:, None] != comp[right]) & (ids[own][:, None] < ids[right] if i == j else True))
+        x, y = own[x], right[y]
+        ok = np.minimum(n[x], n[y]) >= (threshold - 1e-9) * np.maximum(n[x], n[y])
+        x, y = x[ok], y[ok]
+        for s in range(0, len(x), 1 << 13):
+            xs, ys = x[s : s + (1 << 13)], y[s : s + (1 << 13)]
+            same = regs[xs] == regs[ys]
+            first = same.reshape(len(xs), -1, BAND).all(axis=2).argmax(axis=1) == band
+            xs, ys, same = xs[first], ys[first], same[first]
+            equal, above = same.sum(axis=1), (regs[xs] > regs[ys]).sum(axis=1)
+            est, keep = likely(equal, above, REGISTERS - equal - above, n[xs], n[ys], threshold)
+            yield xs[keep], ys[keep], est[keep]
+
+
+def _members(threshold: float):
+    """Members of a bucket that have a likely partner in another component."""
+
+    def run(group: pa.Table) -> pa.Table:
+        hit = np.zeros(group.num_rows, bool)
+        for x, y, _ in _likely_pairs(group, threshold):
+            hit[x] = hit[y] = True
+        return group.select(["key", "id"]).filter(pa.array(hit))
+
+    return run
+
+
+def _verify_bucket(threshold: float, percent: int):
+    """Links between components of one pair of chunks, as a forest: likeliest pairs are verified
+    on full sets first, and a pair already joined needs no test."""
 
     def run(group: pa.Table) -> pa.Table:
-        ids, comp, n, chunk = (group[c].to_numpy() for c in ("id", "comp", "n", "chunk"))
-        regs = np.frombuffer(b"".join(group["registers"].to_pylist()), np.uint16).reshape(len(ids), REGISTERS)
-        i, j = group["i"][0].as_py(), group["j"][0].as_py()
-        left, right = np.flatnonzero(chunk == i), np.flatnonzero(chunk == j)
-        n = n.astype(np.float64)
-        rows, cols, value = [], [], []
-        for p in range(0, len(left), 64):
-            own = left[p : p + 64]
-            x, y = np.nonzero((comp[own][:, None] != comp[right]) & (ids[own][:, None] < ids[right] if i == j else True))
-            x, y = own[x], right[y]
-            ok = np.minimum(n[x], n[y]) >= (threshold - 1e-9) * np.maximum(n[x], n[y])
-            x, y = x[ok], y[ok]
-            for s in range(0, len(x), 1 << 14):
-                xs, ys = x[s : s + (1 << 14)], y[s : s + (1 << 14)]
-                above, equal = (regs[xs] > regs[ys]).sum(axis=1), (regs[xs] == regs[ys]).sum(axis=1)
-                est, keep = likely(equal, above, REGISTERS - equal - above, n[xs], n[ys], threshold)
-                rows.append(xs[keep])
-                cols.append(ys[keep])
-                value.append(est[keep])
-        x, y, est = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (rows, cols, value))
-        if best_only and len(x):
-            order = np.argsort(-est, kind="stable")
-            firsts = {np.unique(side[order], return_index=True)[1].tobytes(): np.unique(side[order], return_index=True)[1] for side in (x, y)}
-            pick = order[np.unique(np.concatenate(list(firsts.values())))]
-            x, y = x[pick], y[pick]
-        return pa.table({"a": ids[x], "b": ids[y]})
+        group = group.combine_chunks()
+        ids, comp = group["id"].to_numpy(), group["comp"].to_numpy()
+        lists = group["shingles"].combine_chunks()
+        ends, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
+        node = np.unique(comp, return_inverse=True)[1]
+        up = list(range(int(node.max()) + 1))
+
+        def root(k):
+            while up[k] != k:
+                up[k] = up[up[k]]
+                k = up[k]
+            return k
+
+        out = []
+        for x, y, est in _likely_pairs(group, threshold):
+            for k in np.argsort(-est, kind="stable"):
+                a, b = int(x[k]), int(y[k])
+                p, q = root(int(node[a])), root(int(node[b]))
+                if p == q:
+                    continue
+                sa, sb = flat[ends[a] : ends[a + 1]], flat[ends[b] : ends[b + 1]]
+                if len(sa) > len(sb):
+                    sa, sb = sb, sa
+                at = np.searchsorted(sb, sa)
+                at[at == len(sb)] = 0
+                common = int((sb[at] == sa).sum())
+                if 100 * common >= percent * (len(sa) + len(sb) - common):
+                    up[max(p, q)] = min(p, q)
+                    out.append((ids[a], ids[b]))
+        pairs = np.array(out, np.int64).reshape(-1, 2)
+        return pa.table({"a": pairs[:, 0], "b": pairs[:, 1]})
 
     return run
 
@@ -189,8 +234,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     ``width``-word shingles (a shorter text is one shingle as a whole). Documents with
     100 * |intersection| >= percent * |union| are linked, on full sets; component_id is the
     smallest id reachable. Null or wordless texts have an empty set and link with nothing.
-    Rows with a null id take no part; rows that share an id are one document, linked through
-    each of its texts, and n_shingles is then the largest. An empty table gives an empty
+    Rows with a null id take no part; rows that share an id are one document, with the smallest
+    class and the largest size of its texts. An empty table gives an empty
     result. Other columns are ignored.
     """
     threshold = percent / 100
@@ -199,7 +244,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     full = sk.where("n > 0")
     # one representative per distinct set; equal sets have equal registers
     reps = cut(full.groupBy("print", "n").agg(F.min(F.struct("id", "registers")).alias("r")).select("print", "n", F.col("r.id").alias("id"), F.col("r.registers").alias("registers")))
-    bands = reps.select("id", "registers").mapInArrow(_bands, "id long, keys array<long>").select("id", F.explode("keys").alias("key"))
+    bands = reps.select("id", "registers").mapInArrow(_bands, "id long, keys array<long>").select("id", F.posexplode("keys").alias("band", "key"))
     hubs = bands.groupBy("key").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("members")).where("members > 1")
     shared = cut(bands.join(hubs, "key"))
     sketch = reps.select("id", "n", "registers")
@@ -218,19 +263,23 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         both = candidates.join(right, "b").join(left, "a").withColumn("common", common)
         return both.where(F.col("common") * 100 >= (F.size("sa") + F.size("sb") - F.col("common")) * percent).select("a", "b")
 
-    edges = cut(verified(pairs))
-    parts = cut(connected_components(edges, "a", "b"))
-    for best_only in (True, False):
-        member = shared.where("members > 2").select("key", "id", "members").join(parts, F.col("id") == F.col("node"), "left").select("key", "id", "members", F.coalesce("component", "id").alias("comp"))
-        mixed = member.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").select("key")
-        chunks = F.ceil(F.col("members") / CHUNK).cast("int")
-        dealt = member.join(mixed, "key").join(sketch, "id").withColumn("chunk", F.pmod(F.xxhash64("id"), chunks).cast("int"))
-        dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), chunks - 1))).select("*", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"))
-        more = cut(dealt.groupBy("key", "i", "j").applyInArrow(_across(threshold, best_only), "a long, b long").distinct())
-        if more.isEmpty():
-            break
-        edges = cut(edges.union(verified(more)))
-        parts = cut(connected_components(edges, "a", "b"))
+    parts = cut(connected_components(verified(pairs), "a", "b"))
+    # buckets that still hold several components
+    member = shared.where("members > 2").join(parts, F.col("id") == F.col("node"), "left").select("key", "band", "id", F.coalesce("component", "id").alias("comp"))
+    mixed = member.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count(F.lit(1)).alias("members")).where("x <> y").select("key", F.ceil(F.col("members") / CHUNK).cast("int").alias("chunks"))
+    member = cut(member.join(mixed, "key"))
+
+    def dealt(df: DataFrame) -> DataFrame:
+        df = df.withColumn("chunk", F.pmod(F.xxhash64("id"), "chunks").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+        return df.select("*", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j")).drop("other", "chunks").groupBy("key", "i", "j")
+
+    hit = cut(dealt(member.join(sketch, "id")).applyInArrow(_members(threshold), "key long, id long").distinct())
+    if not hit.isEmpty():
+        hit = hit.join(member.drop("chunks"), ["key", "id"]).join(sketch, "id")
+        load = hit.groupBy("key").agg(F.ceil(F.greatest(F.count(F.lit(1)) / CHUNK, F.sum("n") / CHUNK_SHINGLES)).cast("int").alias("chunks"))
+        found = dealt(hit.join(load, "key").join(sets, "id")).applyInArrow(_verify_bucket(threshold, percent), "a long, b long")
+        links = parts.select(F.col("node").alias("a"), F.col("component").alias("b"))
+        parts = connected_components(links.union(found), "a", "b")
     rep = reps.join(parts, F.col("id") == F.col("node"), "left").select("print", F.coalesce("component", "id").alias("c"))
     out = sk.join(rep, "print", "left").groupBy("id").agg(F.max("n").alias("n_shingles"), F.min("c").alias("c"))
     component = F.least(F.coalesce("c", "id"), F.col("id"))

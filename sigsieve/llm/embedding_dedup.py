@@ -147,7 +147,7 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str
     sizes = classes.groupBy(F.size("v").alias("width")).agg(F.count(F.lit(1)).alias("n"), F.max("copies")).collect()  # a row per vector length
     found = None
     for width, n, _ in sizes:
-        strips = max(1, math.ceil(n / strip_rows))
+        strips = max(math.ceil(n / strip_rows), min(8, math.ceil(n / 512)))  # some tasks at any size
         dealt = classes.where(F.size("v") == width).select(F.col("rep").alias("id"), "copies", "v", F.pmod(F.xxhash64("rep"), F.lit(strips)).cast("int").alias("strip"))
         others = F.sequence(F.lit(0), F.lit(strips - 1))
         tasks = dealt.withColumn("other", F.explode(others)).select("*", F.least("strip", "other").alias("i"), F.greatest("strip", "other").alias("j"))

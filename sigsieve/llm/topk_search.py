@@ -112,7 +112,8 @@ def exact_top_k(rows: DataFrame, queries: DataFrame, id_col: str = "vec_id", vec
 
     r, q = cut(terms(rows)), cut(terms(queries))
     n_rows, n_queries = r.count(), q.count()
-    strips, blocks = max(1, math.ceil(n_rows / strip_rows)), max(1, math.ceil(n_queries / query_rows))
+    strips = max(1, math.ceil(n_rows / strip_rows), min(24, math.ceil(n_rows / 512)))  # some tasks at any size
+    blocks = max(1, math.ceil(n_queries / query_rows))
     deal = lambda n: F.pmod(F.xxhash64("id"), F.lit(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
     both = r.select("*", F.lit(False).alias("is_query"), every(blocks).alias("b")).withColumn("s", deal(strips)).unionByName(q.select("*", F.lit(True).alias("is_query"), every(strips).alias("s")).withColumn("b", deal(blocks)))

@@ -24,14 +24,22 @@ def _powers(base: int, n: int) -> np.ndarray:
 
 
 class WordHasher:
-    """64-bit hashes of the words of a run of texts."""
+    """64-bit hashes of the words of a run of texts.
 
-    def __init__(self, seed: int = 1, fold_case: bool = True):
+    A word is a maximal run of bytes of one class; class 0 separates. By default there is
+    one class, of all that isn't white space; ``symbols`` sets ASCII punctuation apart.
+    """
+
+    def __init__(self, seed: int = 1, fold_case: bool = True, symbols: bool = False):
         self.values = random_table(256, seed)
         if fold_case:
             self.values[65:91] = self.values[97:123]
         self.is_space = np.zeros(256, bool)
         self.is_space[list(SPACE_BYTES)] = True
+        self.kind = (~self.is_space).astype(np.uint8)
+        if symbols:
+            plain = np.array([c < 128 and not chr(c).isalnum() for c in range(256)])
+            self.kind[plain & ~self.is_space] = 2
         self.up = self.down = np.zeros(0, np.uint64)
 
     def _hash_run(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -41,13 +49,14 @@ class WordHasher:
             return np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64)
         if len(self.up) < n + 1:
             self.up, self.down = _powers(BASE, n + 1), _powers(INVERSE, n + 1)
-        word = ~self.is_space[raw]
+        kind = self.kind[raw]
         first = np.zeros(n + 1, bool)
         first[offsets] = True
-        starts = word.copy()
-        starts[1:] &= ~word[:-1] | first[1:n]
-        last = word.copy()
-        last[:-1] &= ~word[1:] | first[1:n]
+        change = first[1:n] | (kind[1:] != kind[:-1])
+        starts = kind > 0
+        last = starts.copy()
+        starts[1:] &= change
+        last[:-1] &= change
         begin, end = np.flatnonzero(starts), np.flatnonzero(last) + 1
         with np.errstate(over="ignore"):
             sums = np.empty(n + 1, np.uint64)

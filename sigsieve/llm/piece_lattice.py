@@ -1,9 +1,9 @@
 """SentencePiece encoding, decoding and N-best segmentation over the piece lattice.
 
 Forward Viterbi scores of the lattice are exact heuristics for a backward A* search, which
-then yields segmentations in order of score. No piece spans a word boundary (a ``▁`` after
-another character) or a character that is in no piece, so the lattice of a text factorises into
-chunks there; each distinct chunk is searched once and remembered. The N best of a whole text
+then yields segmentations in order of score. Where two characters stand side by side in no piece,
+no arc crosses, so the lattice of a text factorises into chunks there (words, mostly); each
+distinct chunk is searched once and remembered. The N best of a whole text
 are found by the same search over chunks: only the N-1 chunks of smallest second-best loss can
 take part, which bounds that search whatever the length.
 
@@ -14,9 +14,10 @@ an exact inverse for any text.
 from __future__ import annotations
 
 import heapq
-import re
 import sys
+from bisect import insort
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -87,39 +88,34 @@ def forward(text: str, v: Vocabulary) -> tuple[list[float], list[list[tuple[int,
 def n_best(text: str, v: Vocabulary, n: int) -> list[tuple[float, tuple[int, ...]]]:
     """The n best segmentations of a chunk: backward A* with exact forward heuristics.
 
-    Ties go to the hypothesis made first, arcs being tried from the longest piece on.
+    Every hypothesis stands for a segmentation of exactly its estimate, and for others than the
+    rest do; so the frontier never needs more hypotheses than results are missing. Ties go to the
+    hypothesis made first, arcs being tried in order of their start.
     """
     best, arcs = forward(text, v)
-    heap = [(-best[-1], 0, len(text), 0.0, None)]
-    out, made = [], 0
-    while heap and len(out) < n:
-        _, _, at, done, path = heapq.heappop(heap)
+    front = [(-best[-1], 0, len(text), 0.0, None)]
+    out, made, missing = [], 0, n
+    while front and missing:
+        _, _, at, done, path = front.pop(0)
         if at == 0:
             ids: list[int] = []
             while path:
                 ids += path[0]
                 path = path[1]
             out.append((done, tuple(ids)))
+            missing -= 1
             continue
         for start, score, ids in arcs[at]:
+            loss = -(best[start] + done + score)
+            if len(front) >= missing and loss >= front[-1][0]:
+                continue
             made += 1
-            heapq.heappush(heap, (-(best[start] + done + score), made, start, done + score, (ids, path)))
+            insort(front, (loss, made, start, done + score, (ids, path)))
+            if len(front) > missing:
+                front.pop()
     return out
 
 
-def one_best(text: str, v: Vocabulary) -> tuple[float, tuple[int, ...]]:
-    """Best segmentation by back pointers; equals the first of :func:`n_best`."""
-    return n_best(text, v, 1)[0]
-
-
-def chunk_pattern(v: Vocabulary) -> re.Pattern:
-    """Splits an escaped text where no piece spans: before a SPACE after another character, and
-    around characters without a piece."""
-    known = sorted({c for p in v.pieces for c in p} - {SPACE})
-    own = "[" + "".join(map(re.escape, known)) + "]"
-    return re.compile(f"{SPACE}*{own}+|{SPACE}+|(?s:.)")
-
-
 def combine(losses: list[list[float]], n: int) -> list[tuple[float, tuple[tuple[int, int], ...]]]:
     """The n least total losses over choices of one entry per list (entry 0 costs nothing).
 
@@ -140,12 +136,35 @@ def combine(losses: list[list[float]], n: int) -> list[tuple[float, tuple[tuple[
     return out
 
 
+class Splitter:
+    """Cuts a text between characters that no piece holds side by side."""
+
+    def __init__(self, v: Vocabulary):
+        pairs = {p[i : i + 2] for p in v.pieces for i in range(len(p) - 1)}
+        known = {c: k + 1 for k, c in enumerate(sorted({c for x in pairs for c in x}))}
+        self.kind = np.zeros(0x110000, np.uint16)
+        self.joined = np.zeros((len(known) + 1, len(known) + 1), bool)
+        for c, k in known.items():
+            self.kind[ord(c)] = k
+        for x in pairs:
+            self.joined[known[x[0]], known[x[1]]] = True
+
+    def __call__(self, text: str) -> list[str]:
+        kind = self.kind[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)]
+        cuts = (np.flatnonzero(~self.joined[kind[:-1], kind[1:]]) + 1).tolist()
+        return [text[i:j] for i, j in zip([0, *cuts], [*cuts, len(text)], strict=True)]
+
+
 class Encoder:
-    """Encodes texts with a memory of chunks, bounded in number and length."""
+    """Encodes texts with a memory of chunks, bounded in characters.
 
-    def __init__(self, v: Vocabulary, n: int, memory: int = 200_000):
+    A chunk's best segmentation and the loss of its second are kept; further ones are searched
+    again for the few chunks that a text's N best can change.
+    """
+
+    def __init__(self, v: Vocabulary, n: int, memory: int = 4_000_000):
         self.v, self.n, self.memory = v, n, memory
-        self.split = chunk_pattern(v).findall
+        self.split = Splitter(v)
         self.no: dict[str, int] = {}
         self.table = piece_bytes(v)
         self._clear()
@@ -155,22 +174,24 @@ class Encoder:
 
     def _clear(self) -> None:
         self.no.clear()
-        self.found: list[list[tuple[float, tuple[int, ...]]]] = []
-        self.score, self.second = [], []
+        self.ids: list[tuple[int, ...]] = []
+        self.score: list[float] = []
+        self.second: list[float] = []
+        self.held = 0
 
     def _add(self, chunk: str) -> int:
-        best = n_best(chunk, self.v, self.n)
-        self.found.append(best)
+        best = n_best(chunk, self.v, min(self.n, 2))
+        self.ids.append(best[0][1])
         self.score.append(best[0][0])
         self.second.append(best[0][0] - best[1][0] if len(best) > 1 else np.inf)
-        self.no[chunk] = k = len(self.found) - 1
+        self.held += len(chunk)
+        self.no[chunk] = k = len(self.ids) - 1
         return k
 
-    def chunks(self, text: str) -> list[int]:
-        if len(self.found) > self.memory:
+    def chunks(self, text: str) -> tuple[list[str], list[int]]:
+        if self.held > self.memory:
             self._clear()
-        escaped = SPACE + text.replace(SPACE, ESCAPE).replace(" ", SPACE) if text else ""
-        parts = self.split(escaped)
+        parts = self.split(SPACE + text.replace(SPACE, ESCAPE).replace(" ", SPACE)) if text else []
         get = self.no.get
         out = [get(c, -1) for c in parts]
         if -1 in out:
@@ -178,31 +199,32 @@ class Encoder:
                 if k < 0:
                     k = get(parts[i])
                     out[i] = self._add(parts[i]) if k is None else k
-        return out
-
-    def encode(self, text: str) -> tuple[list[int], list[float], list[list[tuple[int, int]]], list[int]]:
-        """Best ids, the scores of the n best, their deviations and the chunk numbers."""
-        own = self.chunks(text)
-        found = self.found
-        ids: list[int] = []
-        for k in own:
-            ids += found[k][0][1]
-        total = float(np.sum(np.asarray(self.score)[own])) if own and len(self.score) < 4 * len(own) else float(sum(self.score[k] for k in own))
-        second = [self.second[k] for k in own]
-        few = range(len(own))
-        if self.n > 1 and len(own) > 4 * self.n:
-            loss = np.asarray(second)
-            bar = np.partition(loss, self.n - 2)[self.n - 2]
-            few = np.concatenate([np.flatnonzero(loss < bar), np.flatnonzero(loss == bar)[: self.n]]).tolist()
-        lists = [[found[own[i]][0][0] - s for s, _ in found[own[i]]] for i in few]
-        picks = combine(lists, self.n)
-        changes = [[(few[i], e) for i, e in chosen] for _, chosen in picks]
+        return parts, out
+
+    def encode(self, text: str) -> tuple[list[int], list[float], list[dict[int, tuple[int, ...]]], list[int]]:
+        """Best ids, the scores of the n best, what each changes (chunk: ids) and the chunk numbers."""
+        parts, own = self.chunks(text)
+        table, score, second = self.ids, self.score, self.second
+        ids = list(chain.from_iterable([table[k] for k in own]))
+        total = sum([score[k] for k in own])
+        few: list[int] = []
+        if self.n > 1 and own:
+            loss = np.array([second[k] for k in own])
+            if len(own) >= self.n:
+                bar = np.partition(loss, self.n - 2)[self.n - 2]
+                few = np.concatenate([np.flatnonzero(loss < bar), np.flatnonzero(loss == bar)[: self.n]])
+                few = few[np.argsort(loss[few], kind="stable")][: self.n - 1].tolist()
+            else:
+                few = list(range(len(own)))
+        found = [n_best(parts[i], self.v, self.n) for i in few if second[own[i]] < np.inf]
+        few = [i for i in few if second[own[i]] < np.inf]
+        picks = combine([[b[0][0] - s for s, _ in b] for b in found], self.n)
+        changes = [{few[i]: found[i][e][1] for i, e in chosen} for _, chosen in picks]
         return ids, [total - loss for loss, _ in picks], changes, own
 
-    def segmentation(self, own: list[int], changes: list[tuple[int, int]]) -> list[int]:
-        """Ids of one of the n best: its deviations put into the best."""
-        other = dict(changes)
-        return [x for i, k in enumerate(own) for x in self.found[k][other.get(i, 0)][1]]
+    def segmentation(self, own: list[int], changes: dict[int, tuple[int, ...]]) -> list[int]:
+        """Ids of one of the n best: its changes put into the best."""
+        return [x for i, k in enumerate(own) for x in changes.get(i, self.ids[k])]
 
 
 def piece_bytes(v: Vocabulary) -> list[bytes]:

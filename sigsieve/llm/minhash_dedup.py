@@ -195,7 +195,7 @@ def _verify_bucket(threshold: float, percent: int):
         group = group.combine_chunks()
         ids, comp = group["id"].to_numpy(), group["comp"].to_numpy()
         lists = group["shingles"].combine_chunks()
-        ends, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
+        ends, flat = lists.offsets.to_numpy(), lists.values.to_numpy().view(np.uint64)  # sorted as such
         node = np.unique(comp, return_inverse=True)[1]
         up = list(range(int(node.max()) + 1))
 

@@ -65,11 +65,11 @@ def template_tree(counted: DataFrame, min_children: int = 16, rare_share: float
     # branches: what precedes the last literal segment
     branch = F.regexp_replace("template", "/[^/*]+((?:/\\*[^/]*)*/?)$", "/*$1")
     leaf = leaf.withColumn("merged", branch)
-    pool = leaf.groupBy("host", "merged").agg(F.sum("b").alias("pb"), F.sum("a").alias("pa"))
+    pool = leaf.groupBy("host", "merged").agg(F.sum("b").alias("pb"), F.sum("a").alias("pa"), F.count(F.lit(1)).alias("siblings"))
     leaf = leaf.join(pool, ["host", "merged"])
     n, p = F.col("a") + F.col("b"), F.col("pb") / F.when(F.col("pa") + F.col("pb") > 0, F.col("pa") + F.col("pb"))
     gap = F.abs(F.col("b") / F.when(n > 0, n) - p)
-    alike = F.coalesce((n >= min_labels) & (gap <= z * F.sqrt(p * (1 - p) / n) + 1e-9), F.lit(False))
+    alike = F.coalesce((F.col("siblings") > 1) & (n >= min_labels) & (gap <= z * F.sqrt(p * (1 - p) / n) + 1e-9), F.lit(False))
     leaf = leaf.withColumn("final", F.when(alike, F.col("merged")).otherwise(F.col("template")))
     node = leaf.groupBy("host", "final").agg(F.sum("b").alias("b"), F.sum("a").alias("a"))
     node = node.withColumn("score", (F.col("b") + F.lit(prior * strength)) / (F.col("a") + F.col("b") + F.lit(strength)))

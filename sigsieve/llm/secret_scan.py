@@ -17,6 +17,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from sigsieve.llm.common import cut
+
 # The pattern of each kind, the group whose length counts, its least length
 # and whether the kind is one of the base kinds. Order of kinds breaks ties of spans.
 RULES = (
@@ -89,7 +91,8 @@ def find_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     rows and ids each give their row; an empty table gives an empty result. Other columns
     are ignored. With a ledger, blobs already scanned with this rule version are taken from it.
     """
-    findings = scan_blobs(unseen_blobs(docs, ledger, rules.version, text_col), rules)
+    # cut, so that the join below shuffles both sides itself and may split a blob of many paths
+    findings = cut(scan_blobs(unseen_blobs(docs, ledger, rules.version, text_col), rules))
     if ledger is not None:
         findings = findings.unionByName(ledger.where((F.col("rule_version") == rules.version) & (F.size("spans") > 0)).select("blob", "spans"))
     paths = with_blob(docs.select(id_col, F.col(text_col).alias("__t")), "__t").select(id_col, "blob")
@@ -108,7 +111,7 @@ def redact(docs: DataFrame, text_col: str = "text", rules: RuleSet = RuleSet(),
 
     Rows without secrets stay as they are, null texts stay null; all columns stay.
     """
-    findings = scan_blobs(unseen_blobs(docs, None, rules.version, text_col), rules).withColumnsRenamed({"blob": "__blob", "spans": "__spans"})
+    findings = cut(scan_blobs(unseen_blobs(docs, None, rules.version, text_col), rules)).withColumnsRenamed({"blob": "__blob", "spans": "__spans"})
     joined = with_blob(docs, text_col, "__own").join(findings, F.col("__own") == F.col("__blob"), "left")
     text = F.col(text_col)
     start = F.struct(F.lit(0).cast("long").alias("pos"), F.lit("").alias("out"))

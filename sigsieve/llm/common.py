@@ -5,10 +5,11 @@ from __future__ import annotations
 import tempfile
 
 import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from sigsieve.functions.arrow_bytes import column_bytes as string_bytes  # noqa: F401
+
 #: Words are runs of bytes other than these (space, tab, line feed, VT, FF, CR).
 SPACE_BYTES = b"\x20\x09\x0a\x0b\x0c\x0d"
 WORD_PATTERN = "[^\\x20\\x09-\\x0D]+"
@@ -36,24 +37,6 @@ def held_out(doc_id: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string")) % 3 == 1, F.lit(False))
 
 
-def string_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Bytes and offsets of an Arrow string column; null counts as empty."""
-    if isinstance(column, pa.ChunkedArray):
-        column = column.combine_chunks()
-    if not (pa.types.is_string(column.type) or pa.types.is_large_string(column.type)):
-        column = column.cast(pa.large_string())
-    n = len(column)
-    if column.null_count:
-        column = column.fill_null("")
-    width = np.int64 if pa.types.is_large_string(column.type) else np.int32
-    _, offsets, data = column.buffers()
-    if n == 0 or offsets is None:
-        return np.zeros(0, np.uint8), np.zeros(1, np.int64)
-    ends = np.frombuffer(offsets, width)[column.offset : column.offset + n + 1].astype(np.int64)
-    raw = np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)
-    return raw[ends[0] : ends[-1]], ends - ends[0]
-
-
 def byte_groups(offsets: np.ndarray, limit: int):
     """Cut rows into runs of at most ``limit`` bytes (a longer row is a run of its own)."""
     n = len(offsets) - 1

@@ -17,7 +17,7 @@ import heapq
 import sys
 from bisect import insort
 from dataclasses import dataclass
-from itertools import chain
+from struct import pack
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +36,7 @@ ESCAPE = "\udc00"  # stands for a literal SPACE inside the lattice; a lone surro
 @dataclass(frozen=True)
 class Vocabulary:
     pieces: dict[str, tuple[int, float]]
+    starts: dict[str, tuple[float, tuple[int]] | None]  # of every piece and of every start of one
     bytes_: tuple[int, ...]
     byte_score: float
     longest: int
@@ -59,29 +60,39 @@ def load_vocabulary(model_file: str = TOKENIZER) -> Vocabulary:
         elif not (sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i)) and ESCAPE not in piece:
             pieces[piece] = (i, float(sp.get_score(i)))
     low = min(s for _, s in pieces.values() if s > -1e8)
-    return Vocabulary(pieces, tuple(by[b] for b in range(256)), low - BYTE_PENALTY, max(map(len, pieces)), tuple(names))
+    starts: dict = {p[:k]: None for p in pieces for k in range(1, len(p))}
+    starts |= {p: (score, (i,)) for p, (i, score) in pieces.items()}
+    return Vocabulary(pieces, starts, tuple(by[b] for b in range(256)), low - BYTE_PENALTY, max(map(len, pieces)), tuple(names))
 
 
-def forward(text: str, v: Vocabulary) -> tuple[list[float], list[list[tuple[int, float, tuple[int, ...]]]]]:
-    """Best score to reach each position, and the arcs (start, score, ids) that end there."""
-    n, longest, pieces = len(text), v.longest, v.pieces
+def forward(text: str, v: Vocabulary) -> tuple[list[float], list[list[tuple[int, tuple[float, tuple[int, ...]]]]]]:
+    """Best score to reach each position, and the arcs (start, (score, ids)) that end there."""
+    n, get = len(text), v.starts.get
     best = [0.0] + [-1e300] * n
     arcs: list[list] = [[] for _ in range(n + 1)]
     for i in range(n):
         here = best[i]
-        c = text[i]
-        if c not in pieces:
+        p = get(text[i], 0)
+        if not p:
+            c = text[i]
             raw = (SPACE if c == ESCAPE else c).encode("utf-8", "surrogatepass")
-            s = v.byte_score * len(raw)
-            arcs[i + 1].append((i, s, tuple(v.bytes_[b] for b in raw)))
-            if here + s > best[i + 1]:
-                best[i + 1] = here + s
-        for j in range(i + 1, min(i + longest, n) + 1):
-            p = pieces.get(text[i:j])
+            p_ = (v.byte_score * len(raw), tuple(v.bytes_[b] for b in raw))
+            arcs[i + 1].append((i, p_))
+            if here + p_[0] > best[i + 1]:
+                best[i + 1] = here + p_[0]
+            if p == 0:
+                continue
+        j = i + 1
+        while p != 0:
             if p:
-                arcs[j].append((i, p[1], (p[0],)))
-                if here + p[1] > best[j]:
-                    best[j] = here + p[1]
+                arcs[j].append((i, p))
+                s = here + p[0]
+                if s > best[j]:
+                    best[j] = s
+            j += 1
+            if j > n:
+                break
+            p = get(text[i:j], 0)
     return best, arcs
 
 
@@ -105,7 +116,7 @@ def n_best(text: str, v: Vocabulary, n: int) -> list[tuple[float, tuple[int, ...
             out.append((done, tuple(ids)))
             missing -= 1
             continue
-        for start, score, ids in arcs[at]:
+        for start, (score, ids) in arcs[at]:
             loss = -(best[start] + done + score)
             if len(front) >= missing and loss >= front[-1][0]:
                 continue
@@ -162,7 +173,7 @@ class Encoder:
     again for the few chunks that a text's N best can change.
     """
 
-    def __init__(self, v: Vocabulary, n: int, memory: int = 4_000_000):
+    def __init__(self, v: Vocabulary, n: int, memory: int = 8_000_000):
         self.v, self.n, self.memory = v, n, memory
         self.split = Splitter(v)
         self.no: dict[str, int] = {}
@@ -174,18 +185,22 @@ class Encoder:
 
     def _clear(self) -> None:
         self.no.clear()
-        self.ids: list[tuple[int, ...]] = []
-        self.score: list[float] = []
-        self.second: list[float] = []
+        self.ids: list[bytes] = []  # int32 each
+        self.score, self.second, self.exact = np.zeros(1024), np.zeros(1024), np.zeros(1024, bool)
         self.held = 0
 
     def _add(self, chunk: str) -> int:
         best = n_best(chunk, self.v, min(self.n, 2))
-        self.ids.append(best[0][1])
-        self.score.append(best[0][0])
-        self.second.append(best[0][0] - best[1][0] if len(best) > 1 else np.inf)
+        k = len(self.ids)
+        if k == len(self.score):
+            self.score, self.second, self.exact = (np.concatenate([x, np.zeros_like(x)]) for x in (self.score, self.second, self.exact))
+        ids = best[0][1]
+        self.ids.append(pack(f"<{len(ids)}i", *ids))
+        self.score[k] = best[0][0]
+        self.second[k] = best[0][0] - best[1][0] if len(best) > 1 else np.inf
+        self.exact[k] = b"".join([self.table[x] for x in ids]) == chunk.replace(SPACE, " ").replace(ESCAPE, SPACE).encode("utf-8")
         self.held += len(chunk)
-        self.no[chunk] = k = len(self.ids) - 1
+        self.no[chunk] = k
         return k
 
     def chunks(self, text: str) -> tuple[list[str], list[int]]:
@@ -201,30 +216,32 @@ class Encoder:
                     out[i] = self._add(parts[i]) if k is None else k
         return parts, out
 
-    def encode(self, text: str) -> tuple[list[int], list[float], list[dict[int, tuple[int, ...]]], list[int]]:
-        """Best ids, the scores of the n best, what each changes (chunk: ids) and the chunk numbers."""
+    def encode(self, text: str) -> tuple[np.ndarray, list[float], list[dict[int, tuple[int, ...]]], np.ndarray, bool]:
+        """Best ids, the scores of the n best, what each changes (chunk: ids), the chunk numbers, and
+        whether the best decodes to the text (which it does if every chunk's does)."""
         parts, own = self.chunks(text)
-        table, score, second = self.ids, self.score, self.second
-        ids = list(chain.from_iterable([table[k] for k in own]))
-        total = sum([score[k] for k in own])
+        table = self.ids
+        ids = np.frombuffer(b"".join([table[k] for k in own]), "<i4")
+        own = np.array(own, np.int64)
+        total = float(self.score[own].sum())
         few: list[int] = []
-        if self.n > 1 and own:
-            loss = np.array([second[k] for k in own])
+        if self.n > 1 and len(own):
+            loss = self.second[own]
             if len(own) >= self.n:
                 bar = np.partition(loss, self.n - 2)[self.n - 2]
-                few = np.concatenate([np.flatnonzero(loss < bar), np.flatnonzero(loss == bar)[: self.n]])
-                few = few[np.argsort(loss[few], kind="stable")][: self.n - 1].tolist()
+                order = np.concatenate([np.flatnonzero(loss < bar), np.flatnonzero(loss == bar)[: self.n]])
+                few = order[np.argsort(loss[order], kind="stable")][: self.n - 1].tolist()
             else:
                 few = list(range(len(own)))
-        found = [n_best(parts[i], self.v, self.n) for i in few if second[own[i]] < np.inf]
-        few = [i for i in few if second[own[i]] < np.inf]
+            few = [i for i in few if loss[i] < np.inf]
+        found = [n_best(parts[i], self.v, self.n) for i in few]
         picks = combine([[b[0][0] - s for s, _ in b] for b in found], self.n)
         changes = [{few[i]: found[i][e][1] for i, e in chosen} for _, chosen in picks]
-        return ids, [total - loss for loss, _ in picks], changes, own
+        return ids, [total - loss for loss, _ in picks], changes, own, bool(self.exact[own].all())
 
-    def segmentation(self, own: list[int], changes: dict[int, tuple[int, ...]]) -> list[int]:
+    def segmentation(self, own: np.ndarray, changes: dict[int, tuple[int, ...]]) -> list[int]:
         """Ids of one of the n best: its changes put into the best."""
-        return [x for i, k in enumerate(own) for x in changes.get(i, self.ids[k])]
+        return [int(x) for i, k in enumerate(own) for x in (changes[i] if i in changes else np.frombuffer(self.ids[k], "<i4"))]
 
 
 def piece_bytes(v: Vocabulary) -> list[bytes]:
@@ -260,10 +277,10 @@ def encoder(spark, model_file: str = TOKENIZER, n: int = 4):
                 ids.append(np.zeros(0, np.int32))
                 exact.append(None)
             else:
-                best, values, _, _ = enc.encode(t)
-                ids.append(np.asarray(best, np.int32))
+                best, values, _, _, same = enc.encode(t)
+                ids.append(best)
                 scores += values
-                exact.append(enc.decode(best) == t)
+                exact.append(same)
             ends.append(ends[-1] + len(ids[-1]))
             send.append(len(scores))
         none = pa.array([x is None for x in exact], pa.bool_())

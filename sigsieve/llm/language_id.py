@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sigsieve.llm.common import byte_groups, held_out, splitmix, string_bytes
+from sigsieve.llm.common import byte_groups, cut, held_out, splitmix, string_bytes
 
 WIDTHS = (3, 5)
 RUN_BYTES = 1 << 20
@@ -115,33 +115,30 @@ def _counts(batches):
 def train(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", min_rate: float = 1e-5, relative: float = 0.05, slots_log2: int = 20, hashes: int = 2) -> LanguageModel:
     """Fits the filters to the given labelled rows; rows without text or language are skipped."""
     rows = docs.select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).cast("string").alias("text")).where("lang is not null and text is not null")
-    counts = rows.mapInArrow(_counts, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    totals = counts.withColumn("all", F.sum("n").over(_by("lang")))
-    rated = totals.withColumn("rate", F.col("n") / F.col("all")).where(F.col("rate") >= min_rate)
-    kept = rated.withColumn("most", F.max("rate").over(_by("gram"))).where(F.col("rate") >= relative * F.col("most"))
-    table = kept.select("lang", "gram", "all").toArrow()
+    counts = cut(rows.mapInArrow(_counts, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")))
+    totals = counts.groupBy("lang").agg(F.sum("n").alias("all"))  # a row per language
+    table = counts.join(totals, "lang").where(F.col("n") >= F.col("all") * min_rate).select("lang", "gram", "n", "all").toArrow()
     languages = tuple(sorted(set(table["lang"].to_pylist()), key=lambda s: s.encode()))
     words = max(1, -(-len(languages) // 64))
     masks = np.zeros((1 << slots_log2, words), np.uint64)
     no = {lang: k for k, lang in enumerate(languages)}
     code = np.array([no[x] for x in table["lang"].to_pylist()], np.int64)
     grams = table["gram"].to_numpy().view(np.uint64)
+    size = np.zeros(len(languages))
+    size[code] = table["all"].to_numpy()
+    rate = table["n"].to_numpy() / table["all"].to_numpy()
+    own, where = np.unique(grams, return_inverse=True)
+    most = np.zeros(len(own))
+    np.maximum.at(most, where, rate)
+    keep = rate >= relative * most[where]
+    grams, code = grams[keep], code[keep]
     for slot in _slots(grams, slots_log2, hashes):
         np.bitwise_or.at(masks, (slot, code // 64), np.uint64(1) << (code % 64).astype(np.uint64))
     fill = np.array([((masks[:, k // 64] >> np.uint64(k % 64)) & np.uint64(1)).mean() for k in range(len(languages))])
-    size = {}
-    for lang, n in zip(table["lang"].to_pylist(), table["all"].to_pylist(), strict=True):
-        size[lang] = n
-    fallback = max(range(len(languages)), key=lambda k: (size[languages[k]], -k), default=0)
+    fallback = int(size.argmax()) if len(size) else 0
     return LanguageModel(languages, masks, fill**hashes, fallback, hashes)
 
 
-def _by(column: str):
-    from pyspark.sql import Window
-
-    return Window.partitionBy(column)
-
-
 def _slots(grams: np.ndarray, slots_log2: int, hashes: int):
     h = splitmix(grams)
     for k in range(hashes):

@@ -411,10 +411,11 @@ def test_n_best_equals_enumeration(vocabulary, text):
     own = "▁" + text.replace(" ", "▁")
     want = sorted((s for s, _ in all_segmentations(own, vocabulary)), reverse=True)
     enc = piece_lattice.Encoder(vocabulary, 6)
-    ids, scores, changes, chunks = enc.encode(text)
+    ids, scores, changes, chunks, exact = enc.encode(text)
+    assert exact and enc.decode(ids) == text
     assert np.allclose(scores, want[: len(scores)]) and len(scores) == min(6, len(want))
     every = [tuple(enc.segmentation(chunks, c)) for c in changes]
-    assert len(set(every)) == len(every) and every[0] == tuple(ids) and all(enc.decode(x) == text for x in every)
+    assert len(set(every)) == len(every) and every[0] == tuple(ids.tolist()) and all(enc.decode(x) == text for x in every)
     assert np.allclose([s for s, _ in piece_lattice.n_best(own, vocabulary, 6)], want[:6])
 
 

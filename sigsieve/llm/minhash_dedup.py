@@ -33,8 +33,8 @@ from sigsieve.llm.words import WordHasher, shingle_sets
 
 BASE, OFFSET, TOP = 1.001, 8000, 65535
 REGISTERS, BAND = 128, 4
-CHUNK, CHUNK_SHINGLES = 1024, 500_000
-UNLIKELY = 18.0  # log likelihood ratio from which a pair is taken to be below the threshold
+CHUNK, CHUNK_SHINGLES = 4096, 500_000  # bounds of a chunk in documents and in shingles
+UNLIKELY = 11.0  # log likelihood ratio from which a pair is taken to be below the threshold (4.7 sigma)
 
 
 def sketch_runs(values: np.ndarray, at: np.ndarray, m: int = REGISTERS) -> np.ndarray:

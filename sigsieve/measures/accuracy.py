@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from sigsieve.functions.bloom import false_positive
@@ -53,3 +53,9 @@ def index_stats(idx: CompiledIndex) -> dict[str, float]:
     own |= {"load_p99": float(np.percentile(loads, 99)) if len(loads) else 0.0, "split_leaves": float(len(idx.child_of)), "residual": float(len(idx.residual))}
     own["p_h_theory"] = float(np.mean([false_positive(p.bloom_bits, int(n), len(p.hashes)) for n in load])) if len(load) else 0.0
     return own | {f"bytes_{k}": float(v) for k, v in idx.memory().items()}
+
+
+def observed(flagged: DataFrame, name: str = "sieve") -> tuple[DataFrame, Observation]:
+    """The same rows with counts gathered on the way to any action: items, bytes, candidates."""
+    o = Observation(name)
+    return flagged.observe(o, F.count(F.lit(1)).alias("items"), F.sum("n_bytes").alias("bytes"), F.count_if("is_candidate").alias("candidates")), o

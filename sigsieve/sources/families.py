@@ -130,3 +130,44 @@ def read_signatures(spark: SparkSession, path: str, fmt: str = "csv", family: st
         return lines.select(F.xxhash64("value").alias("sig_id"), F.lit(family).alias("family"), F.lit(dialect).alias("dialect"), F.col("value").alias("pattern"), F.lit("").alias("flags"))
     reader = spark.read.schema(SCHEMA)
     return (reader.option("header", True).csv(path) if fmt == "csv" else reader.json(path)).na.fill({"flags": "", "dialect": dialect, "family": family})
+
+
+def register_pack_source(spark: SparkSession) -> None:
+    """Registers the reader ``signature_pack``: files of lines ``id<TAB>dialect<TAB>flags<TAB>pattern``.
+
+    Each file is a partition; lines that start with # are comments. The path must be one that
+    Python can open on every executor; for other stores use :func:`read_signatures`.
+    """
+    from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+
+    class Pack(DataSource):
+        @classmethod
+        def name(cls):
+            return "signature_pack"
+
+        def schema(self):
+            return SCHEMA
+
+        def reader(self, schema):
+            return Reader(self.options)
+
+    class Reader(DataSourceReader):
+        def __init__(self, options):
+            self.path, self.family = options["path"], options.get("family", "pack")
+
+        def partitions(self):
+            import glob
+            import os
+
+            names = sorted(glob.glob(os.path.join(self.path, "*"))) if os.path.isdir(self.path) else [self.path]
+            return [InputPartition(n) for n in names]
+
+        def read(self, partition):
+            with open(partition.value, encoding="utf-8") as f:
+                for line in f:
+                    line = line.rstrip("\n")
+                    if line and not line.startswith("#"):
+                        key, dialect, flags, pattern = line.split("\t", 3)
+                        yield int(key), self.family, dialect, pattern, flags
+
+    spark.dataSource.register(Pack)

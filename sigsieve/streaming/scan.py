@@ -40,12 +40,12 @@ def session_rate(flagged: DataFrame, key: str, gap: str = "30 minutes", time_col
     return out.select(key, F.col("w.start").alias("start"), F.col("w.end").alias("end"), "items", "candidates")
 
 
-def carry_over(packets: DataFrame, literals: list[tuple[int, str]], key: str = "user_id", order: str = "ts", text_col: str = "text", timeout_ms: int = 3_600_000) -> DataFrame:
+def carry_over(packets: DataFrame, literals: list[tuple[int, str]], key: str = "user_id", order: str = "ts", text_col: str = "text", late: str = "2 hours", timeout_ms: int = 3_600_000) -> DataFrame:
     """(key, sig_id, at) for literal signatures within one key's bytes, across packet borders.
 
     State keeps the last ``longest - 1`` bytes of a key, so its size is bounded; a match is reported
     once, when its last byte arrives. Patterns of unbounded length can't be carried. Packets are
-    taken in order within a batch; state idle for ``timeout_ms`` of processing time is dropped.
+    taken in order within a batch; state idle for ``timeout_ms`` of event time is dropped.
     """
     needles = [(s, p.encode()) for s, p in literals]
     longest = max((len(p) for _, p in needles), default=1)
@@ -69,8 +69,21 @@ def carry_over(packets: DataFrame, literals: list[tuple[int, str]], key: str = "
             seen += len(data)
             tail = own[-(longest - 1) :] if longest > 1 else b""
         state.update((tail, seen))
-        state.setTimeoutDuration(timeout_ms)
+        newest = max(int(rows[order].max().timestamp() * 1000), state.getCurrentWatermarkMs())
+        state.setTimeoutTimestamp(newest + timeout_ms)
         yield pd.DataFrame(out, columns=[key, "sig_id", "at"])
 
     kind = packets.schema[key].dataType.simpleString()
-    return packets.groupBy(key).applyInPandasWithState(run, f"{key} {kind}, sig_id long, at long", "tail binary, seen long", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return packets.withWatermark(order, late).groupBy(key).applyInPandasWithState(run, f"{key} {kind}, sig_id long, at long", "tail binary, seen long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def drop_replays(packets: DataFrame, id_col: str = "item_id", time_col: str = "ts", within: str = "2 hours") -> DataFrame:
+    """Packets once each: replays within the watermark are dropped, with state bounded by it."""
+    if packets.isStreaming:
+        return packets.withWatermark(time_col, within).dropDuplicatesWithinWatermark([id_col])
+    return packets.dropDuplicates([id_col])
+
+
+def enrich(matches: DataFrame, static: DataFrame, key: str) -> DataFrame:
+    """Matches with a static table's columns (a stream-static join; unmatched keys stay)."""
+    return matches.join(static, key, "left")

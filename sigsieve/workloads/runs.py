@@ -171,4 +171,50 @@ def cost_points(spark, sf_dir, sizes=(300, 1500), logs=(8, 10, 14)) -> DataFrame
     return frame(spark, rows)
 
 
-WORKLOADS = {f.__name__: f for f in (avs_corpora, avs_db_scale, ids_by_day, ie_entities, sweep_bloom_bits, sweep_shape, sweep_cover, sweep_balance, sweep_data_conscious, cost_points)}
+def ids_scale(spark, sf_dir, tops=(329, 389, 449, 539)) -> DataFrame:
+    """The scale experiment for short rules: more and more values a rule exists for."""
+    items = corpora.packets(spark, sf_dir).persist()
+    profile = gram_profile(items.where("crc32(item_id) % 2 = 0"), "raw").persist()
+    rows = []
+    for top in tops:
+        sigs = families.packet_rules(spark, sf_dir, 300, top).persist()
+        for order in ("freq", "freq/tf"):
+            rows += _point("ids_scale", "packets", "packet_rule", {"n": sigs.count(), "order": order}, measure(items, sigs, IDS.but(order=order), profile=profile))
+    return frame(spark, rows)
+
+
+def memory_scale(spark, sf_dir, sizes=(300, 900, 1500, 3000)) -> DataFrame:
+    """Index bytes against an automaton's and a pointer trie's over the same signatures."""
+    from sigsieve.operators.baselines import Automaton, anchors, trie_memory
+
+    model = families.passage_literal(spark, sf_dir).unionByName(families.passage_gap(spark, sf_dir))
+    rows = []
+    for n in sizes:
+        sigs = families.generate(model, n).persist()
+        m = construct(sigs, AVS).compile().memory()
+        own = {"index_nodes": m["nodes"], "index": sum(v for k, v in m.items() if k != "dense_table"), "automaton": Automaton(anchors(sigs)[0]).memory, "trie_q8": trie_memory(sigs, 8)}
+        rows += _point("memory", "-", "synthetic", {"n": n}, own)
+    return frame(spark, rows)
+
+
+def cost_validity(spark, sf_dir, sizes=(300, 900), logs=(8, 10, 12, 14)) -> DataFrame:
+    """The cost model fitted to all points of a filter-size sweep but one, and its error on that one.
+
+    Seconds are counters at known unit costs, so the check is deterministic; ``bench.py`` has times.
+    """
+    from sigsieve.measures.cost_model import CostModel, fit
+
+    true = CostModel(1e-9, 1e-8, 1e-6)
+    items, model = corpora.prose(spark, sf_dir).persist(), families.passage_literal(spark, sf_dir)
+    points = []
+    for n in sizes:
+        sigs = families.generate(model, n).persist()
+        points += [((n, m), scan_counters(items, construct(sigs, AVS.but(bloom_bits=1 << m)).compile())) for m in logs]
+    rows = []
+    for k, ((n, m), c) in enumerate(points):
+        fitted = fit([(x, true.seconds(x)) for j, (_, x) in enumerate(points) if j != k])
+        rows += _point("cost_validity", "prose", "synthetic", {"n": n, "log2_bits": m}, {"relative_error": abs(fitted.seconds(c) / true.seconds(c) - 1), "seconds_model": fitted.seconds(c)})
+    return frame(spark, rows)
+
+
+WORKLOADS = {f.__name__: f for f in (avs_corpora, avs_db_scale, ids_by_day, ids_scale, ie_entities, sweep_bloom_bits, sweep_shape, sweep_cover, sweep_balance, sweep_data_conscious, cost_points, cost_validity, memory_scale)}

@@ -56,11 +56,11 @@ def test_every_oracle_has_a_query():
     assert set(SQL) <= set(ALL)
 
 
-@pytest.mark.parametrize("name", ["ids_by_day", "sweep_cover", "sweep_data_conscious", "cost_points"])
+@pytest.mark.parametrize("name", ["ids_by_day", "sweep_cover", "sweep_data_conscious", "cost_points", "cost_validity", "memory_scale"])
 def test_workloads_report_shares(spark, name):
     from sigsieve.workloads.runs import WORKLOADS
 
-    small = {"cost_points": {"sizes": (100,), "logs": (8, 14)}}
+    small = {"cost_points": {"sizes": (100,), "logs": (8, 14)}, "cost_validity": {"sizes": (100, 200), "logs": (8, 10, 14)}, "memory_scale": {"sizes": (100, 400)}}
     rows = WORKLOADS[name](spark, DIR, **small.get(name, {})).collect()
     assert rows and all(r.value >= 0 for r in rows)
     for r in rows:
@@ -73,6 +73,11 @@ def test_workloads_report_shares(spark, name):
     if name == "ids_by_day":
         by = {(r.params["day"], r.params["order"]): r.value for r in rows if r.metric == "filter_rate"}
         assert all(by[d, "freq/tf"] >= by[d, "freq"] for d, _ in by)
+    if name == "cost_validity":
+        assert all(r.value < 0.01 for r in rows if r.metric == "relative_error")
+    if name == "memory_scale":
+        by = {(r.params["n"], r.metric): r.value for r in rows}
+        assert by["400", "automaton"] > by["400", "index"] and by["400", "automaton"] / by["100", "automaton"] > by["400", "index_nodes"] / by["100", "index_nodes"]
     if name == "cost_points":
         cost = {r.params["log2_bits"]: r.value for r in rows if r.metric == "p_h"}
         assert cost["14"] <= cost["8"]

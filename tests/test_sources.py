@@ -125,3 +125,21 @@ def test_null_items_and_empty_tables(spark):
     none = spark.createDataFrame([("a", None), (None, "All rights reserved"), ("c", "")], "item_id string, text string")
     assert {(r.item_id, r.sig_id) for r in match(none, sigs).collect()} == {(None, 4)}
     assert match(none.limit(0), sigs).count() == 0 and match(none, sigs.limit(0)).count() == 0
+
+
+def test_signature_pack_source(spark, tmp_path):
+    (tmp_path / "a.pack").write_text("# comment\n7\tregex\t\ta\tb|c\n8\tglob\ti\tx?y\n")
+    families.register_pack_source(spark)
+    got = spark.read.format("signature_pack").option("family", "own").load(str(tmp_path)).collect()
+    assert {(r.sig_id, r.family, r.dialect, r.pattern, r.flags) for r in got} == {(7, "own", "regex", "a\tb|c", ""), (8, "own", "glob", "x?y", "i")}
+
+
+def test_views_and_observation(spark):
+    from sigsieve.measures.accuracy import observed
+
+    items, sigs = corpora.prose(spark, DIR), families.planted(spark)
+    idx = api.register(spark, sigs, SieveParams(beta=3), items=items)
+    assert spark.sql("select count(*) n from matches where item_id not in (select item_id from candidates)").first().n == 0
+    df, o = observed(sieve.flag(items, idx, "text"), "one")
+    df.write.format("noop").mode("overwrite").save()
+    assert o.get["items"] == items.count() and o.get["candidates"] == spark.table("candidates").count()

@@ -12,7 +12,7 @@ from sigsieve.plans.build import build_index
 from sigsieve.plans.params import SieveParams
 from sigsieve.sources import corpora, families
 from sigsieve.streaming.adaptive import AdaptiveSieve
-from sigsieve.streaming.scan import carry_over, session_rate, stream_matches, windowed_rate
+from sigsieve.streaming.scan import carry_over, drop_replays, enrich, session_rate, stream_matches, windowed_rate
 
 DIR = "/root/testdata/sf0.001"
 
@@ -115,3 +115,14 @@ def test_adaptive_sieve_swaps_without_changing_answers(spark, packets, tmp_path)
     live.writeStream.foreachBatch(adaptive.process(sink)).option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start().awaitTermination()
     assert set().union(*(m for m, _ in out.values())) == {(r.item_id, r.sig_id) for r in verify(batch, sigs, "literal").collect()}
     assert adaptive.index.version > 1 and adaptive.history[-1]["p_t"] <= adaptive.history[0]["p_t"]
+
+
+def test_replays_and_static_side(spark, packets, tmp_path):
+    some = packets.where("cast(item_id as int) < 50")
+    for _ in range(2):
+        some.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    users = spark.range(0, 1000, 2).select(F.col("id").alias("user_id"), F.lit("even").alias("kind"))
+    live = corpora.stream(spark, str(tmp_path / "in"), packets._jdf.schema().toDDL())
+    got = run(enrich(drop_replays(live), users, "user_id"), "r1", spark).collect()
+    assert len(got) == some.count() and all((r.kind == "even") == (r.user_id % 2 == 0) for r in got)
+    assert drop_replays(spark.read.parquet(str(tmp_path / "in"))).count() == some.count()

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import sys
 import tempfile
 
 import numpy as np
@@ -32,6 +33,20 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+#: Most ids that a join may broadcast (about 16 MB); longer lists are shuffled.
+BROADCAST_IDS = 1_000_000
+
+
+def bounded(ids: DataFrame) -> DataFrame:
+    """A cut list of ids, marked for broadcasting if its counted size allows it."""
+    return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+
+
+def worker_memory() -> dict:
+    """What kernels keep in a Python worker from task to task."""
+    return sys.__dict__.setdefault("_sigsieve_memory", {})
+
+
 def held_out(doc_id: str = "doc_id"):
     """True for the third of documents whose labels must not be learnt from."""
     return F.coalesce(F.crc32(F.col(doc_id).cast("string")) % 3 == 1, F.lit(False))

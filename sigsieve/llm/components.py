@@ -8,6 +8,10 @@ from pyspark.sql import functions as F
 from sigsieve.llm.common import cut
 
 
+#: Edges a task handles; a small edge list doesn't spread over all shuffle partitions.
+TASK_EDGES = 50_000
+
+
 def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first())
 
@@ -25,13 +29,15 @@ def connected_components(edges: DataFrame, a: str, b: str) -> DataFrame:
     e = cut(e)
     mark = _mark(e)
     while mark[0]:
+        few = max(8, mark[0] // TASK_EDGES)
+        e = e.coalesce(few)
         both = e.union(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.least("u", F.min("v")).alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
+        least = both.groupBy("u").agg(F.least("u", F.min("v")).alias("m")).coalesce(few)
+        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).coalesce(few).distinct().coalesce(few)
+        least = large.groupBy("u").agg(F.min("v").alias("m")).coalesce(few)
         hooked = large.join(least, "u")
         small = hooked.select("u", F.col("m").alias("v")).union(hooked.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")))
-        e = cut(small.distinct())
+        e = cut(small.coalesce(few).distinct().coalesce(few))
         if (now := _mark(e)) == mark:
             break
         mark = now

@@ -21,10 +21,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sigsieve.llm.common import byte_groups, cut, held_out, splitmix, string_bytes
+from sigsieve.llm.common import byte_groups, cut, held_out, splitmix, string_bytes, worker_memory
 
 WIDTHS = (3, 5)
-RUN_BYTES = 1 << 20
+RUN_BYTES = 1 << 18
 UNKNOWN = "und"
 
 
@@ -84,6 +84,7 @@ def grams_of(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
 
 def _counts(batches):
     """(lang, gram, n) of the batches, combined as they come; flushed when large."""
+    worker_memory().clear()
     held: dict[str, list] = {}
 
     def fold(lang):

@@ -8,9 +8,9 @@ point per element.
 
 1. Documents with equal shingle sets form a class (fingerprint of the sorted set); one
    representative each goes on, so thousands of copies cost one sketch.
-2. Bands of registers are bucketed. Within a bucket each member is paired with the
-   smallest member only; pairs far below the threshold by the joint likelihood of their
-   registers are dropped; the rest are verified on full shingle sets.
+2. Bands of registers are bucketed. Of the smallest members of its buckets a document is
+   compared with the one that shares most bands, by the joint likelihood of their registers,
+   then on full shingle sets.
 3. Buckets that still hold several components are examined in pairs of chunks of bounded
    size: registers tell which members have a likely partner in another component, and only
    those bring their sets. A task verifies likely pairs across components, joining as it goes,
@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sigsieve.llm.common import cut, random_table, splitmix, string_bytes
+from sigsieve.llm.common import bounded, cut, random_table, splitmix, string_bytes, worker_memory
 from sigsieve.llm.components import connected_components
 from sigsieve.llm.words import WordHasher, shingle_sets
 
@@ -100,6 +100,7 @@ def likely(equal: np.ndarray, above: np.ndarray, below: np.ndarray, nu: np.ndarr
 
 def _sketches(width: int):
     def run(batches):
+        worker_memory().clear()
         hasher = WordHasher()
         for batch in batches:
             ids = batch.column("id")
@@ -247,13 +248,14 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     bands = reps.select("id", "registers").mapInArrow(_bands, "id long, keys array<long>").select("id", F.posexplode("keys").alias("band", "key"))
     hubs = bands.groupBy("key").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("members")).where("members > 1")
     shared = cut(bands.join(hubs, "key"))
-    sketch = reps.select("id", "n", "registers")
+    wanted = bounded(cut(shared.select("id").distinct()))  # documents that share a band with another
+    sketch = cut(reps.select("id", "n", "registers").join(wanted, "id", "left_semi"))
     side = lambda c: sketch.select(F.col("id").alias(c), F.col("n").alias(f"n{c}"), F.col("registers").alias(f"r{c}"))
     close = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
-    pairs = shared.where("id <> hub").select(F.col("hub").alias("a"), F.col("id").alias("b")).distinct()
-    pairs = pairs.join(side("b"), "b").join(side("a"), "a").where(close).mapInArrow(_may_link(threshold), "a long, b long")
-    # shingle sets of documents that share a band with another
-    wanted = shared.select("id").distinct()
+    # of a document's hubs the one with most bands in common, then the smallest
+    ties = shared.where("id <> hub").groupBy("id", "hub").agg(F.count(F.lit(1)).alias("bands"))
+    chosen = cut(ties.groupBy("id").agg(F.max(F.struct("bands", (-F.col("hub")).alias("h"))).alias("best")).select((-F.col("best.h")).alias("a"), F.col("id").alias("b")))
+    pairs = chosen.join(side("b"), "b").join(side("a"), "a").where(close).mapInArrow(_may_link(threshold), "a long, b long")
     sets = cut(rows.join(wanted, "id", "left_semi").mapInArrow(_shingles(width), "id long, shingles array<long>"))
 
     def verified(candidates: DataFrame) -> DataFrame:
@@ -264,10 +266,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         return both.where(F.col("common") * 100 >= (F.size("sa") + F.size("sb") - F.col("common")) * percent).select("a", "b")
 
     parts = cut(connected_components(verified(pairs), "a", "b"))
-    # buckets that still hold several components
-    member = shared.where("members > 2").join(parts, F.col("id") == F.col("node"), "left").select("key", "band", "id", F.coalesce("component", "id").alias("comp"))
-    mixed = member.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count(F.lit(1)).alias("members")).where("x <> y").select("key", F.ceil(F.col("members") / CHUNK).cast("int").alias("chunks"))
-    member = cut(member.join(mixed, "key"))
+    # buckets that still hold several components and a pair that wasn't compared
+    member = shared.join(parts, F.col("id") == F.col("node"), "left").join(chosen, F.col("id") == F.col("b"), "left")
+    member = member.select("key", "band", "id", F.coalesce("component", "id").alias("comp"), F.expr("id <> hub and (members > 2 or hub <> a)").alias("open"))
+    mixed = member.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count(F.lit(1)).alias("members"), F.bool_or("open").alias("open")).where("x <> y and open").select("key", F.ceil(F.col("members") / CHUNK).cast("int").alias("chunks"))
+    member = cut(member.drop("open").join(mixed, "key"))
 
     def dealt(df: DataFrame) -> DataFrame:
         df = df.withColumn("chunk", F.pmod(F.xxhash64("id"), "chunks").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
@@ -291,5 +294,5 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wi
 
     Rows with a null id stay, as they take no part.
     """
-    drop = near_duplicates(docs, id_col, text_col, width, percent).where("not kept").select(F.col(id_col).alias("__dropped"))
-    return docs.join(drop, docs[id_col].cast("long") == drop["__dropped"], "left_anti")
+    drop = bounded(cut(near_duplicates(docs, id_col, text_col, width, percent).where("not kept").select(F.col(id_col).alias("__dropped"))))
+    return docs.join(drop, docs[id_col].cast("long") == F.col("__dropped"), "left_anti")

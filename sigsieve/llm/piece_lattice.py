@@ -14,7 +14,6 @@ an exact inverse for any text.
 from __future__ import annotations
 
 import heapq
-import sys
 from bisect import insort
 from dataclasses import dataclass
 from struct import pack
@@ -25,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sigsieve.llm.common import string_bytes
+from sigsieve.llm.common import string_bytes, worker_memory
 
 SPACE = "▁"
 TOKENIZER = "/opt/tokenizers/piece_bpe_32k.model"
@@ -173,7 +172,7 @@ class Encoder:
     again for the few chunks that a text's N best can change.
     """
 
-    def __init__(self, v: Vocabulary, n: int, memory: int = 8_000_000):
+    def __init__(self, v: Vocabulary, n: int, memory: int = 3_000_000):
         self.v, self.n, self.memory = v, n, memory
         self.split = Splitter(v)
         self.no: dict[str, int] = {}
@@ -266,7 +265,7 @@ def encoder(spark, model_file: str = TOKENIZER, n: int = 4):
 
     @F.arrow_udf(RESULT)
     def run(text: pa.Array) -> pa.Array:
-        memory = sys.__dict__.setdefault("_piece_encoders", {})  # kept by the worker from task to task
+        memory = worker_memory()
         if (model_file, n) not in memory:
             memory[model_file, n] = Encoder(shared.value, n)
         enc = memory[model_file, n]

@@ -3,7 +3,8 @@
 Random indexing: every word bucket has a sparse random index vector; a word's vector is the
 sum of the index vectors of its neighbours over the whole corpus. Buckets are hashes, so the
 table has a fixed size; each task adds up its own and only tables are shuffled. A document is
-the mean and spread of its words' vectors and its length; two layers in numpy turn that into a
+the mean and spread of its words' vectors, the mean likeness of neighbouring ones' context and index
+vectors, and its length; two layers in numpy turn that into a
 logit and a temperature, fitted on rows kept aside, into a calibrated probability.
 """
 
@@ -17,11 +18,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sigsieve.llm.common import byte_groups, cut, held_out, random_table, string_bytes
+from sigsieve.llm.common import bounded, cut, held_out, random_table, string_bytes
 from sigsieve.llm.words import WordHasher
 
 BUCKETS, DIMS, SPIKES, WINDOW = 1 << 14, 48, 4, 2
-POOL = 2 * DIMS + 1
+POOL = 2 * DIMS + 4
 
 
 def index_vectors() -> tuple[np.ndarray, np.ndarray]:
@@ -76,13 +77,22 @@ def pooler(spark, table: np.ndarray):
         hasher, vectors = WordHasher(fold_case=False, symbols=True), shared.value
         raw, offsets = string_bytes(text)
         out = np.zeros((len(offsets) - 1, POOL), np.float32)
-        for i, j, hashed, at in hasher.runs(raw, offsets, 1 << 20):
+        for i, j, hashed, at in hasher.runs(raw, offsets, 1 << 18):
             size = np.diff(at)
             some = np.flatnonzero(size)
             if not len(some):
                 continue
             v = vectors[_buckets(hashed)]
             mean = np.add.reduceat(v, at[some], axis=0, dtype=np.float64) / size[some, None]
+            # how alike neighbouring words are: near 1 where words repeat
+            norm = np.maximum(np.sqrt(np.einsum("ij,ij->i", v, v)), 1e-9)
+            alike = np.zeros(len(v))
+            alike[:-1] = np.einsum("ij,ij->i", v[:-1], v[1:]) / (norm[:-1] * norm[1:])
+            doc = np.repeat(np.arange(len(size)), size)
+            out[i : i + len(size), -2] = np.bincount(doc[:-1], weights=alike[:-1] * (doc[1:] == doc[:-1]), minlength=len(size)) / np.maximum(size - 1, 1)
+            for step in (1, 2):  # index vectors are all but orthogonal: their likeness is sameness
+                same = (hashed[step:] == hashed[:-step]) & (doc[step:] == doc[:-step])
+                out[i : i + len(size), -2 - step] = np.bincount(doc[: len(same)], weights=same, minlength=len(size)) / np.maximum(size - step, 1)
             v *= v
             square = np.add.reduceat(v, at[some], axis=0, dtype=np.float64) / size[some, None]
             out[i + some, :DIMS] = mean
@@ -160,8 +170,11 @@ def score_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     pool = pooler(spark, word_vectors(docs, text_col))
     feats = cut(docs.select(F.col(id_col).cast("long").alias("id"), held_out(id_col).alias("held_out"), pool(F.col(text_col)).alias("x")))
     known = labels.select(F.col(id_col).cast("long").alias("lid"), F.col(label_col).cast("int").alias("y")).where("lid is not null and y is not null").groupBy("lid").agg(F.max("y").alias("y"))
-    rows = feats.where("not held_out").dropDuplicates(["id"]).join(known, F.col("id") == F.col("lid"))
-    rows = rows.orderBy(F.xxhash64("id"), "id").limit(max_rows).select("x", "y").toArrow()
+    rows = feats.where("not held_out").join(bounded(cut(known)), F.col("id") == F.col("lid"))
+    rows = cut(rows.groupBy("id").agg(F.min("x").alias("x"), F.max("y").alias("y")))
+    if (found := rows.count()) > max_rows:  # a hash sample a little below the bound, taken where the rows are
+        rows = rows.where(F.pmod(F.xxhash64("id"), F.lit(1 << 30)) < int((1 << 30) * (max_rows - 5 * max_rows**0.5) / found))
+    rows = rows.select("id", "x", "y").toArrow().sort_by("id")
     n = rows.num_rows
     x = rows["x"].combine_chunks().flatten().to_numpy().reshape(n, POOL) if n else np.zeros((0, POOL))
     shared = spark.sparkContext.broadcast(fit_network(x, rows["y"].to_numpy().astype(float)))

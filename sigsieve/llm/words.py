@@ -11,7 +11,7 @@ import numpy as np
 
 from sigsieve.llm.common import SPACE_BYTES, byte_groups, random_table, splitmix
 
-RUN_BYTES = 2 << 20
+RUN_BYTES = 1 << 20
 BASE = 0x9E3779B97F4A7C15 | 1
 INVERSE = pow(BASE, -1, 1 << 64)
 

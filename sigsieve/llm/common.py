@@ -42,6 +42,17 @@ def bounded(ids: DataFrame) -> DataFrame:
     return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
 
 
+#: Rows of an Arrow batch where whole texts go to Python: bounds both sides' buffers.
+TEXT_ROWS = 1000
+
+
+def text_batches(spark: SparkSession) -> None:
+    """Lowers the session's Arrow batch size (a runtime setting) for columns of whole texts."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= TEXT_ROWS:
+        spark.conf.set(key, str(TEXT_ROWS))
+
+
 def worker_memory() -> dict:
     """What kernels keep in a Python worker from task to task."""
     return sys.__dict__.setdefault("_sigsieve_memory", {})

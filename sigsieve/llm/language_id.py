@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sigsieve.llm.common import byte_groups, cut, held_out, splitmix, string_bytes, worker_memory
+from sigsieve.llm.common import byte_groups, cut, held_out, splitmix, string_bytes, text_batches, worker_memory
 
 WIDTHS = (3, 5)
 RUN_BYTES = 1 << 18
@@ -115,6 +115,7 @@ def _counts(batches):
 
 def train(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", min_rate: float = 1e-5, relative: float = 0.05, slots_log2: int = 20, hashes: int = 2) -> LanguageModel:
     """Fits the filters to the given labelled rows; rows without text or language are skipped."""
+    text_batches(docs.sparkSession)
     rows = docs.select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).cast("string").alias("text")).where("lang is not null and text is not null")
     counts = cut(rows.mapInArrow(_counts, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")))
     totals = counts.groupBy("lang").agg(F.sum("n").alias("all"))  # a row per language
@@ -175,6 +176,7 @@ RESULT = T.StructType([T.StructField("lang", T.StringType()), T.StructField("sco
 
 def predictor(spark, model: LanguageModel):
     """Column function: struct (lang, score, share) of a text; share is the winner's corrected share."""
+    text_batches(spark)
     shared = spark.sparkContext.broadcast(model)
 
     @F.arrow_udf(RESULT)

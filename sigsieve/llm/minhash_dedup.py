@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sigsieve.llm.common import bounded, cut, random_table, splitmix, string_bytes, worker_memory
+from sigsieve.llm.common import bounded, cut, random_table, splitmix, string_bytes, text_batches, worker_memory
 from sigsieve.llm.components import connected_components
 from sigsieve.llm.words import WordHasher, shingle_sets
 
@@ -240,6 +240,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     result. Other columns are ignored.
     """
     threshold = percent / 100
+    text_batches(docs.sparkSession)
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id is not null")
     sk = cut(rows.mapInArrow(_sketches(width), "id long, n long, print binary, registers binary"))
     full = sk.where("n > 0")

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sigsieve.llm.common import string_bytes, worker_memory
+from sigsieve.llm.common import text_batches, worker_memory
 
 SPACE = "▁"
 TOKENIZER = "/opt/tokenizers/piece_bpe_32k.model"
@@ -261,6 +261,7 @@ RESULT = T.StructType([T.StructField("ids", T.ArrayType(T.IntegerType())), T.Str
 
 def encoder(spark, model_file: str = TOKENIZER, n: int = 4):
     """Column function: struct (ids of the best, scores of the n best, whether it decodes exactly)."""
+    text_batches(spark)
     shared = spark.sparkContext.broadcast(load_vocabulary(model_file))
 
     @F.arrow_udf(RESULT)

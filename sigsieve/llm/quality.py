@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sigsieve.llm.common import bounded, cut, held_out, random_table, string_bytes
+from sigsieve.llm.common import bounded, cut, held_out, random_table, string_bytes, text_batches
 from sigsieve.llm.words import WordHasher
 
 BUCKETS, DIMS, SPIKES, WINDOW = 1 << 14, 48, 4, 2
@@ -167,6 +167,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     scores are 0.5. Repeated rows give repeated results; other columns are ignored.
     """
     spark = docs.sparkSession
+    text_batches(spark)
     pool = pooler(spark, word_vectors(docs, text_col))
     feats = cut(docs.select(F.col(id_col).cast("long").alias("id"), held_out(id_col).alias("held_out"), pool(F.col(text_col)).alias("x")))
     known = labels.select(F.col(id_col).cast("long").alias("lid"), F.col(label_col).cast("int").alias("y")).where("lid is not null and y is not null").groupBy("lid").agg(F.max("y").alias("y"))

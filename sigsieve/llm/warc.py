@@ -23,6 +23,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from sigsieve.llm.common import text_batches
+
 RECORD = T.StructType([
     T.StructField("record_id", T.StringType()), T.StructField("warc_type", T.StringType()), T.StructField("target_uri", T.StringType()),
     T.StructField("warc_date", T.StringType()), T.StructField("refers_to", T.StringType()), T.StructField("content_type", T.StringType()),
@@ -144,6 +146,7 @@ def responses_from_pages(pages: DataFrame, id_col: str = "page_id", url_col: str
                 rows.append((key, record_urn("" if key is None else str(key), url or "", "response"), "response", url, date, None, "application/http; msgtype=response", list(headers.items()), block))
             yield _batch(rows, "id", pa.int64())
 
+    text_batches(pages.sparkSession)
     source = pages.select(F.col(id_col).cast("long").alias("id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html"))
     schema = T.StructType([T.StructField("id", T.LongType()), *RECORD.fields])
     return source.mapInArrow(run, schema).withColumnRenamed("id", id_col)

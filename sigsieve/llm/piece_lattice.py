@@ -172,7 +172,7 @@ class Encoder:
     again for the few chunks that a text's N best can change.
     """
 
-    def __init__(self, v: Vocabulary, n: int, memory: int = 3_000_000):
+    def __init__(self, v: Vocabulary, n: int, memory: int = 5_000_000):
         self.v, self.n, self.memory = v, n, memory
         self.split = Splitter(v)
         self.no: dict[str, int] = {}
@@ -184,10 +184,19 @@ class Encoder:
 
     def _clear(self) -> None:
         self.no.clear()
+        self.full: dict[str, list] = {}
         self.ids: list[bytes] = []  # int32 each
         self.score, self.second, self.exact = np.zeros(1024), np.zeros(1024), np.zeros(1024, bool)
         self.held = 0
 
+    def _all(self, chunk: str) -> list[tuple[float, tuple[int, ...]]]:
+        """All n best of a chunk; those of small loss come up in many texts."""
+        got = self.full.get(chunk)
+        if got is None:
+            got = self.full[chunk] = n_best(chunk, self.v, self.n)
+            self.held += 8 * len(chunk)
+        return got
+
     def _add(self, chunk: str) -> int:
         best = n_best(chunk, self.v, min(self.n, 2))
         k = len(self.ids)
@@ -233,7 +242,7 @@ class Encoder:
             else:
                 few = list(range(len(own)))
             few = [i for i in few if loss[i] < np.inf]
-        found = [n_best(parts[i], self.v, self.n) for i in few]
+        found = [self._all(parts[i]) for i in few]
         picks = combine([[b[0][0] - s for s, _ in b] for b in found], self.n)
         changes = [{few[i]: found[i][e][1] for i, e in chosen} for _, chosen in picks]
         return ids, [total - loss for loss, _ in picks], changes, own, bool(self.exact[own].all())

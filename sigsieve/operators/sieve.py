@@ -81,6 +81,7 @@ def measured(items: DataFrame, idx: CompiledIndex, raw_col: str = "raw") -> Data
 def probe(items: DataFrame, idx: CompiledIndex, id_col: str = "item_id", raw_col: str = "raw") -> DataFrame:
     """(id, pos, gram, tail, stage, is_indexed): every hit with the bytes that made it.
 
+    A hit in a list of short tails has a row for each stored tail that the bytes there start with.
     ``is_indexed`` tells whether gram and tail are stored exactly; else a filter collided.
     For diagnosis and leaf hints; the plain sieve passes nothing on.
     """
@@ -98,20 +99,21 @@ def probe(items: DataFrame, idx: CompiledIndex, id_col: str = "item_id", raw_col
                 continue
             pos, item, lists = (np.concatenate(x) for x in (h.position, h.item, h.in_list))
             symbols = shared.value.symbols
-            grams, tails, exact, place = [], [], [], []
+            grams, tails, exact, place, owner, stage = [], [], [], [], [], []
             for p, i, short in zip(pos, item, lists, strict=True):
                 own = raw[p : min(p + b + beta, offsets[i + 1])].tobytes()
                 if symbols is not None:
                     own = bytes(symbols[c] for c in own)
                 g, t = int.from_bytes(own[:b], "big"), own[b:]
-                if short:
-                    t = next((t[:k] for k in range(len(t), -1, -1) if (g, t[:k]) in known.value), t)
-                grams.append(g)
-                tails.append(t)
-                exact.append((g, t) in known.value)
-                place.append(int(p - offsets[i]))
-            stage = np.where(lists, "list", "filter")
-            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(item)), pa.array(place, pa.int64()), pa.array(grams, pa.int64()), pa.array(tails, pa.binary()), pa.array(stage.tolist(), pa.string()), pa.array(exact, pa.bool_())], ["id", "pos", "gram", "tail", "stage", "is_indexed"])
+                every = [t[:k] for k in range(len(t) + 1) if (g, t[:k]) in known.value] if short else []
+                for t in every or [t]:
+                    grams.append(g)
+                    tails.append(t)
+                    exact.append((g, t) in known.value)
+                    place.append(int(p - offsets[i]))
+                    owner.append(i)
+                    stage.append("list" if short else "filter")
+            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(owner, pa.int64())), pa.array(place, pa.int64()), pa.array(grams, pa.int64()), pa.array(tails, pa.binary()), pa.array(stage, pa.string()), pa.array(exact, pa.bool_())], ["id", "pos", "gram", "tail", "stage", "is_indexed"])
 
     schema = T.StructType([T.StructField("id", kind), T.StructField("pos", T.LongType()), T.StructField("gram", T.LongType()), T.StructField("tail", T.BinaryType()), T.StructField("stage", T.StringType()), T.StructField("is_indexed", T.BooleanType())])
     return items.select(F.col(id_col).alias("id"), F.col(raw_col).alias("raw")).mapInArrow(run, schema).withColumnRenamed("id", id_col)

@@ -79,3 +79,15 @@ def test_empty_signature_set_and_empty_tail():
     assert not scan(compile_index([], P), raw, ends).any()
     assert scan(compile_index([(1, 0, num("ba"), b"")], P), raw, ends).all()
     assert not scan(compile_index([(1, 0, num("bb"), b"")], P), raw, ends).any()
+
+
+@pytest.mark.parametrize("beta", [3, 8])
+def test_leaf_hints_keep_nested_short_tails(spark, beta):
+    from sigsieve.sources import families
+
+    sigs, p = families.edge(spark), SieveParams(b=2, beta=beta)
+    texts = ["abcdefgh", "xabcdefghx", "abc", "Abc", "xaby", "a.c École", "The abcdefg", "é", ""]
+    items = spark.createDataFrame([(t,) for t in texts], "text string").selectExpr("text as item_id", "text")
+    plain = sorted((r.item_id, r.sig_id) for r in match(items, sigs, p).collect())
+    assert {("abcdefgh", 1), ("abcdefgh", 2), ("abcdefgh", 7)} <= set(plain)
+    assert sorted((r.item_id, r.sig_id) for r in match(items, sigs, p, leaf_hints=True).collect()) == plain

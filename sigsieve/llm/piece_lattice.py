@@ -247,6 +247,20 @@ class Encoder:
         changes = [{few[i]: found[i][e][1] for i, e in chosen} for _, chosen in picks]
         return ids, [total - loss for loss, _ in picks], changes, own, bool(self.exact[own].all())
 
+    def replacements(self, own: np.ndarray, changes: list[dict[int, tuple[int, ...]]]) -> list[list[tuple[int, int, tuple[int, ...]]]]:
+        """What each of the others than the best replaces: (place in the best's ids, how many, by which ids)."""
+        if len(changes) < 2:
+            return []
+        at = {i for c in changes[1:] for i in c}
+        size = [len(self.ids[k]) // 4 for k in own[: max(at) + 1].tolist()]
+        start = dict.fromkeys(at)
+        place = 0
+        for i, k in enumerate(size):
+            if i in start:
+                start[i] = place
+            place += k
+        return [[(start[i], size[i], c[i]) for i in sorted(c)] for c in changes[1:]]
+
     def segmentation(self, own: np.ndarray, changes: dict[int, tuple[int, ...]]) -> list[int]:
         """Ids of one of the n best: its changes put into the best."""
         return [int(x) for i, k in enumerate(own) for x in (changes[i] if i in changes else np.frombuffer(self.ids[k], "<i4"))]
@@ -265,11 +279,27 @@ def decode_ids(ids, table: list[bytes]) -> str:
     return b"".join([table[k] for k in ids])[1:].decode("utf-8", "replace")
 
 
-RESULT = T.StructType([T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("scores", T.ArrayType(T.DoubleType())), T.StructField("exact", T.BooleanType())])
+CHANGE = T.StructType([T.StructField("at", T.IntegerType()), T.StructField("n", T.IntegerType()), T.StructField("ids", T.ArrayType(T.IntegerType()))])
+RESULT = T.StructType([T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("scores", T.ArrayType(T.DoubleType())), T.StructField("others", T.ArrayType(T.ArrayType(CHANGE))), T.StructField("exact", T.BooleanType())])
+
+
+def _lists(ends: list[int], values: pa.Array) -> pa.ListArray:
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), values)
+
+
+def decodes(enc: Encoder, text: str, best: list[int], others: list[list[tuple[int, int, tuple[int, ...]]]]) -> bool:
+    """Whether all segmentations decode to the text: the best as a whole, the others where they differ."""
+    table = enc.table
+    own = [table[k] for k in best]
+    raw = b"".join(own)
+    if raw[1:] != text.encode("utf-8"):
+        return False
+    return all(b"".join([table[k] for k in ids]) == b"".join(own[at : at + n]) for other in others for at, n, ids in other)
 
 
 def encoder(spark, model_file: str = TOKENIZER, n: int = 4):
-    """Column function: struct (ids of the best, scores of the n best, whether it decodes exactly)."""
+    """Column function: struct (ids of the best, scores of the n best, what the others replace in the
+    best's ids, whether all of them decode to the text)."""
     text_batches(spark)
     shared = spark.sparkContext.broadcast(load_vocabulary(model_file))
 
@@ -280,35 +310,58 @@ def encoder(spark, model_file: str = TOKENIZER, n: int = 4):
             memory[model_file, n] = Encoder(shared.value, n)
         enc = memory[model_file, n]
         ids, ends, scores, send, exact = [], [0], [], [0], []
+        oend, cend, iend, at, size, new = [0], [0], [0], [], [], []
         for t in text:
             t = t.as_py()
             if t is None:
                 ids.append(np.zeros(0, np.int32))
                 exact.append(None)
             else:
-                best, values, _, _, same = enc.encode(t)
+                best, values, changes, own, _ = enc.encode(t)
                 ids.append(best)
                 scores += values
-                exact.append(same)
+                others = enc.replacements(own, changes)
+                exact.append(decodes(enc, t, best.tolist(), others))
+                for other in others:
+                    for a, k, x in other:
+                        at.append(a)
+                        size.append(k)
+                        new += x
+                        iend.append(len(new))
+                    cend.append(len(at))
             ends.append(ends[-1] + len(ids[-1]))
             send.append(len(scores))
+            oend.append(len(cend) - 1)
         none = pa.array([x is None for x in exact], pa.bool_())
-        a = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int32), *ids])))
-        b = pa.ListArray.from_arrays(pa.array(send, pa.int32()), pa.array(scores, pa.float64()))
-        return pa.StructArray.from_arrays([a, b, pa.array(exact, pa.bool_())], fields=[pa.field("ids", a.type), pa.field("scores", b.type), pa.field("exact", pa.bool_())], mask=none)
+        a = _lists(ends, pa.array(np.concatenate([np.zeros(0, np.int32), *ids])))
+        b = _lists(send, pa.array(scores, pa.float64()))
+        change = pa.StructArray.from_arrays([pa.array(at, pa.int32()), pa.array(size, pa.int32()), _lists(iend, pa.array(new, pa.int32()))], ["at", "n", "ids"])
+        c = _lists(oend, _lists(cend, change))
+        return pa.StructArray.from_arrays([a, b, c, pa.array(exact, pa.bool_())], fields=[pa.field("ids", a.type), pa.field("scores", b.type), pa.field("others", c.type), pa.field("exact", pa.bool_())], mask=none)
 
     return run
 
 
 def tokenise(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model_file: str = TOKENIZER, n: int = 4) -> DataFrame:
-    """(id, n_pieces, ids, scores, exact) per row: best segmentation and the n best scores.
+    """(id, n_pieces, ids, scores, others, exact) per row: best segmentation, the n best scores and the others.
 
-    A null text has null results and 0 pieces; an empty one has no pieces and one score, 0.
+    ``others`` has an entry for ranks 2..n: from place ``at`` (from 0) of the best's ids, ``n`` give way
+    to ``ids``. ``segmentations`` writes them out. A null text has null results and 0 pieces; an empty one has no pieces and one score, 0.
     Repeated rows give repeated results, null ids stay, other columns are ignored and an
-    empty table gives an empty result. ``exact`` tells that decoding gives the text back.
+    empty table gives an empty result. ``exact`` tells that decoding any of the n gives the text back.
     """
     got = docs.select(F.col(id_col), encoder(docs.sparkSession, model_file, n)(F.col(text_col)).alias("r"))
-    return got.select(id_col, F.coalesce(F.size("r.ids"), F.lit(0)).alias("n_pieces"), "r.ids", "r.scores", "r.exact")
+    return got.select(id_col, F.coalesce(F.size("r.ids"), F.lit(0)).alias("n_pieces"), "r.ids", "r.scores", "r.others", "r.exact")
+
+
+def segmentations(tokens: DataFrame, id_col: str = "doc_id") -> DataFrame:
+    """(id, rank, score, ids) of all segmentations of ``tokenise``'s rows; none for a null text."""
+    rows = tokens.select(id_col, "ids", "scores", F.concat(F.array(F.array().cast(T.ArrayType(CHANGE))), "others").alias("all"))
+    rows = rows.select(id_col, "ids", F.posexplode(F.arrays_zip(F.col("scores").alias("score"), F.col("all").alias("change"))).alias("k", "own"))
+    start = F.struct(F.lit(0).alias("done"), F.array().cast("array<int>").alias("ids"))
+    step = lambda x, c: F.struct((c["at"] + c["n"]).alias("done"), F.concat(x["ids"], F.slice("ids", x["done"] + 1, c["at"] - x["done"]), c["ids"]).alias("ids"))
+    rest = lambda x: F.concat(x["ids"], F.slice(F.col("ids"), x["done"] + 1, F.size(F.col("ids"))))
+    return rows.select(id_col, (F.col("k") + 1).alias("rank"), F.col("own.score").alias("score"), F.aggregate("own.change", start, step, rest).alias("ids"))
 
 
 def detokenise(tokens: DataFrame, ids_col: str = "ids", out_col: str = "text", model_file: str = TOKENIZER) -> DataFrame:

@@ -429,6 +429,27 @@ def test_pieces_decode_exactly(spark):
     assert piece_lattice.tokenise(docs_frame(spark, [])).count() == 0
 
 
+def test_all_segmentations_are_returned_and_decode(spark, vocabulary):
+    texts = ["the cat sat on a hat", "汉ab", "", None, "a", "▁ literal, thouaed. e.g. x " * 20]
+    out = piece_lattice.tokenise(docs_frame(spark, texts))
+    rows = piece_lattice.detokenise(piece_lattice.segmentations(out)).collect()
+    scores = {r.doc_id: r.scores for r in out.collect()}
+    assert {r.doc_id for r in rows} == {0, 1, 2, 4, 5}
+    cost = {i: s for i, s in vocabulary.pieces.values()}
+    for i in {r.doc_id for r in rows}:
+        own = sorted((r for r in rows if r.doc_id == i), key=lambda r: r["rank"])
+        assert [r["rank"] for r in own] == [*range(1, len(scores[i]) + 1)] and [r.score for r in own] == scores[i]
+        assert len({tuple(r.ids) for r in own}) == len(own) and all(r.text == texts[i] for r in own)
+        for r in own:
+            assert np.isclose(sum(cost.get(x, vocabulary.byte_score) for x in r.ids), r.score)
+    enc = piece_lattice.Encoder(vocabulary, 4)
+    best, _, changes, own, _ = enc.encode(texts[0])
+    others = enc.replacements(own, changes)
+    assert piece_lattice.decodes(enc, texts[0], best.tolist(), others)
+    assert not piece_lattice.decodes(enc, texts[0], best.tolist()[:-1], [])
+    assert not piece_lattice.decodes(enc, texts[0], best.tolist(), [[(0, 1, (0,))]])
+
+
 def test_combine_equals_product():
     rng = random.Random(12)
     for _ in range(50):

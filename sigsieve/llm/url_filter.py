@@ -4,7 +4,9 @@ Explicit rules (host suffix and path prefix, the longest wins) come first. For t
 become templates: segments that vary by form (digits, mixed) turn into wildcards at once;
 segments of a branch turn into one when the branch has many rare children. Sibling branches
 whose labelled shares don't differ by more than chance are merged into their parent's wildcard.
-A template is rejected when its smoothed share of blocked labels reaches a threshold. Labels
+A template is rejected when its share of blocked labels, smoothed with its parent branch's, reaches
+a threshold; one without labels thus backs off up its host's tree. A branch's share is that of its
+labelled children, each counted once: many pages of one child say little of its siblings. Labels
 are the rules' own verdicts unless a labelled table of URLs is given.
 
 All statistics are counts by template, combined before shuffling: the tree is as large as the
@@ -72,15 +74,34 @@ def template_tree(counted: DataFrame, min_children: int = 16, rare_share: float
     alike = F.coalesce((F.col("siblings") > 1) & (n >= min_labels) & (gap <= z * F.sqrt(p * (1 - p) / n) + 1e-9), F.lit(False))
     leaf = leaf.withColumn("final", F.when(alike, F.col("merged")).otherwise(F.col("template")))
     node = leaf.groupBy("host", "final").agg(F.sum("b").alias("b"), F.sum("a").alias("a"))
-    node = node.withColumn("score", (F.col("b") + F.lit(prior * strength)) / (F.col("a") + F.col("b") + F.lit(strength)))
+    ways = leaf.select("host", "template", "b", "a").unionByName(node.select("host", F.col("final").alias("template"), F.lit(0).alias("b"), F.lit(0).alias("a"))).groupBy("host", "template").agg(F.sum("b").alias("b"), F.sum("a").alias("a"))
+    node = node.join(branch_shares(ways, prior, strength), (node["host"] == F.col("__h")) & (node["final"] == F.col("__t"))).drop("__h", "__t")
+    node = node.withColumn("score", (F.col("b") + F.col("back") * strength) / (F.col("a") + F.col("b") + F.lit(strength)))
     return paths.join(leaf.select("host", "template", "final"), ["host", "template"]).join(node.select("host", "final", "score"), ["host", "final"]).select("host", "typed", F.col("final").alias("template"), "score")
 
 
+def branch_shares(leaf: DataFrame, prior: float, strength: float) -> DataFrame:
+    """(__h, __t, back): the smoothed share of the branch that each (host, template) hangs from.
+
+    From the host's root down, each branch's share over its children is smoothed with that of
+    the branch above, the root's with the prior.
+    """
+    parts = F.split("template", "/")
+    above = leaf.select("host", "template", "a", "b", F.posexplode(F.slice(parts, F.lit(1), F.size(parts) - 1)).alias("depth", "s"))
+    above = above.select("host", "template", "a", "b", "depth", F.array_join(F.slice(parts, F.lit(1), F.col("depth") + 1), "/").alias("branch"), F.get(parts, F.col("depth") + 1).alias("child"))
+    child = above.groupBy("host", "depth", "branch", "child").agg(F.sum("b").alias("b"), F.sum("a").alias("a")).where("a + b > 0")
+    share = child.groupBy("host", "depth", "branch").agg(F.sum(F.col("b") / (F.col("a") + F.col("b"))).alias("share"), F.count(F.lit(1)).alias("labelled"))
+    found = above.join(share, ["host", "depth", "branch"]).groupBy("host", "template").agg(F.array_sort(F.collect_list(F.struct("depth", "share", "labelled"))).alias("way"))
+    back = F.aggregate(F.coalesce("way", F.array().cast("array<struct<depth:int,share:double,labelled:bigint>>")), F.lit(float(prior)), lambda x, w: (w["share"] + x * strength) / (w["labelled"] + F.lit(float(strength))))
+    return leaf.select("host", "template").join(found, ["host", "template"], "left").select(F.col("host").alias("__h"), F.col("template").alias("__t"), back.alias("back"))
+
+
 def judge_urls(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules=RULES, labels: DataFrame | None = None, threshold: float = 0.5, **tree) -> DataFrame:
     """Verdict on each row's URL: (id, host, path, rule, verdict, template, score).
 
     ``rule`` is null where none fits and the tree decides. A null URL, or one without ``://``,
     has empty host and path, the root template and the prior's score, so it is allowed.
+    A URL that no rule fits is blocked if the labels of its template and of the branches above are.
     Repeated rows and URLs count as often as they occur. ``labels`` (url, blocked boolean) may
     replace the rules' verdicts as evidence. Other columns are ignored; empty gives empty.
     """

@@ -362,6 +362,20 @@ def test_url_templates_merge_and_reject(spark):
     assert got[10 + 60].template == "/tag/*"
 
 
+def test_url_tree_blocks_pages_without_a_rule(spark):
+    rules = [("block", "bad.org", f"/{x}/") for x in ("a", "b", "c")] + [("allow", "good.org", "/a/"), ("block", "one.org", "/de/")]
+    urls = [f"http://{h}/{x}/{k}" for h in ("bad.org", "good.org") for x in ("a", "b", "c", "new") for k in range(6)]
+    urls += [f"http://one.org/{x}/{k}" for x in ("de", "en") for k in range(50)] + ["http://none.org/a/1"]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    got = [r for r in url_filter.judge_urls(pages, rules=rules).collect() if r.rule is None]
+    seen = {}
+    for r in got:
+        seen.setdefault((r.host, r.path.split("/")[1]), set()).add((r.verdict, round(r.score, 6)))
+    assert len(got) == 6 + 18 + 50 + 1
+    assert seen["bad.org", "new"] == {("block", round(4 / 7, 6))}
+    assert seen["good.org", "new"] == {("allow", 0.2)} and seen["one.org", "en"] == {("allow", 0.4)} and seen["none.org", "a"] == {("allow", 0.25)}
+
+
 def test_language_of_held_out_documents(spark):
     rng = random.Random(11)
     words = {"en": ["the", "river", "walks", "stone"], "de": ["über", "straße", "nicht", "und"], "fr": ["être", "château", "mais", "dans"]}

@@ -156,26 +156,33 @@ def _has_letter(raw: np.ndarray, offsets: np.ndarray, at: int) -> bool:
 
 def score_run(model: LanguageModel, raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     """Corrected share of n-grams for each text and language."""
+    return _scores(model, raw, offsets)[0]
+
+
+def _scores(model: LanguageModel, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The same, and the number of n-grams of each text."""
     n, logs = len(offsets) - 1, int(np.log2(len(model.masks)))
     grams, who = grams_of(raw, offsets)
     mask = None
     for slot in _slots(grams, logs, model.hashes):
         got = model.masks[slot]
         mask = got if mask is None else mask & got
-    total = np.maximum(np.bincount(who, minlength=n), 1)
+    grams_in = np.bincount(who, minlength=n)
+    total = np.maximum(grams_in, 1)
     out = np.zeros((n, len(model.languages)))
     for k in range(len(model.languages)):
         hit = ((mask[:, k // 64] >> np.uint64(k % 64)) & np.uint64(1)).astype(bool)
         share = np.bincount(who[hit], minlength=n) / total
         out[:, k] = np.clip((share - model.false_positive[k]) / (1 - model.false_positive[k]), 0, 1)
-    return out
+    return out, grams_in
 
 
-RESULT = T.StructType([T.StructField("lang", T.StringType()), T.StructField("score", T.DoubleType()), T.StructField("share", T.DoubleType())])
+RESULT = T.StructType([T.StructField("lang", T.StringType()), T.StructField("score", T.DoubleType()), T.StructField("share", T.DoubleType()), T.StructField("grams", T.LongType())])
 
 
 def predictor(spark, model: LanguageModel):
-    """Column function: struct (lang, score, share) of a text; share is the winner's corrected share."""
+    """Column function: struct (lang, score, share, grams) of a text; share is the winner's corrected
+    share, grams the number of the text's n-grams."""
     text_batches(spark)
     shared = spark.sparkContext.broadcast(model)
 
@@ -184,9 +191,9 @@ def predictor(spark, model: LanguageModel):
         m = shared.value
         raw, offsets = string_bytes(text)
         n = len(offsets) - 1
-        names, score, share = [UNKNOWN] * n, np.zeros(n), np.zeros(n)
+        names, score, share, size = [UNKNOWN] * n, np.zeros(n), np.zeros(n), np.zeros(n, np.int64)
         for i, j in byte_groups(offsets, RUN_BYTES) if m.languages else ():
-            part = score_run(m, raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
+            part, size[i:j] = _scores(m, raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
             best, total = part.argmax(axis=1), part.sum(axis=1)
             for d in range(j - i):
                 if not _has_letter(raw, offsets, i + d):
@@ -196,7 +203,7 @@ def predictor(spark, model: LanguageModel):
                 else:
                     names[i + d], share[i + d] = m.languages[best[d]], part[d, best[d]]
                     score[i + d] = share[i + d] / total[d]
-        return pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(score), pa.array(share)], ["lang", "score", "share"])
+        return pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(score), pa.array(share), pa.array(size)], ["lang", "score", "share", "grams"])
 
     return predict
 
@@ -215,12 +222,40 @@ def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", la
     return got.select(id_col, "held_out", F.col("r.lang").alias("lang_pred"), "r.score", "r.share")
 
 
-def keep_identified(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", min_share: float = 0.05) -> DataFrame:
+def own_share(train_docs: DataFrame, model: LanguageModel, text_col: str = "text", lang_col: str = "lang", quantile: float = 0.01) -> dict[str, float]:
+    """A low quantile, by language, of the shares of training texts that the model gives their own language.
+
+    From counts by thousandths of the share over all the rows: a thousand rows a language at most.
+    """
+    rows = train_docs.select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).cast("string").alias("text")).where("lang is not null and text is not null")
+    rows = rows.withColumn("r", predictor(train_docs.sparkSession, model)(F.col("text"))).where("r.lang = lang")
+    counts: dict[str, list[tuple[int, int]]] = {}
+    for r in rows.groupBy("lang", F.floor(F.col("r.share") * 1000).alias("at")).agg(F.count(F.lit(1)).alias("n")).collect():
+        counts.setdefault(r.lang, []).append((r["at"], r.n))
+    out = {}
+    for lang, own in counts.items():
+        left = quantile * sum(n for _, n in own)
+        for at, n in sorted(own):
+            left -= n
+            if left <= 0:
+                out[lang] = at / 1000
+                break
+    return out
+
+
+def keep_identified(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", min_share: float = 0.05, relative: float = 0.55, spared: float = 10.0) -> DataFrame:
     """Documents in a language that the model knows; all columns stay.
 
-    Rejected: texts without letters, and texts of whose n-grams fewer than ``min_share``
-    belong to the best language.
+    Rejected: texts without letters, and texts of whose n-grams too few belong to the best
+    language: less than ``relative`` times what its own training texts have (at a low quantile),
+    ``spared`` n-grams not counted, as a name or a number can fill a short text; and less
+    than ``min_share`` in any case.
     """
-    model = train(docs.where(~held_out(id_col)), text_col, lang_col)
+    known = docs.where(~held_out(id_col))
+    model = train(known, text_col, lang_col)
+    bar = F.lit(0.0)
+    for lang, share in sorted(own_share(known, model, text_col, lang_col).items()):
+        bar = F.when(F.col("__lid.lang") == lang, F.lit(relative * share)).otherwise(bar)
     tagged = docs.withColumn("__lid", predictor(docs.sparkSession, model)(F.col(text_col)))
-    return tagged.where((F.col("__lid.lang") != UNKNOWN) & (F.col("__lid.share") >= min_share)).drop("__lid")
+    enough = (F.col("__lid.share") >= min_share) & (F.col("__lid.share") * F.col("__lid.grams") + spared >= bar * F.col("__lid.grams"))
+    return tagged.where((F.col("__lid.lang") != UNKNOWN) & enough).drop("__lid")

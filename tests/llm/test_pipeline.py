@@ -37,6 +37,23 @@ def test_language_stage_drops_only_unreadable(steps):
     assert before - after == {900_001, 900_002}
 
 
+FOREIGN = (
+    "Nel mezzo del cammin di nostra vita mi ritrovai per una selva oscura, che la diritta via era smarrita. Tutti gli esseri umani nascono liberi ed eguali in dignita e diritti, e sono dotati di ragione e di coscienza.",
+    "Kaikki ihmiset syntyvät vapaina ja tasavertaisina arvoltaan ja oikeuksiltaan. Heille on annettu järki ja omatunto, ja heidän on toimittava toisiaan kohtaan veljeyden hengessä.",
+    "Wszyscy ludzie rodzą się wolni i równi pod względem swej godności i swych praw. Są oni obdarzeni rozumem i sumieniem i powinni postępować wobec innych w duchu braterstwa.",
+    "Bütün insanlar hür, haysiyet ve haklar bakımından eşit doğarlar. Akıl ve vicdana sahiptirler ve birbirlerine karşı kardeşlik zihniyeti ile hareket etmelidirler.",
+    "deadbeef 0af3c9912ab ffe0 c0ffee badcafe feedface abcdef dcfe aaffbb ccddee fbfbfb decade faced bead dabbed facade " * 3,
+)
+
+
+@pytest.mark.parametrize("size", ["sf0.001", "sf0.01"])
+def test_language_stage_drops_unlearned_languages_only(spark, size):
+    docs = spark.read.parquet(f"/root/testdata/{size}/documents.parquet")
+    extra = spark.createDataFrame([(800_000 + k, t, None, "src0", len(t)) for k, t in enumerate(FOREIGN)], docs.schema)
+    kept = {r.doc_id for r in cp.identify_language(spark, docs.unionByName(extra), DIR).select("doc_id").collect()}
+    assert kept == {r.doc_id for r in docs.select("doc_id").collect()}
+
+
 def test_near_dedup_stage_equals_brute_force(steps):
     rows = {r.doc_id: r.text for r in steps[1].collect()}
     sets = {}

@@ -55,9 +55,12 @@ def packet_rules(spark, sf_dir, low: int = 300, high: int = 539):
     return _family(rules, "packet_rule", "literal", F.col("k") * 10_000 + F.col("v"), F.concat("event_type", F.lit("|"), F.col("v").cast("string"), F.lit(".")))
 
 
+def quote(c: F.Column) -> F.Column:
+    return F.regexp_replace(c, "([^A-Za-z0-9 _])", "\\\\$1")
+
+
 def entities(spark, sf_dir, limit_customers: int | None = None):
-    """Name variants of customers, nations and parts, with optional and alternative pieces."""
-    quote = lambda c: F.regexp_replace(c, "([^A-Za-z0-9 _])", "\\\\$1")
+    """Name variants of customers and nations, with optional and alternative pieces."""
     c = read(spark, sf_dir, "customer")
     if limit_customers is not None:
         c = c.where(F.col("c_custkey") <= limit_customers)
@@ -66,6 +69,17 @@ def entities(spark, sf_dir, limit_customers: int | None = None):
     return customers.unionByName(nations)
 
 
+def trade_entities(spark, sf_dir):
+    """Name variants of suppliers, of parts (one signature a name) and of the pages' hosts."""
+    s = read(spark, sf_dir, "supplier")
+    suppliers = _family(s, "entity", "regex", F.lit(3_000_000_000) + F.col("s_suppkey"), F.concat(F.lit("(from|by) "), quote(F.col("s_name")), F.lit("( of|;|$)")))
+    p = read(spark, sf_dir, "part").groupBy("p_name").agg(F.min("p_partkey").alias("k"))
+    parts = _family(p, "entity", "regex", F.lit(4_000_000_000) + F.col("k"), F.concat(F.lit("(part|a) "), quote(F.col("p_name")), F.lit("s?( from|;|$)")))
+    h = read(spark, sf_dir, "pages").select("page_id", F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1).alias("host")).where("host != ''").groupBy("host").agg(F.min("page_id").alias("k"))
+    hosts = _family(h, "entity", "regex", F.lit(5_000_000_000) + F.col("k"), F.concat(F.lit("https?://"), quote(F.col("host"))))
+    return suppliers.unionByName(parts).unionByName(hosts)
+
+
 def edge(spark, sf_dir=None):
     """Signatures at the limits of the method."""
     rows = ["a", "ab", "abcdefgh", "x*", "[Aa]b[Cc]", "é", "École|école", "abcdefgh", "a.c", "^The "]

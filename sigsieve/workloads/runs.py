@@ -80,17 +80,18 @@ def ids_by_day(spark, sf_dir) -> DataFrame:
 
 
 def ie_entities(spark, sf_dir, customers: int = 30) -> DataFrame:
-    """Entity variants on order notes (some customers), pages and prose (all), with plain and rarest
-    q-grams. Every order names a customer and a nation, so notes are held against customers only."""
-    every = families.entities(spark, sf_dir).unionByName(families.planted(spark)).persist()
+    """Entity variants (customers, nations, suppliers, parts, hosts, planted) on order notes, pages and
+    prose, with plain and rarest q-grams. Every order names a customer and a nation, so notes can
+    hardly be filtered; a few customers alone are a point of their own, ``entity_some``."""
+    every = families.entities(spark, sf_dir).unionByName(families.trade_entities(spark, sf_dir)).unionByName(families.planted(spark)).persist()
     some = families.entities(spark, sf_dir, customers).where("sig_id < 2000000000").persist()
     rows = []
     for name in ("notes", "html", "prose"):
         items = corpora.CORPORA[name](spark, sf_dir).persist()
         sample = items.where("crc32(item_id) % 10 = 0")
-        sigs = some if name == "notes" else every
-        for p, more in ((IE, {}), (IE.but(order="qgram_df", occurrence="rarest"), {"sample": sample})):
-            rows += _point("ie", name, "entity", {"beta": 4, "order": p.order}, measure(items, sigs, p, **more))
+        for family, sigs in (("entity", every), *([("entity_some", some)] if name == "notes" else [])):
+            for p, more in ((IE, {}), (IE.but(order="qgram_df", occurrence="rarest"), {"sample": sample})):
+                rows += _point("ie", name, family, {"beta": 4, "order": p.order, "signatures": sigs.count()}, measure(items, sigs, p, **more))
     return frame(spark, rows)
 
 

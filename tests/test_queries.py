@@ -81,3 +81,23 @@ def test_workloads_report_shares(spark, name):
     if name == "cost_points":
         cost = {r.params["log2_bits"]: r.value for r in rows if r.metric == "p_h"}
         assert cost["14"] <= cost["8"]
+
+
+def test_entity_workload_holds_notes_against_every_family(spark):
+    from pyspark.sql import functions as F
+
+    from sigsieve.plans.match import match
+    from sigsieve.sources import corpora, families
+    from sigsieve.workloads.runs import IE, ie_entities
+
+    trade, notes = families.trade_entities(spark, DIR), corpora.notes(spark, DIR)
+    t = {n: spark.read.parquet(f"{DIR}/{n}.parquet") for n in ("customer", "nation", "supplier", "part", "lineitem")}
+    size = sum(t[n].count() for n in ("customer", "nation", "supplier")) + t["part"].select("p_name").distinct().count() + trade.where("sig_id >= 5000000000").count() + len(families.PLANTED)
+    rows = ie_entities(spark, DIR).where("corpus = 'notes' and metric = 'items'").collect()
+    assert {(r.family, r.params["signatures"]) for r in rows} >= {("entity", str(size))} and {r.family for r in rows} == {"entity", "entity_some"}
+    own = trade.where("sig_id < 5000000000")
+    got = {(int(r.item_id), r.sig_id) for r in match(notes, own, IE).collect()}
+    name = t["part"].groupBy("p_name").agg(F.min("p_partkey").alias("k"))
+    lines = t["lineitem"].join(t["part"].join(name, "p_name"), F.col("l_partkey") == F.col("p_partkey"))
+    want = {(r.l_orderkey, 3_000_000_000 + r.l_suppkey) for r in lines.collect()} | {(r.l_orderkey, 4_000_000_000 + r.k) for r in lines.collect()}
+    assert len(want) > 1000 and got == want

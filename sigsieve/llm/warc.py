@@ -108,7 +108,10 @@ def decode_body(headers: dict[str, str], body: bytes) -> str:
 
 
 def derive(record_id: str, uri: str | None, date: str, headers: dict[str, str], block: bytes) -> list[tuple]:
-    """The metadata and the conversion record of one response record."""
+    """The metadata and the conversion record of one response record.
+
+    Both carry every header of the response, prefixed ``WARC-Source-``, and its HTTP headers.
+    """
     status, http, body = split_http(block)
     markup = decode_body(http, body)
     text = plain_text(markup)
@@ -120,10 +123,11 @@ def derive(record_id: str, uri: str | None, date: str, headers: dict[str, str],
     fields += [(f"http-{k}", v) for k, v in sorted(http.items())] + [("outlink", x) for x in links]
     meta = "".join(f"{k}: {' '.join(v.split())}\r\n" for k, v in fields).encode()
     plain = text.encode("utf-8", "replace")
+    source = {"WARC-Source-" + (k[5:] if k[:5].lower() == "warc-" else k): v or "" for k, v in headers.items()}
 
     def record(own, kind, media, data, other):
-        h = {"WARC-Refers-To": record_id, "WARC-Refers-To-Target-URI": uri or "", "WARC-Refers-To-Date": date, "WARC-Source-Payload-Digest": payload, "WARC-Block-Digest": digest(data), "WARC-Concurrent-To": other}
-        h |= {f"WARC-Source-HTTP-{k}": v for k, v in sorted(http.items())}
+        h = {"WARC-Refers-To": record_id, "WARC-Refers-To-Target-URI": uri or "", "WARC-Refers-To-Date": date, "WARC-Block-Digest": digest(data), "WARC-Concurrent-To": other}
+        h |= source | {"WARC-Source-Payload-Digest": payload} | {f"WARC-Source-HTTP-{k}": v for k, v in sorted(http.items())}
         return own, kind, uri, date, record_id, media, h, data
 
     return [record(metadata_id, "metadata", "application/warc-fields", meta, conversion_id), record(conversion_id, "conversion", "text/plain; charset=utf-8", plain, metadata_id)]
@@ -174,11 +178,11 @@ def build_derivatives(records: DataFrame, keep: str | None = None) -> DataFrame:
             rows = []
             for r in zip(*(batch.column(c).to_pylist() for c in names), strict=True):
                 x = dict(zip(names, r, strict=True))
-                for d in derive(x["record_id"] or "", x["target_uri"], x["warc_date"] or EPOCH, dict(x["headers"] or ()), x["block"] or b""):
+                for d in derive(x["record_id"] or "", x["target_uri"], x["warc_date"] or EPOCH, dict(x["headers"] or ()) | ({"Content-Type": x["content_type"]} if x["content_type"] else {}), x["block"] or b""):
                     rows.append(((x["keep"],) if keep else ()) + (*d[:6], list(d[6].items()), d[7]))
             yield _batch(rows, *(("keep", pa.int64()) if keep else ()))
 
-    columns = [F.col(c) for c in ("record_id", "target_uri", "warc_date", "headers", "block")]
+    columns = [F.col(c) for c in ("record_id", "target_uri", "warc_date", "content_type", "headers", "block")]
     source = records.where("warc_type = 'response'").select(*([F.col(keep).cast("long").alias("keep")] if keep else []), *columns)
     if keep:
         return source.mapInArrow(run, T.StructType([T.StructField("keep", T.LongType()), *RECORD.fields])).withColumnRenamed("keep", keep)

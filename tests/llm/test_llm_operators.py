@@ -222,6 +222,18 @@ def test_warc_derivatives_round_trip(spark):
     assert warc.page_derivatives(pages.limit(0)).count() == 0
 
 
+def test_warc_derivatives_keep_all_source_headers(spark):
+    own = {"WARC-Payload-Digest": "sha1:P", "WARC-Block-Digest": "sha1:B", "WARC-IP-Address": "1.2.3.4", "WARC-Truncated": "length", "X-Crawler": "c"}
+    rows = [("urn:r", "response", "http://h/", warc.EPOCH, None, "application/http; msgtype=response", own, b"HTTP/1.1 200 OK\r\nServer: s\r\n\r\n<p>x")]
+    out = warc.build_derivatives(spark.createDataFrame(rows, warc.RECORD)).collect()
+    assert len(out) == 2
+    for r in out:
+        for k, v in own.items():
+            assert r.headers["WARC-Source-" + k.removeprefix("WARC-")] == v
+        assert r.headers["WARC-Block-Digest"] == warc.digest(bytes(r.block)) and r.headers["WARC-Source-HTTP-server"] == "s"
+        assert r.headers["WARC-Source-Content-Type"] == "application/http; msgtype=response"
+
+
 def test_warc_files(spark, tmp_path):
     pages = spark.createDataFrame([(k, f"http://h/{k}", f"<p>{k}") for k in range(20)], "page_id long, url string, html string")
     records = warc.responses_from_pages(pages).drop("page_id")

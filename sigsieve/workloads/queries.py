@@ -96,7 +96,7 @@ def match_entity_notes(spark, d):
     """Customer and nation variants in order notes: hits meet their few signatures in an equi-join."""
     items = corpora.notes(spark, d)
     p = IE.but(order="qgram_df", occurrence="rarest")
-    return _ids(match(items, families.entities(spark, d), p, leaf_hints=True, sample=items.where("crc32(item_id) % 20 = 0")), "o_orderkey")
+    return _ids(match(items, families.entities(spark, d), p, leaf_hints=True, sample=items), "o_orderkey")
 
 
 @query

@@ -69,7 +69,7 @@ def avs_db_scale(spark, sf_dir, sizes=(300, 900, 1500, 3000)) -> DataFrame:
 def ids_by_day(spark, sf_dir) -> DataFrame:
     """Short rules on five weekdays of packets, with the plain and the data-conscious cover."""
     sigs = families.packet_rules(spark, sf_dir).persist()
-    profile = gram_profile(corpora.packets(spark, sf_dir).where("crc32(item_id) % 2 = 0"), "raw").persist()
+    profile = gram_profile(corpora.packets(spark, sf_dir), "raw").persist()
     rows = []
     for day in range(1, 6):
         d = f"2024-01-{day:02d}"
@@ -88,9 +88,8 @@ def ie_entities(spark, sf_dir, customers: int = 30) -> DataFrame:
     rows = []
     for name in ("notes", "html", "prose"):
         items = corpora.CORPORA[name](spark, sf_dir).persist()
-        sample = items.where("crc32(item_id) % 10 = 0")
         for family, sigs in (("entity", every), *([("entity_some", some)] if name == "notes" else [])):
-            for p, more in ((IE, {}), (IE.but(order="qgram_df", occurrence="rarest"), {"sample": sample})):
+            for p, more in ((IE, {}), (IE.but(order="qgram_df", occurrence="rarest"), {"sample": items})):
                 rows += _point("ie", name, family, {"beta": 4, "order": p.order, "signatures": sigs.count()}, measure(items, sigs, p, **more))
     return frame(spark, rows)
 
@@ -175,7 +174,7 @@ def cost_points(spark, sf_dir, sizes=(300, 1500), logs=(8, 10, 14)) -> DataFrame
 def ids_scale(spark, sf_dir, tops=(329, 389, 449, 539)) -> DataFrame:
     """The scale experiment for short rules: more and more values a rule exists for."""
     items = corpora.packets(spark, sf_dir).persist()
-    profile = gram_profile(items.where("crc32(item_id) % 2 = 0"), "raw").persist()
+    profile = gram_profile(items, "raw").persist()
     rows = []
     for top in tops:
         sigs = families.packet_rules(spark, sf_dir, 300, top).persist()

@@ -101,3 +101,26 @@ def test_entity_workload_holds_notes_against_every_family(spark):
     lines = t["lineitem"].join(t["part"].join(name, "p_name"), F.col("l_partkey") == F.col("p_partkey"))
     want = {(r.l_orderkey, 3_000_000_000 + r.l_suppkey) for r in lines.collect()} | {(r.l_orderkey, 4_000_000_000 + r.k) for r in lines.collect()}
     assert len(want) > 1000 and got == want
+
+
+def test_statistics_come_from_all_items(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from sigsieve.operators.grams import gram_profile
+    from sigsieve.sources import corpora
+    from sigsieve.workloads import queries, runs
+
+    seen = []
+    monkeypatch.setattr(runs, "measure", lambda items, sigs, p, **data: seen.append((items, data)) or {"x": 0})
+    runs.ie_entities(spark, DIR)
+    pairs = [(items, data["sample"]) for items, data in seen if "sample" in data]
+    assert len(pairs) == 4 and all(a.count() == b.count() for a, b in pairs)
+    total = lambda df: df.agg(F.sum("tf")).first()[0]
+    want = total(gram_profile(corpora.packets(spark, DIR), "raw"))
+    for run in (runs.ids_by_day, lambda s, d: runs.ids_scale(s, d, (310,))):
+        seen.clear()
+        run(spark, DIR)
+        assert total(seen[0][1]["profile"]) == want
+    monkeypatch.setattr(queries, "match", lambda items, *_, **data: seen.append((items, data)) or spark.createDataFrame([], "item_id string, sig_id long"))
+    queries.match_entity_notes(spark, DIR)
+    assert seen[-1][1]["sample"].count() == seen[-1][0].count()

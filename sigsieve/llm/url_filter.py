@@ -2,12 +2,15 @@
 
 Explicit rules (host suffix and path prefix, the longest wins) come first. For the rest, paths
 become templates: segments that vary by form (digits, mixed) turn into wildcards at once;
-segments of a branch turn into one when the branch has many rare children. Sibling branches
-whose labelled shares don't differ by more than chance are merged into their parent's wildcard.
+segments of a branch turn into one when the branch has many rare children, level by level from
+the root, so that what lies below a wildcard is pooled. Sibling branches whose labelled shares
+don't differ by more than chance are then merged into a wildcard, level by level from the leaves.
 A template is rejected when its share of blocked labels, smoothed with its parent branch's, reaches
-a threshold; one without labels thus backs off up its host's tree. A branch's share is that of its
-labelled children, each counted once: many pages of one child say little of its siblings. Labels
-are the rules' own verdicts unless a labelled table of URLs is given.
+a threshold; one without labels thus backs off up its host's tree, and each branch of that to the
+same branch of the host's parent domain. A branch's share is that of its labelled children, each
+counted once: many pages of one child say little of its siblings, as many pages of one host say
+little of the domain's other hosts. Labels are the rules' own verdicts unless a labelled table of
+URLs is given.
 
 All statistics are counts by template, combined before shuffling: the tree is as large as the
 number of distinct templates, not of pages. A host with a third of all pages meets its
@@ -19,6 +22,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from sigsieve.llm.common import cut
+
 # Fixed values: (verdict, host, path prefix).
 RULES = (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/"))
 
@@ -50,49 +55,84 @@ def typed_path(path: F.Column) -> F.Column:
     return F.regexp_replace(F.regexp_replace(digits, "/[^/]*[0-9][^/.]*(?=/|$)", "/*"), "/[^/]*[0-9][^/]*(\\.[A-Za-z]+)(?=/|$)", "/*$1")
 
 
-def template_tree(counted: DataFrame, min_children: int = 16, rare_share: float = 0.25, min_labels: int = 5, z: float = 2.0, prior: float = 0.25, strength: float = 4.0) -> DataFrame:
-    """(host, typed, template, score) from (host, typed, n, n_block, n_allow), one row per typed path."""
-    seg = F.split("typed", "/")
-    level = counted.select("host", "typed", "n", F.posexplode(seg).alias("depth", "s"))
-    parent = F.array_join(F.slice(F.split("typed", "/"), F.lit(1), F.col("depth")), "/")
-    level = level.withColumn("parent", parent)
-    child = level.groupBy("host", "depth", "parent", "s").agg(F.sum("n").alias("n"))
-    wide = child.where("instr(s, '*') = 0 and depth > 0").groupBy("host", "depth", "parent").agg(F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("n")).where((F.col("kinds") >= min_children) & (F.col("kinds") >= rare_share * F.col("n"))).select("host", "depth", "parent", F.lit(True).alias("wide"))
-    level = level.join(wide, ["host", "depth", "parent"], "left")
-    part = F.when(F.col("wide") & (F.instr("s", "*") == 0), F.lit("*")).otherwise(F.col("s"))
-    paths = level.groupBy("host", "typed").agg(F.array_sort(F.collect_list(F.struct("depth", part.alias("s")))).alias("parts"))
-    paths = paths.select("host", "typed", F.array_join(F.transform("parts", lambda p: p["s"]), "/").alias("template"))
-    known = counted.join(paths, ["host", "typed"])
-    leaf = known.groupBy("host", "template").agg(F.sum("n_block").alias("b"), F.sum("n_allow").alias("a"))
-    # branches: what precedes the last literal segment
-    branch = F.regexp_replace("template", "/[^/*]+((?:/\\*[^/]*)*/?)$", "/*$1")
-    leaf = leaf.withColumn("merged", branch)
-    pool = leaf.groupBy("host", "merged").agg(F.sum("b").alias("pb"), F.sum("a").alias("pa"), F.count(F.lit(1)).alias("siblings"))
-    leaf = leaf.join(pool, ["host", "merged"])
-    n, p = F.col("a") + F.col("b"), F.col("pb") / F.when(F.col("pa") + F.col("pb") > 0, F.col("pa") + F.col("pb"))
-    gap = F.abs(F.col("b") / F.when(n > 0, n) - p)
-    alike = F.coalesce((F.col("siblings") > 1) & (n >= min_labels) & (gap <= z * F.sqrt(p * (1 - p) / n) + 1e-9), F.lit(False))
-    leaf = leaf.withColumn("final", F.when(alike, F.col("merged")).otherwise(F.col("template")))
-    node = leaf.groupBy("host", "final").agg(F.sum("b").alias("b"), F.sum("a").alias("a"))
-    ways = leaf.select("host", "template", "b", "a").unionByName(node.select("host", F.col("final").alias("template"), F.lit(0).alias("b"), F.lit(0).alias("a"))).groupBy("host", "template").agg(F.sum("b").alias("b"), F.sum("a").alias("a"))
-    node = node.join(branch_shares(ways, prior, strength), (node["host"] == F.col("__h")) & (node["final"] == F.col("__t"))).drop("__h", "__t")
+def _level(segs: F.Column, d: int) -> tuple[F.Column, F.Column, F.Column]:
+    """What lies above a segment, the segment, and what lies below it."""
+    return F.array_join(F.slice(segs, 1, d), "/").alias("above"), F.get(segs, F.lit(d)).alias("s"), F.array_join(F.slice(segs, F.lit(d + 2), F.size(segs)), "/").alias("below")
+
+
+def widen(paths: DataFrame, d: int, min_children: int, rare_share: float) -> DataFrame:
+    """Literal segments at a depth become wildcards where their branch has many rare children."""
+    above, s, _ = _level(F.col("segs"), d)
+    plain = paths.where(F.size("segs") > d).select("host", above, s, "n").where("instr(s, '*') = 0")
+    child = plain.groupBy("host", "above", "s").agg(F.sum("n").alias("n"))
+    wide = child.groupBy("host", "above").agg(F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("all")).where((F.col("kinds") >= min_children) & (F.col("kinds") >= rare_share * F.col("all")))
+    out = paths.withColumn("above", above).join(wide.select("host", "above", F.lit(True).alias("wide")), ["host", "above"], "left")
+    starred = F.transform("segs", lambda x, i: F.when((i == d) & (F.instr(x, "*") == 0), F.lit("*")).otherwise(x))
+    return out.withColumn("segs", F.when(F.col("wide"), starred).otherwise(F.col("segs"))).drop("above", "wide")
+
+
+def merge(paths: DataFrame, d: int, min_labels: int, z: float) -> DataFrame:
+    """Sibling segments at a depth whose labelled shares differ by chance only become one wildcard.
+
+    Siblings have the same way above and, as far as it is merged already, the same form below.
+    """
+    above, s, below = _level(F.col("final"), d)
+    child = paths.where(F.size("final") > d).select("host", above, s, below, "b", "a").groupBy("host", "above", "below", "s").agg(F.sum("b").alias("b"), F.sum("a").alias("a")).where("a + b > 0")
+    pool = child.groupBy("host", "above", "below").agg((F.sum("b") / F.sum(F.col("a") + F.col("b"))).alias("p"), F.count(F.lit(1)).alias("siblings")).where("siblings > 1")
+    n = F.col("a") + F.col("b")
+    gap = F.abs(F.col("b") / n - F.col("p"))
+    alike = child.join(pool, ["host", "above", "below"]).where((n >= min_labels) & (gap <= z * F.sqrt(F.col("p") * (1 - F.col("p")) / n) + 1e-9))
+    out = paths.withColumns({"above": above, "s": s, "below": below}).join(alike.select("host", "above", "below", "s", F.lit(True).alias("alike")), ["host", "above", "below", "s"], "left")
+    starred = F.transform("final", lambda x, i: F.when((i == d) & (F.instr(x, "*") == 0), F.lit("*")).otherwise(x))
+    return out.withColumn("final", F.when(F.col("alike"), starred).otherwise(F.col("final"))).drop("above", "s", "below", "alike")
+
+
+def template_tree(counted: DataFrame, min_children: int = 16, rare_share: float = 0.25, min_labels: int = 5, z: float = 2.0, prior: float = 0.25, strength: float = 4.0, depth: int = 6) -> DataFrame:
+    """(host, typed, template, score) from (host, typed, n, n_block, n_allow), one row per typed path.
+
+    The tree has ``depth`` levels; what a longer path has below them is one wildcard ``**``.
+    """
+    counted = cut(counted)
+    segs = F.split("typed", "/")
+    paths = counted.select("host", "typed", "n", F.col("n_block").alias("b"), F.col("n_allow").alias("a"), F.when(F.size(segs) > depth + 1, F.concat(F.slice(segs, 1, depth + 1), F.array(F.lit("**")))).otherwise(segs).alias("segs"))
+    levels = (paths.agg(F.max(F.size("segs"))).first()[0] or 1) - 1
+    for d in range(1, levels + 1):
+        paths = cut(widen(paths, d, min_children, rare_share))  # else each level would plan all before it twice
+    paths = paths.withColumn("final", F.col("segs"))
+    for d in range(levels, 0, -1):
+        paths = cut(merge(paths, d, min_labels, z))
+    paths = cut(paths.select("host", "typed", "b", "a", F.array_join("segs", "/").alias("literal"), F.array_join("final", "/").alias("template")))
+    node = paths.groupBy("host", "template").agg(F.sum("b").alias("b"), F.sum("a").alias("a"))
+    ways = paths.select("host", F.col("literal").alias("template"), "b", "a").union(node.select("host", "template", F.lit(0).alias("b"), F.lit(0).alias("a"))).groupBy("host", "template").agg(F.sum("b").alias("b"), F.sum("a").alias("a"))
+    node = node.join(branch_shares(ways, prior, strength), (node["host"] == F.col("__h")) & (node["template"] == F.col("__t"))).drop("__h", "__t")
     node = node.withColumn("score", (F.col("b") + F.col("back") * strength) / (F.col("a") + F.col("b") + F.lit(strength)))
-    return paths.join(leaf.select("host", "template", "final"), ["host", "template"]).join(node.select("host", "final", "score"), ["host", "final"]).select("host", "typed", F.col("final").alias("template"), "score")
+    return paths.select("host", "typed", "template").join(node.select("host", "template", "score"), ["host", "template"]).select("host", "typed", "template", "score")
+
+
+def parent_domain(host: F.Column) -> F.Column:
+    """The last two labels of a name of three or more; null for shorter names and addresses."""
+    return F.when((F.size(F.split(host, "\\.")) > 2) & ~host.rlike("^[0-9.:]*$"), F.substring_index(host, ".", -2))
 
 
 def branch_shares(leaf: DataFrame, prior: float, strength: float) -> DataFrame:
     """(__h, __t, back): the smoothed share of the branch that each (host, template) hangs from.
 
     From the host's root down, each branch's share over its children is smoothed with that of
-    the branch above, the root's with the prior.
+    the branch above, the root's with the prior. Before a host's own branch, the same branch of
+    its parent domain counts: there each host with labels is one unit.
     """
     parts = F.split("template", "/")
     above = leaf.select("host", "template", "a", "b", F.posexplode(F.slice(parts, F.lit(1), F.size(parts) - 1)).alias("depth", "s"))
     above = above.select("host", "template", "a", "b", "depth", F.array_join(F.slice(parts, F.lit(1), F.col("depth") + 1), "/").alias("branch"), F.get(parts, F.col("depth") + 1).alias("child"))
     child = above.groupBy("host", "depth", "branch", "child").agg(F.sum("b").alias("b"), F.sum("a").alias("a")).where("a + b > 0")
     share = child.groupBy("host", "depth", "branch").agg(F.sum(F.col("b") / (F.col("a") + F.col("b"))).alias("share"), F.count(F.lit(1)).alias("labelled"))
-    found = above.join(share, ["host", "depth", "branch"]).groupBy("host", "template").agg(F.array_sort(F.collect_list(F.struct("depth", "share", "labelled"))).alias("way"))
-    back = F.aggregate(F.coalesce("way", F.array().cast("array<struct<depth:int,share:double,labelled:bigint>>")), F.lit(float(prior)), lambda x, w: (w["share"] + x * strength) / (w["labelled"] + F.lit(float(strength))))
+    wider = share.withColumn("domain", parent_domain(F.col("host"))).where("domain is not null").groupBy("domain", "depth", "branch").agg(F.sum(F.col("share") / F.col("labelled")).alias("share"), F.count(F.lit(1)).alias("labelled"))
+    own = above.select("host", "template", "depth", "branch")
+    step = lambda near: F.struct("depth", F.lit(near).alias("near"), "share", "labelled").alias("w")
+    found = own.join(share, ["host", "depth", "branch"]).select("host", "template", step(1))
+    found = found.union(own.withColumn("domain", parent_domain(F.col("host"))).join(wider, ["domain", "depth", "branch"]).select("host", "template", step(0)))
+    found = found.groupBy("host", "template").agg(F.array_sort(F.collect_list("w")).alias("way"))
+    back = F.aggregate(F.coalesce("way", F.array().cast("array<struct<depth:int,near:int,share:double,labelled:bigint>>")), F.lit(float(prior)), lambda x, w: (w["share"] + x * strength) / (w["labelled"] + F.lit(float(strength))))
     return leaf.select("host", "template").join(found, ["host", "template"], "left").select(F.col("host").alias("__h"), F.col("template").alias("__t"), back.alias("back"))
 
 

@@ -3,6 +3,7 @@
 import itertools
 import random
 import re
+import zlib
 
 import numpy as np
 import pyarrow as pa
@@ -388,6 +389,115 @@ def test_url_tree_blocks_pages_without_a_rule(spark):
     assert seen["good.org", "new"] == {("allow", 0.2)} and seen["one.org", "en"] == {("allow", 0.4)} and seen["none.org", "a"] == {("allow", 0.25)}
 
 
+def url_tree_by_hand(urls, verdicts, min_children=16, rare_share=0.25, min_labels=5, z=2.0, prior=0.25, k=4.0, depth=6):
+    """{(host, typed path): score}, path by path and node by node; ``verdicts``: True (block), False or None."""
+
+    def typed(path):
+        out = []
+        for x in path.split("/"):
+            ending = re.fullmatch(r"[^/]*[0-9][^/]*(\.[A-Za-z]+)", x)
+            out.append("*" if re.fullmatch("[0-9]+", x) or re.fullmatch(r"[^/]*[0-9][^/.]*", x) else "*" + ending[1] if ending else x)
+        return "/".join(out)
+
+    rows = {}
+    for (host, path), v in zip(urls, verdicts, strict=True):
+        r = rows.setdefault((host, typed(path)), [0, 0, 0])
+        r[0] += 1
+        r[1] += v is True
+        r[2] += v is False
+    segs = {key: (s if len(s := key[1].split("/")) <= depth + 1 else s[: depth + 1] + ["**"]) for key in rows}
+    levels = max(map(len, segs.values())) - 1
+    for d in range(1, levels + 1):
+        kinds = {}
+        for (h, t), s in segs.items():
+            if len(s) > d and "*" not in s[d]:
+                own = kinds.setdefault((h, *s[:d]), {})
+                own[s[d]] = own.get(s[d], 0) + rows[h, t][0]
+        wide = {x for x, own in kinds.items() if len(own) >= min_children and len(own) >= rare_share * sum(own.values())}
+        segs = {(h, t): [*s[:d], "*", *s[d + 1 :]] if len(s) > d and (h, *s[:d]) in wide and "*" not in s[d] else s for (h, t), s in segs.items()}
+    final = dict(segs)
+    for d in range(levels, 0, -1):
+        child = {}
+        for (h, t), s in final.items():
+            if len(s) > d:
+                c = child.setdefault((h, tuple(s[:d]), tuple(s[d + 1 :])), {}).setdefault(s[d], [0, 0])
+                c[0] += rows[h, t][1]
+                c[1] += rows[h, t][2]
+        alike = set()
+        for key, own in child.items():
+            own = {s: c for s, c in own.items() if sum(c)}
+            if len(own) > 1:
+                p = sum(c[0] for c in own.values()) / sum(map(sum, own.values()))
+                alike |= {(key, s) for s, c in own.items() if sum(c) >= min_labels and abs(c[0] / sum(c) - p) <= z * (p * (1 - p) / sum(c)) ** 0.5 + 1e-9}
+        final = {(h, t): [*s[:d], "*", *s[d + 1 :]] if len(s) > d and ((h, tuple(s[:d]), tuple(s[d + 1 :])), s[d]) in alike and "*" not in s[d] else s for (h, t), s in final.items()}
+    branch, node = {}, {}
+    for (h, t), s in segs.items():
+        for d in range(len(s) - 1):
+            c = branch.setdefault((h, tuple(s[: d + 1])), {}).setdefault(s[d + 1], [0, 0])
+            c[0] += rows[h, t][1]
+            c[1] += rows[h, t][2]
+    share = {x: own for x, c in branch.items() if (own := [b / (b + a) for b, a in c.values() if a + b])}
+    domain = lambda h: h.split(".", h.count(".") - 1)[-1] if h.count(".") > 1 and not re.fullmatch("[0-9.:]*", h) else None
+    wider = {}
+    for (h, s), own in share.items():
+        if domain(h):
+            wider.setdefault((domain(h), s), []).append(sum(own) / len(own))
+    for (h, t), s in final.items():
+        n = node.setdefault((h, *s), [0, 0])
+        n[0] += rows[h, t][1]
+        n[1] += rows[h, t][2]
+    out = {}
+    for (h, t), s in final.items():
+        x = prior
+        for d in range(len(s) - 1):
+            for own in (wider.get((domain(h), tuple(s[: d + 1])), []), share.get((h, tuple(s[: d + 1])), [])):
+                x = (sum(own) + x * k) / (len(own) + k)
+        b, a = node[h, *s]
+        out[h, t] = (b + x * k) / (a + b + k)
+    return out, typed
+
+
+def test_url_tree_equals_the_tree_by_hand(spark):
+    rng = random.Random(21)
+    hosts = [f"{x}.{y}" for x in ("a", "b", "c") for y in ("bad.org", "mixed.org", "good.org")] + ["solo.net", "1.2.3.4", ""]
+    urls = []
+    for _ in range(900):
+        h = rng.choice(hosts)
+        path = "/".join(["", rng.choice(["x", "y", "z", "shop"]), rng.choice(["p", "q", f"w{rng.choice('abcdefghijklmnopqrstuvw')}{rng.choice('abcdefgh')}", f"i{rng.randrange(99)}.html"]), *rng.choice([[], [str(rng.randrange(9))], list("abcdefgh")])])
+        urls.append((h, "" if not h else path))
+    share = {"bad": 0.9, "mixed": 0.5, "good": 0.05}
+    verdicts = [None if not h or rng.random() < 0.4 else rng.random() < (0.95 if "/x/" in p else next((v for n, v in share.items() if n in h), 0.4)) for h, p in urls]
+    want, typed = url_tree_by_hand(urls, verdicts)
+    pages = spark.createDataFrame([(i, f"http://{h}{p}" if h else "nohost", "clash") for i, (h, p) in enumerate(urls)], "page_id long, url string, template string")
+    labels = spark.createDataFrame([(f"http://{h}{p}", v) for (h, p), v in zip(urls, verdicts, strict=True) if v is not None], "url string, blocked boolean")
+    got = url_filter.judge_urls(pages, rules=(), labels=labels).collect()
+    assert len(got) == len(urls) and len({r.verdict for r in got}) == 2
+    for r in got:
+        assert abs(r.score - want[r.host, typed(r.path)]) < 1e-9, r
+        assert r.verdict == ("block" if r.score >= 0.5 else "allow")
+
+
+def test_url_tree_recovers_hidden_labels(spark):
+    rng = random.Random(22)
+    rows = []
+    for h in range(30):
+        bad = {x: rng.random() < 0.5 for x in ("en", "de", "fr", "es")}
+        for x, b in bad.items():
+            rows += [(f"http://h{h}.example{h % 3}.org/{x}/{k}", b != (rng.random() < 0.02)) for k in range(12)]
+    known = [(u, b) for u, b in rows if zlib.crc32(u.encode()) % 3]
+    pages = spark.createDataFrame([(i, u) for i, (u, _) in enumerate(rows)], "page_id long, url string")
+    got = {r.page_id: r.verdict == "block" for r in url_filter.judge_urls(pages, rules=(), labels=spark.createDataFrame(known, "url string, blocked boolean")).collect()}
+    hidden = [i for i, (u, _) in enumerate(rows) if not zlib.crc32(u.encode()) % 3]
+    assert len(hidden) > 400 and sum(got[i] == rows[i][1] for i in hidden) >= 0.95 * len(hidden)
+
+
+def test_urls_repeated_and_very_long(spark):
+    deep = "http://h.org/" + "a/" * 5000 + "x" * 100_000
+    df = spark.createDataFrame([(1, deep), (1, deep), (2, "http://h.org/" + "9" * 50_000), (None, None)], "page_id long, url string")
+    out = url_filter.judge_urls(df).collect()
+    assert len(out) == 4 and {r.verdict for r in out} == {"allow"} and max(len(r.path) for r in out) > 100_000
+
+
 def test_language_of_held_out_documents(spark):
     rng = random.Random(11)
     words = {"en": ["the", "river", "walks", "stone"], "de": ["über", "straße", "nicht", "und"], "fr": ["être", "château", "mais", "dans"]}

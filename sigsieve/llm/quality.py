@@ -3,9 +3,10 @@
 Random indexing: every word bucket has a sparse random index vector; a word's vector is the
 sum of the index vectors of its neighbours over the whole corpus. Buckets are hashes, so the
 table has a fixed size; each task adds up its own and only tables are shuffled. A document is
-the mean and spread of its words' vectors, the mean likeness of neighbouring ones' context and index
-vectors, and its length; two layers in numpy turn that into a
-logit and a temperature, fitted on rows kept aside, into a calibrated probability.
+pooled from its words' vectors alone: their mean, their spread, and the mean product, component by
+component, of each word's vector with those of the next two (which is how pairs of words are
+bound); two layers in numpy turn that into a logit and a temperature, fitted on rows kept aside,
+into a calibrated probability.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ from sigsieve.llm.common import bounded, cut, held_out, random_table, string_byt
 from sigsieve.llm.words import WordHasher
 
 BUCKETS, DIMS, SPIKES, WINDOW = 1 << 14, 48, 4, 2
-POOL = 2 * DIMS + 4
+POOL = (2 + WINDOW) * DIMS
 
 
 def index_vectors() -> tuple[np.ndarray, np.ndarray]:
@@ -84,20 +85,18 @@ def pooler(spark, table: np.ndarray):
                 continue
             v = vectors[_buckets(hashed)]
             mean = np.add.reduceat(v, at[some], axis=0, dtype=np.float64) / size[some, None]
-            # how alike neighbouring words are: near 1 where words repeat
-            norm = np.maximum(np.sqrt(np.einsum("ij,ij->i", v, v)), 1e-9)
-            alike = np.zeros(len(v))
-            alike[:-1] = np.einsum("ij,ij->i", v[:-1], v[1:]) / (norm[:-1] * norm[1:])
             doc = np.repeat(np.arange(len(size)), size)
-            out[i : i + len(size), -2] = np.bincount(doc[:-1], weights=alike[:-1] * (doc[1:] == doc[:-1]), minlength=len(size)) / np.maximum(size - 1, 1)
-            for step in (1, 2):  # index vectors are all but orthogonal: their likeness is sameness
-                same = (hashed[step:] == hashed[:-step]) & (doc[step:] == doc[:-step])
-                out[i : i + len(size), -2 - step] = np.bincount(doc[: len(same)], weights=same, minlength=len(size)) / np.maximum(size - step, 1)
+            for step in range(1, WINDOW + 1):
+                pair = v[:-step] * v[step:]
+                pair[doc[:-step] != doc[step:]] = 0
+                many = np.flatnonzero(size > step)
+                if len(many):  # the last products of a text are zeros, so that texts can be summed whole
+                    bound = np.add.reduceat(np.concatenate([pair, np.zeros((step, DIMS), pair.dtype)]), at[many], axis=0, dtype=np.float64)
+                    out[i + many, (1 + step) * DIMS : (2 + step) * DIMS] = bound / (size[many, None] - step)
             v *= v
             square = np.add.reduceat(v, at[some], axis=0, dtype=np.float64) / size[some, None]
             out[i + some, :DIMS] = mean
             out[i + some, DIMS : 2 * DIMS] = np.sqrt(np.maximum(square - mean * mean, 0))
-            out[i + some, -1] = np.log1p(size[some])
         ends = np.arange(len(out) + 1, dtype=np.int32) * POOL
         return pa.ListArray.from_arrays(pa.array(ends), pa.array(out.ravel()))
 

@@ -1,6 +1,7 @@
 """Operators of the training-data subpackage against brute force, and their defined edge cases."""
 
 import itertools
+import math
 import random
 import re
 import zlib
@@ -199,9 +200,47 @@ def test_quality_learns_and_ignores_held_out_labels(spark):
     assert quality.score_quality(df.limit(0), labels).count() == 0
 
 
-def test_random_index_table_equals_loop(spark):
-    table = quality.word_vectors(docs_frame(spark, ["a b a", "c", None, "b! a"]))
-    assert (np.linalg.norm(table, axis=1) > 0).sum() == 3  # c has no neighbour; a, b and ! have
+def test_random_index_table_and_pooling_equal_loops(spark):
+    texts = ["a b a c! a", "c", None, "b! a b", "Zebra zebra, b a. " * 9, ""]
+    hasher, (where, sign) = quality.WordHasher(fold_case=False, symbols=True), quality.index_vectors()
+
+    def bucket(word):
+        (_, _, h, _), = hasher.runs(np.frombuffer(word.encode(), np.uint8), np.array([0, len(word)]))
+        return int(quality._buckets(h)[0])
+
+    words = [[bucket(w) for w in re.findall(r"[A-Za-z]+|[^A-Za-z\s]+", t or "")] for t in texts]
+    sums, counts = {}, {}
+    for own in words:
+        for i, w in enumerate(own):
+            counts[w] = counts.get(w, 0) + 1
+            v = sums.setdefault(w, [0.0] * quality.DIMS)
+            for j in range(max(i - quality.WINDOW, 0), min(i + quality.WINDOW + 1, len(own))):
+                if j != i:
+                    for p, x in zip(where[own[j]], sign[own[j]], strict=True):
+                        v[p] += x
+    table = quality.word_vectors(docs_frame(spark, texts))
+    total = sum(counts.values())
+    for w, v in sums.items():
+        v = np.array([math.copysign(math.log1p(abs(x)), x) for x in v])
+        want = v / max(np.linalg.norm(v), 1e-9) * math.sqrt(1e-3 / (1e-3 + counts[w] / total))
+        assert np.allclose(table[w], want, atol=1e-6)
+    assert set(np.flatnonzero(np.abs(table).sum(axis=1))) <= set(sums)
+    got = docs_frame(spark, texts).select("doc_id", quality.pooler(spark, table)(F.col("text")).alias("x")).collect()
+    for r in got:
+        v = [table[w].astype(float) for w in words[r.doc_id]]
+        want = [np.zeros(quality.DIMS)] * (quality.POOL // quality.DIMS)
+        if v:
+            want = [np.mean(v, axis=0), np.std(v, axis=0), *(np.mean([a * b for a, b in zip(v, v[s:], strict=False)], axis=0) if len(v) > s else np.zeros(quality.DIMS) for s in (1, 2))]
+        assert np.allclose(r.x, np.concatenate(want), atol=1e-5)
+
+
+def test_quality_of_long_repeated_and_clashing(spark):
+    texts = ["fine words here " * 30_000, "win$$$ now!! " * 40] + ["fine words go here", "win$$$ buy%%% now!!"] * 20
+    df = docs_frame(spark, texts).withColumns({"id": F.lit(1), "x": F.lit(2), "y": F.lit(3), "score": F.lit(4), "held_out": F.lit(5), "quality": F.lit(0)})
+    labels = spark.createDataFrame([(k, 1 - k % 2, 0) for k in range(42)], "doc_id long, quality int, toxic int")
+    out = quality.score_quality(df.union(df), labels).collect()
+    assert len(out) == 84 and len({(r.doc_id, r.score) for r in out}) == 42
+    assert all(r.predicted == 1 - r.doc_id % 2 for r in out)
 
 
 def test_warc_derivatives_round_trip(spark):
@@ -523,6 +562,47 @@ def test_bloom_masks_have_no_false_negatives(spark):
     assert (language_id.score_run(model, raw, np.array([0, 5]))[0] > 0.9).all()
 
 
+def grams_by_hand(text):
+    text = re.sub("[^a-z\u0080-\U0010ffff]", " ", re.sub("[A-Z\u00c0-\u00d6\u00d8-\u00de]", lambda m: m[0].lower(), text))
+    raw = b" " + text.encode() + b" "
+    return [raw[i : i + w] for w in language_id.WIDTHS for i in range(len(raw) - w + 1) if b" " not in raw[i + 1 : i + w - 1]]
+
+
+@pytest.mark.parametrize("min_rate, relative", [(0.0, 0.0), (0.004, 0.0), (0.002, 0.5)])
+def test_language_filters_equal_sets(spark, min_rate, relative):
+    rng = random.Random(12)
+    words = {"en": ["the", "river", "walks", "stone", "and"], "de": ["über", "Straße", "nicht", "und", "stein"], "fr": ["être", "Château", "mais", "dans", "pierre"]}
+    langs = [rng.choice(list(words)) for _ in range(120)]
+    texts = [" ".join(rng.choice(words[x] if rng.random() < 0.8 else words[rng.choice(list(words))]) for _ in range(rng.randrange(1, 20))) for x in langs]
+    model = language_id.train(docs_frame(spark, [*texts, None, "x"], langs=[*langs, "en", None]), min_rate=min_rate, relative=relative)
+    counts = {x: {} for x in sorted(words)}
+    for t, x in zip(texts, langs, strict=True):
+        for g in grams_by_hand(t):
+            counts[x][g] = counts[x].get(g, 0) + 1
+    rate = {x: {g: n / sum(c.values()) for g, n in c.items()} for x, c in counts.items()}
+    rate = {x: {g: r for g, r in c.items() if r >= min_rate} for x, c in rate.items()}
+    most = {}
+    for c in rate.values():
+        for g, r in c.items():
+            most[g] = max(r, most.get(g, 0))
+    sets = [{g for g, r in rate[x].items() if r >= relative * most[g]} for x in sorted(words)]
+    assert model.languages == tuple(sorted(words))
+    asked = [*texts[:60], "unter der Stein", "ruisseau", "Zażółć gęślą", "a", ""]
+    raw = np.frombuffer("".join(asked).encode(), np.uint8)
+    ends = np.cumsum([0, *(len(t.encode()) for t in asked)])
+    got = language_id.score_run(model, raw, ends)
+    for k, t in enumerate(asked):
+        grams = grams_by_hand(t)
+        want = [sum(g in s for g in grams) / max(len(grams), 1) for s in sets]
+        assert np.abs(got[k] - want).max() <= 0.05, (t, got[k], want)
+
+
+def test_language_of_long_repeated_and_clashing(spark):
+    df = docs_frame(spark, ["the river walks " * 20_000, "über straße nicht " * 50, "the stone", "über und"], langs=["en", "de", "en", "de"]).withColumns({"held_out": F.lit(1), "lang_pred": F.lit("zz"), "score": F.lit(2), "r": F.lit(3), "__lid": F.lit(4)})
+    out = language_id.identify(df.union(df)).collect()
+    assert len(out) == 8 and len({(r.doc_id, r.lang_pred, r.score) for r in out}) == 4 and [r.lang_pred for r in sorted(out, key=lambda r: r.doc_id)][:2] == ["en", "en"]
+
+
 @pytest.fixture(scope="module")
 def vocabulary():
     return piece_lattice.load_vocabulary()

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import sys
+import re
 import tempfile
 
 import numpy as np
@@ -23,13 +23,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def cut(df: DataFrame) -> DataFrame:
     """Cut lineage by a reliable checkpoint in the folder the cluster names.
 
-    The folder comes from ``spark.checkpoint.dir``; a temporary one is set only
-    where that is unset, as in local tests.
+    The folder comes from ``spark.checkpoint.dir``; a temporary one is set only where that
+    is unset and everything runs in one local process, as in tests.
     """
     spark = df.sparkSession
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="sigsieve-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if not folder and not re.fullmatch(r"local(\[[^\]]*\])?", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="sigsieve-"))
     return df.checkpoint(eager=True)
 
 
@@ -53,9 +56,24 @@ def text_batches(spark: SparkSession) -> None:
         spark.conf.set(key, str(TEXT_ROWS))
 
 
+_MEMORY: dict = {}
+
+
 def worker_memory() -> dict:
     """What kernels keep in a Python worker from task to task."""
-    return sys.__dict__.setdefault("_sigsieve_memory", {})
+    return _MEMORY
+
+
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Names for helper columns that no column of ``df`` has, whatever the case."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        own = f"__{name}"
+        while own.lower() in taken:
+            own += "_"
+        out.append(own)
+    return out
 
 
 def held_out(doc_id: str = "doc_id"):

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sigsieve.llm.common import byte_groups, cut, held_out, splitmix, string_bytes, text_batches, worker_memory
+from sigsieve.llm.common import byte_groups, cut, fresh, held_out, splitmix, string_bytes, text_batches, worker_memory
 
 WIDTHS = (3, 5)
 RUN_BYTES = 1 << 18
@@ -291,9 +291,10 @@ def keep_identified(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """
     known = docs.where(~held_out(id_col))
     model = train(known, text_col, lang_col)
+    lid, = fresh(docs, "lid")
     bar = F.lit(0.0)
     for lang, share in sorted(own_share(known, model, text_col, lang_col).items()):
-        bar = F.when(F.col("__lid.lang") == lang, F.lit(relative * share)).otherwise(bar)
-    tagged = docs.withColumn("__lid", predictor(docs.sparkSession, model)(F.col(text_col)))
-    enough = (F.col("__lid.share") >= min_share) & (F.col("__lid.share") * F.col("__lid.grams") + spared >= bar * F.col("__lid.grams"))
-    return tagged.where((F.col("__lid.lang") != UNKNOWN) & enough).drop("__lid")
+        bar = F.when(F.col(f"{lid}.lang") == lang, F.lit(relative * share)).otherwise(bar)
+    tagged = docs.withColumn(lid, predictor(docs.sparkSession, model)(F.col(text_col)))
+    enough = (F.col(f"{lid}.share") >= min_share) & (F.col(f"{lid}.share") * F.col(f"{lid}.grams") + spared >= bar * F.col(f"{lid}.grams"))
+    return tagged.where((F.col(f"{lid}.lang") != UNKNOWN) & enough).drop(lid)

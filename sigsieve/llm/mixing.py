@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from sigsieve.llm.common import WORD_PATTERN, cut
+from sigsieve.llm.common import WORD_PATTERN, cut, fresh
 
 
 def word_count(column) -> F.Column:
@@ -95,7 +95,8 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
 
     Documents without words expect as many copies as the others of their source.
     """
-    p = plan_mix(docs, id_col, text_col, source_col, **options).where("copies > 0").select(*[F.col(c).alias(f"__{c}") for c in ("id", "source", "size", "copies")])
-    sized = docs.withColumn("__n", word_count(text_col))
-    on = sized[id_col].cast("long").eqNullSafe(p["__id"]) & sized[source_col].cast("string").eqNullSafe(p["__source"]) & (F.col("__n") == F.col("__size"))
-    return sized.join(p, on).withColumn("__copy", F.explode(F.sequence(F.lit(1).cast("long"), "__copies"))).select(*docs.columns)
+    n, copy, *mine = fresh(docs, "n", "copy", "id", "source", "size", "copies")
+    p = plan_mix(docs, id_col, text_col, source_col, **options).where("copies > 0").select(*[F.col(c).alias(m) for c, m in zip(("id", "source", "size", "copies"), mine, strict=True)])
+    sized = docs.withColumn(n, word_count(text_col))
+    on = sized[id_col].cast("long").eqNullSafe(p[mine[0]]) & sized[source_col].cast("string").eqNullSafe(p[mine[1]]) & (F.col(n) == F.col(mine[2]))
+    return sized.join(p, on).withColumn(copy, F.explode(F.sequence(F.lit(1).cast("long"), mine[3]))).select(*docs.columns)

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from sigsieve.llm.common import table
+from sigsieve.llm.common import cut, table
 from sigsieve.llm.embedding_dedup import near_duplicates
 from sigsieve.llm import language_id, minhash_dedup, mixing, piece_lattice, quality, secret_scan, url_filter, warc
 from sigsieve.llm.topk_search import exact_top_k
@@ -32,7 +32,10 @@ def op5_warc_derivatives(spark, sf_dir):
 
 
 def op6_secret_scan(spark, sf_dir):
-    return secret_scan.find_secrets(table(spark, sf_dir, "documents"))
+    """Two runs over all documents: one with the base rules writes the ledger, the second has more rules,
+    scans what the ledger lacks and takes the rest from it."""
+    docs, rules = table(spark, sf_dir, "documents"), secret_scan.RuleSet()
+    return secret_scan.find_secrets(docs, rules=rules, ledger=cut(secret_scan.scan(docs, rules=rules.base())))
 
 
 def op7_source_mix(spark, sf_dir):

@@ -324,16 +324,38 @@ def test_secrets_equal_regex_spans(spark):
 
 
 def test_ledger_scans_only_unseen_pairs(spark):
+    rules = secret_scan.RuleSet()
     old = docs_frame(spark, SECRETS[:5])
-    ledger = secret_scan.scan(old)
-    assert ledger.count() == 5
+    ledger = secret_scan.scan(old).persist()
+    assert ledger.count() == 5 and all(set(r.rule_versions) == set(rules.versions) for r in ledger.collect())
     new = docs_frame(spark, SECRETS[:5] + ["token=newnewnew1", SECRETS[0]])
-    assert secret_scan.unseen_blobs(new, ledger, "1").count() == 1
-    assert secret_scan.unseen_blobs(new, ledger, "2").count() == 6
+    assert secret_scan.unseen_blobs(new, ledger).count() == 1
     more = secret_scan.scan(new, ledger)
     assert more.count() == 1
     key = lambda df: sorted(map(tuple, df.collect()))
     assert key(secret_scan.find_secrets(new, ledger=ledger)) == key(secret_scan.find_secrets(new))
+    assert secret_scan.scan(new, ledger.unionByName(more)).count() == 0
+
+
+def test_changed_rules_alone_are_scanned_again(spark):
+    before = secret_scan.RuleSet()
+    docs = docs_frame(spark, SECRETS + SECRETS[:3])
+    ledger = secret_scan.scan(docs, rules=before).persist()
+    for changed in (("hex", "[0-9a-f]{20,}", 0, 20, True), ("uuid", "[0-9a-f]{8}-[0-9a-f]{4}", 0, 1, False)):
+        # another order and a changed or new rule; the old version's findings must not come back
+        after = secret_scan.RuleSet((changed, *[r for r in before.rules if r[0] != changed[0]][::-1]))
+        todo = {tuple(r.todo) for r in secret_scan.unseen_blobs(docs, ledger, after).collect()}
+        assert todo == {(after.versions[0],)}
+        key = lambda df: sorted(map(tuple, df.collect()))
+        assert key(secret_scan.find_secrets(docs, rules=after, ledger=ledger)) == key(secret_scan.find_secrets(docs, rules=after))
+    assert key(secret_scan.find_secrets(docs, ledger=secret_scan.scan(docs, rules=before.base()))) == key(secret_scan.find_secrets(docs))
+
+
+def test_helper_columns_never_clash(spark):
+    names = ["__n", "__copy", "__id", "__source", "__size", "__copies", "__own", "__found", "__at", "__LID", "__lid_"]
+    df = docs_frame(spark, ["a token=abcdefgh1 b", "the river walks on", None], langs=["en", "en", None]).withColumns({n: F.lit(7) for n in names})
+    for out in (mixing.mix(df), secret_scan.redact(df), language_id.keep_identified(df), minhash_dedup.keep_one(df)):
+        assert out.columns == df.columns and all(r["__n"] == 7 and r["__LID"] == 7 for r in out.collect())
 
 
 def test_redaction(spark):

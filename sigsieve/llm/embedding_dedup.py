@@ -2,8 +2,8 @@
 
 Unit vectors are quantised to eight bits with a scale of their own. The integer tile
 product, the two scales and the exactly known quantisation residuals bound each true
-cosine; only pairs whose upper bound reaches the threshold are computed again, in
-double precision. So no link is lost and none is added.
+cosine; only pairs whose bounds leave open on which side of the threshold they are get computed
+again, in double precision. So no link is lost and none is added.
 
 Equal vectors are first folded into one representative with a count, so a vector that
 holds a third of all rows is compared once. Representatives are dealt into strips of
@@ -57,18 +57,14 @@ def link_block(a: Quantised, b: Quantised, ra: slice, rb: slice, threshold: floa
     product = np.zeros((len(qa), len(qb)), np.float32 if qa.shape[1] <= 1024 else np.float64)
     for k in range(0, qa.shape[1], 1024):
         product += qa[:, k : k + 1024].astype(np.float32) @ qb[:, k : k + 1024].astype(np.float32).T
-    # |u.v - su sv q.q| <= eu + (1 + eu) ev
-    need = (threshold - SLACK - a.error[ra])[:, None] - (1 + a.error[ra])[:, None] * b.error[rb]
-    need /= np.outer(a.scale[ra], b.scale[rb])
-    rows, cols = np.nonzero(product >= need)
-    if not len(rows):
-        return rows, cols, 0
-    if len(rows) > product.size // 16:
-        true = (a.unit[ra] @ b.unit[rb].T)[rows, cols]
-    else:
-        true = np.einsum("ij,ij->i", a.unit[ra][rows], b.unit[rb][cols])
-    keep = true >= threshold
-    return rows[keep], cols[keep], len(rows)
+    # |u.v - su sv q.q| <= eu + (1 + eu) ev, so a product is surely, maybe or surely not a link
+    slack = a.error[ra][:, None] + (1 + a.error[ra])[:, None] * b.error[rb]
+    scale = np.outer(a.scale[ra], b.scale[rb])
+    sure = product >= (threshold + SLACK + slack) / scale
+    rows, cols = np.nonzero((product >= (threshold - SLACK - slack) / scale) & ~sure)
+    keep = np.einsum("ij,ij->i", a.unit[ra][rows], b.unit[rb][cols]) >= threshold
+    more = np.nonzero(sure)
+    return np.concatenate([more[0], rows[keep]]), np.concatenate([more[1], cols[keep]]), len(rows)
 
 
 class Forest:
@@ -139,7 +135,9 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str
     of different lengths don't link. An empty table gives an empty result. Other columns
     are ignored. ``n_links`` counts other vectors linked directly, copies included.
     """
-    base = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v")).where("id is not null")
+    # single precision is shipped as such and widened in the task
+    kind = "array<float>" if vectors.schema[vector_col].dataType.simpleString() == "array<float>" else "array<double>"
+    base = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast(kind).alias("v")).where("id is not null")
     base = base.groupBy("id").agg(F.min("v").alias("v"))
     base = cut(base.withColumn("v", F.when(usable(F.col("v")), F.col("v"))))
     valid = base.where("v is not null")

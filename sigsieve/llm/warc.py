@@ -77,6 +77,28 @@ def split_http(block: bytes) -> tuple[str, dict[str, str], bytes]:
     return lines[0], out, body
 
 
+#: Most bytes a compressed body may unfold to; what would be larger is left as it is.
+UNFOLDED = 1 << 28
+
+
+def unfold(body: bytes, limit: int = UNFOLDED) -> bytes:
+    """A gzip (all members), zlib or raw deflate body decompressed; as it is if broken or too large."""
+    for wbits in (47, -15):
+        out, rest = b"", body
+        try:
+            while rest:
+                d = zlib.decompressobj(wbits)
+                out += d.decompress(rest, limit + 1 - len(out))
+                if len(out) > limit or not d.eof:
+                    break
+                rest = d.unused_data if wbits == 47 and d.unused_data[:2] == b"\x1f\x8b" else b""
+            if len(out) <= limit and d.eof:
+                return out
+        except zlib.error:
+            pass
+    return body
+
+
 def decode_body(headers: dict[str, str], body: bytes) -> str:
     """Body as text: chunks joined, compression undone, charset from header, then markup, then UTF-8."""
     if "chunked" in headers.get("transfer-encoding", "").lower():
@@ -93,13 +115,8 @@ def decode_body(headers: dict[str, str], body: bytes) -> str:
             rest = rest[n + 2 :]
         body = b"".join(joined)
     coding = headers.get("content-encoding", "").lower()
-    try:
-        if "gzip" in coding:
-            body = gzip.decompress(body)
-        elif "deflate" in coding:
-            body = zlib.decompress(body)
-    except (OSError, EOFError, zlib.error):
-        pass
+    if body and ("gzip" in coding or "deflate" in coding):
+        body = unfold(body)
     m = _CHARSET.search(headers.get("content-type", "").encode()) or _CHARSET.search(body[:2048])
     try:
         return body.decode(m[1].decode() if m else "utf-8", "replace")
@@ -205,10 +222,28 @@ def serialise(record_id, warc_type, target_uri, warc_date, refers_to, content_ty
     return gzip.compress(data, mtime=0) if compress else data
 
 
+#: Header fields that have a column of their own.
+OWN = {"WARC-Type", "WARC-Record-ID", "WARC-Date", "WARC-Target-URI", "WARC-Refers-To", "Content-Type", "Content-Length"}
+
+
+def _length(fields: dict[str, str]) -> int:
+    """The declared length of a block; 0 if it is missing or no number."""
+    n = fields.get("Content-Length", "")
+    return int(n) if re.fullmatch("[0-9]{1,18}", n) else 0
+
+
+def _record(fields: dict[str, str], block: bytes) -> tuple:
+    g = fields.get
+    return g("WARC-Record-ID"), g("WARC-Type"), g("WARC-Target-URI"), g("WARC-Date"), g("WARC-Refers-To"), g("Content-Type"), {k: v for k, v in fields.items() if k not in OWN}, block
+
+
 def parse(data: bytes):
-    """Yields (record_id, type, uri, date, refers_to, content type, headers, block) of a WARC file."""
+    """Yields (record_id, type, uri, date, refers_to, content type, headers, block) of a WARC file.
+
+    Lines before a record's first are passed over, so after a record without a usable length the
+    next one is found again. A block that ends early is given as far as it goes.
+    """
     stream = io.BufferedReader(gzip.GzipFile(fileobj=io.BytesIO(data))) if data[:2] == b"\x1f\x8b" else io.BytesIO(data)
-    own = {"WARC-Type", "WARC-Record-ID", "WARC-Date", "WARC-Target-URI", "WARC-Refers-To", "Content-Type", "Content-Length"}
     while line := stream.readline():
         if not line.startswith(b"WARC/"):
             continue
@@ -216,26 +251,65 @@ def parse(data: bytes):
         while (line := stream.readline().rstrip(b"\r\n")):
             name, _, value = line.decode("utf-8", "replace").partition(":")
             fields[name.strip()] = value.strip()
-        block = stream.read(int(fields.get("Content-Length") or 0))
-        g = fields.get
-        yield g("WARC-Record-ID"), g("WARC-Type"), g("WARC-Target-URI"), g("WARC-Date"), g("WARC-Refers-To"), g("Content-Type"), {k: v for k, v in fields.items() if k not in own}, block
+        yield _record(fields, stream.read(_length(fields)))
+
+
+SEPARATOR = b"\r\n\r\nWARC/"
+
+
+def join_pieces(pieces):
+    """Records of (file, bytes between separators), in file order.
+
+    A block that holds the separator itself comes in several pieces: they are joined until the
+    declared length is reached. Pieces that begin no record are passed over. A block that ends
+    early (a broken file, or a block with the separator that lies across two splits) is given as far
+    as it goes, with its missing bytes in the header ``X-Missing-Bytes``.
+    """
+    file = fields = block = gap = None
+
+    def done():
+        n = _length(fields)
+        return _record(fields | ({"X-Missing-Bytes": str(n - len(block))} if len(block) < n else {}), block[:n])
+
+    for name, piece in pieces:
+        if fields is not None and name == file and len(block) < _length(fields):
+            block += (SEPARATOR if gap else b"WARC/") + piece  # without a gap the separator ended the header
+            gap = True
+            continue
+        if fields is not None:
+            yield done()
+        file, fields = name, None
+        head, gap, rest = piece.removeprefix(b"WARC/").partition(b"\r\n\r\n")
+        lines = head.split(b"\r\n")
+        if re.fullmatch(rb"[01]\.[0-9]+", lines[0].strip()):
+            pairs = (x.decode("utf-8", "replace").partition(":") for x in lines[1:])
+            fields, block = {k.strip(): v.strip() for k, c, v in pairs if c}, rest
+    if fields is not None:
+        yield done()
 
 
 def read_warc(spark: SparkSession, path: str) -> DataFrame:
-    """Records of all WARC files under a path (a file is one task's work)."""
+    """Records of all WARC files under a path, plain or gzip.
+
+    Files are read as a stream of records by Spark's own reader: a plain file is split over tasks, a
+    gzip file is one task's work, and no task holds more than a batch of records.
+    """
 
     def run(batches):
-        for batch in batches:
-            for data in batch.column("content"):
-                rows = []
-                for r in parse(data.as_py()):
-                    rows.append((*r[:6], list(r[6].items()), r[7]))
-                    if len(rows) == 256:
-                        yield _batch(rows)
-                        rows = []
+        pieces = ((n.as_py(), p.as_py()) for b in batches for n, p in zip(b.column("file"), b.column("piece"), strict=True))
+        rows, size = [], 0
+        for r in join_pieces(pieces):
+            rows.append((*r[:6], list(r[6].items()), r[7]))
+            size += len(r[7])
+            if len(rows) == 256 or size > 1 << 24:
                 yield _batch(rows)
+                rows, size = [], 0
+        yield _batch(rows)
 
-    return spark.read.format("binaryFile").load(path).select("content").mapInArrow(run, RECORD)
+    text_batches(spark)
+    # the text reader hands on each line's bytes as they are, whatever they encode
+    pieces = spark.read.option("lineSep", SEPARATOR.decode()).text(path).select(F.col("_metadata.file_path").alias("file"), F.col("value").cast("binary").alias("piece"))
+    return pieces.mapInArrow(run, RECORD)
 
 
 def write_warc(records: DataFrame, path: str) -> None:

@@ -1,5 +1,8 @@
 """Operators of the training-data subpackage against brute force, and their defined edge cases."""
 
+import base64
+import gzip
+import hashlib
 import itertools
 import math
 import random
@@ -286,6 +289,75 @@ def test_warc_files(spark, tmp_path):
     assert warc.build_derivatives(back).count() == 40
 
 
+def test_broken_warc_files(spark, tmp_path):
+    good = warc.serialise("<urn:1>", "response", "http://h/", warc.EPOCH, None, "application/http", {"X": "1"}, bytes(range(256)) * 3, compress=False)
+    nested = warc.serialise("<urn:2>", "resource", None, warc.EPOCH, None, "x/y", {}, b"WARC/1.0\r\nWARC-Type: fake\r\n\r\n" + good * 2, compress=False)
+    empty = warc.serialise("<urn:3>", "metadata", None, warc.EPOCH, "<urn:1>", None, {}, b"", compress=False)
+    bad = b"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:4>\r\nContent-Length: many\r\n\r\nxyz\r\n\r\n"
+    short = b"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:5>\r\nContent-Length: 99\r\n\r\nabc"
+    data = good + nested + empty + bad + good + short
+    (tmp_path / "a.warc").write_bytes(data)
+    (tmp_path / "b.warc.gz").write_bytes(gzip.compress(good) + gzip.compress(nested) + gzip.compress(empty))
+    want = [r[0] for r in warc.parse(data)]
+    assert want == ["<urn:1>", "<urn:2>", "<urn:3>", "<urn:4>", "<urn:1>", "<urn:5>"]
+    got = [r for r in warc.read_warc(spark, str(tmp_path)).collect()]
+    assert sorted(r.record_id for r in got) == sorted([*want, "<urn:1>", "<urn:2>", "<urn:3>"])
+    blocks = {"<urn:1>": bytes(range(256)) * 3, "<urn:2>": nested.split(b"\r\n\r\n", 1)[1][:-4], "<urn:3>": b"", "<urn:4>": b"", "<urn:5>": b"abc"}
+    assert all(bytes(r.block) == blocks[r.record_id] for r in got)
+    assert [r.headers["X-Missing-Bytes"] for r in got if r.record_id == "<urn:5>"] == ["96"]
+    assert {r.headers.get("X") for r in got if r.record_id == "<urn:1>"} == {"1"}
+
+
+def test_bombs_stay_folded():
+    bomb = gzip.compress(b"0" * 100_000)
+    assert warc.unfold(bomb, 99_999) == bomb and warc.unfold(bomb, 100_000) == b"0" * 100_000
+    assert warc.unfold(gzip.compress(b"ab") + gzip.compress(b"cd")) == b"abcd" and warc.unfold(b"plain") == b"plain"
+    raw = zlib.compressobj(wbits=-15)
+    assert warc.unfold(raw.compress(b"deflated") + raw.flush()) == b"deflated" and warc.unfold(zlib.compress(b"z")) == b"z"
+
+
+def test_derivatives_equal_a_parser(spark):
+    """Text, title and links of pages against the standard library's parser."""
+    from html.parser import HTMLParser
+
+    class Page(HTMLParser):
+        def __init__(self):
+            super().__init__()
+            self.text, self.links, self.quiet = [], [], 0
+
+        def handle_starttag(self, tag, attrs):
+            self.quiet += tag in warc.SILENT
+            if tag in warc.BLOCKS:
+                self.text.append("\n")
+            self.links += [v for k, v in attrs if k == "href" and tag == "a"]
+
+        def handle_endtag(self, tag):
+            self.quiet -= tag in warc.SILENT
+            if tag in warc.BLOCKS:
+                self.text.append("\n")
+
+        def handle_data(self, data):
+            if not self.quiet:
+                self.text.append(data)
+
+    pages = spark.read.parquet("/root/testdata/sf0.001/pages.parquet")
+    source = {r.page_id: r for r in pages.collect()}
+    out = warc.page_derivatives(pages).collect()
+    assert len(out) == 2 * len(source)
+    for r in out:
+        p = Page()
+        p.feed(source[r.page_id].html)
+        p.close()
+        block = bytes(r.block).decode()
+        if r.warc_type == "conversion":
+            assert block == "\n".join(x for x in (" ".join(y.split()) for y in "".join(p.text).split("\n")) if x)
+        else:
+            assert [x[9:] for x in block.split("\r\n") if x.startswith("outlink: ")] == p.links
+        payload = source[r.page_id].html.encode()
+        assert r.payload_digest == "sha1:" + base64.b32encode(hashlib.sha1(payload).digest()).decode()
+        assert r.headers["WARC-Refers-To-Target-URI"] == source[r.page_id].url
+
+
 def test_http_bodies():
     import gzip
 

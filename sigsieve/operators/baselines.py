@@ -223,7 +223,10 @@ def grouped_dfa(items: DataFrame, signatures: DataFrame, group_of_signature: dic
 
     Each task builds the DFA of a class as far as its items need it.
     """
-    rows = [(r.sig_id, r.pattern.encode(), group_of_signature[r.sig_id]) for r in signatures.where("dialect = 'literal'").select("sig_id", "pattern").collect()]
+    found = signatures.select("sig_id", "pattern", "dialect", "flags").collect()
+    if any(r.dialect != "literal" or r.flags for r in found):
+        raise ValueError("this engine takes literal signatures only")
+    rows = [(r.sig_id, r.pattern.encode(), group_of_signature[r.sig_id]) for r in found]
     groups: dict[str, list] = {}
     for s, p, g in rows:
         groups.setdefault(g, []).append((s, p))

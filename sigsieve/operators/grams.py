@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from sigsieve.plans.grammar import PatternError, rewrite
 from sigsieve.plans.params import SieveParams
 
+PROFILE_BYTES = 1 << 20
 RUNS = "sig_id long, alt_no int, run_no int, off int, bytes binary"
 
 
@@ -25,7 +26,7 @@ def signature_runs(signatures: DataFrame, params: SieveParams) -> DataFrame:
             rows = []
             for sig, pattern, dialect, flags in zip(*(batch.column(c).to_pylist() for c in ("sig_id", "pattern", "dialect", "flags")), strict=True):
                 try:
-                    alternatives = rewrite(pattern, dialect or "regex", flags or "", b, beta, cap)
+                    alternatives = rewrite(pattern, dialect or "regex", flags or "", b, beta, cap, params.encoding)
                 except PatternError:
                     alternatives = []
                 for alt, runs in enumerate(alternatives):
@@ -100,24 +101,29 @@ def gram_profile(items: DataFrame, raw_col: str = "raw", b: int = 2) -> DataFram
 
     from sigsieve.functions.arrow_bytes import column_bytes
 
+    if not 1 <= b <= 3:
+        raise ValueError("profiles are for b of 1 to 3; order by qgram_df for longer grams")
+
     def run(batches):
         tf, df = np.zeros(256**b, np.int64), np.zeros(256**b, np.int64)
         for batch in batches:
             raw, offsets = column_bytes(batch.column(0))
-            for s in range(0, len(offsets) - 1, 4096):
-                ends = offsets[s : s + 4097]
-                own = raw[ends[0] : ends[-1]]
-                if len(own) < b:
-                    continue
-                m = len(own) - b + 1
-                key = np.zeros(m, np.int64)
-                for k in range(b):
-                    key = (key << 8) | own[k : k + m]
-                item = np.searchsorted(ends - ends[0], np.arange(m), "right") - 1
-                ok = np.arange(m) + b <= (ends - ends[0])[item + 1]
-                key, item = key[ok], item[ok]
-                tf += np.bincount(key, minlength=len(tf))
-                df += np.bincount(np.unique(item * 256**b + key) % 256**b, minlength=len(df))
+            s = 0
+            while s < len(offsets) - 1:  # runs of about a megabyte of items, a larger item by itself
+                e = min(max(int(np.searchsorted(offsets, offsets[s] + PROFILE_BYTES, "right")) - 1, s + 1), len(offsets) - 1)
+                ends, own, seen = offsets[s : e + 1] - offsets[s], raw[offsets[s] : offsets[e]], np.zeros(0, np.int64)
+                s = e
+                for at in range(0, max(len(own) - b + 1, 0), PROFILE_BYTES):
+                    m = min(PROFILE_BYTES, len(own) - b + 1 - at)
+                    key = np.zeros(m, np.int64)
+                    for k in range(b):
+                        key = (key << 8) | own[at + k : at + k + m]
+                    item = np.searchsorted(ends, np.arange(at, at + m), "right") - 1
+                    ok = np.arange(at, at + m) + b <= ends[item + 1]
+                    key, item = key[ok], item[ok]
+                    tf += np.bincount(key, minlength=len(tf))
+                    seen = np.union1d(seen, item * 256**b + key)
+                df += np.bincount(seen % 256**b, minlength=len(df))
         some = np.flatnonzero(tf)
         yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(tf[some]), pa.array(df[some])], ["gram", "tf", "df"])
 

@@ -7,6 +7,8 @@ grows with the signatures only, and its size is checked.
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -14,6 +16,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from sigsieve.functions.arrow_bytes import column_bytes
+from sigsieve.functions.worker_cache import Tests, kept
 from sigsieve.operators.index import CompiledIndex, compile_index
 from sigsieve.operators.kernel import Counters, Hits, scan
 from sigsieve.plans.params import SieveParams
@@ -119,6 +122,48 @@ def probe(items: DataFrame, idx: CompiledIndex, id_col: str = "item_id", raw_col
     return items.select(F.col(id_col).alias("id"), F.col(raw_col).alias("raw")).mapInArrow(run, schema).withColumnRenamed("id", id_col)
 
 
+def hinted(items: DataFrame, signatures: DataFrame, idx: CompiledIndex, id_col: str = "item_id", text_col: str = "text", raw_col: str | None = None) -> DataFrame:
+    """(id, sig_id): the sieve and the check of what each hit may stand for, in one scalar function.
+
+    Each hit names its few signatures, which are searched in the item at once. So nothing is joined, no
+    text is shuffled, native filters go below it, and the cost doesn't grow with all signatures.
+    """
+    from sigsieve.operators.verify import signature_tests
+
+    spark, token = items.sparkSession, uuid.uuid4().hex
+    owners: dict[tuple[int, bytes], list[int]] = {}
+    for s, _, g, t in idx.entries:
+        own = owners.setdefault((g, t), [])
+        if s not in own:
+            own.append(s)
+    shared, named = broadcast_index(spark, idx), spark.sparkContext.broadcast((owners, signature_tests(signatures)))
+    b, beta = idx.params.b, idx.params.beta
+
+    @F.arrow_udf(T.ArrayType(T.LongType()))
+    def run(raw: pa.Array, text: pa.Array) -> pa.Array:
+        index, owners = shared.value, named.value[0]
+        test = kept(token, lambda: Tests(named.value[1]))
+        data, offsets = column_bytes(raw)
+        h, found = Hits(), [[] for _ in range(len(raw))]
+        scan(index, data, offsets, hits=h)
+        if h.position:
+            pos, item, lists = (np.concatenate(x) for x in (h.position, h.item, h.in_list))
+            asked = set()
+            for p, i, short in zip(pos.tolist(), item.tolist(), lists.tolist(), strict=True):
+                own = data[p : min(p + b + beta, offsets[i + 1])]
+                own = (own if index.symbols is None else index.symbols[own]).tobytes()
+                g, t = int.from_bytes(own[:b], "big"), own[b:]
+                for k in range(len(t) + 1) if short else (len(t),):
+                    asked.update((i, s) for s in owners.get((g, t[:k]), ()))
+            texts = {i: text[i].as_py() for i in {i for i, _ in asked}}
+            for i, s in sorted(asked):
+                if texts[i] is not None and s in test.rows and test(s, texts[i]):
+                    found[i].append(s)
+        return pa.array(found, pa.list_(pa.int64()))
+
+    return items.select(id_col, F.explode(run(F.col(raw_col or text_col), F.col(text_col))).alias("sig_id"))
+
+
 def gram_hits(items: DataFrame, raw_col: str, grams: list[tuple[int, bytes]], b: int) -> DataFrame:
     """(item, gram, tail): once for every item and stored gram with tail that occurs in it."""
     beta = max((len(t) for _, t in grams), default=0)

@@ -3,15 +3,17 @@
 from __future__ import annotations
 
 import re
+import uuid
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from sigsieve.functions.worker_cache import Tests, kept
 from sigsieve.plans.grammar import to_regex
 
-MAX_BROADCAST_BYTES = 64 << 20
+MAX_BROADCAST_BYTES, MAX_TEST_BYTES = 64 << 20, 1 << 29
 
 
 def with_regex(signatures: DataFrame) -> DataFrame:
@@ -25,9 +27,9 @@ def with_regex(signatures: DataFrame) -> DataFrame:
     return signatures.withColumn("regex", run("pattern", "dialect", "flags"))
 
 
-def _small(df: DataFrame) -> bool:
+def _small(df: DataFrame, most: int = MAX_BROADCAST_BYTES) -> bool:
     size = df.agg(F.sum(F.length("pattern") + 16)).first()[0] or 0
-    return size <= MAX_BROADCAST_BYTES
+    return size <= most
 
 
 def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_col: str = "item_id", text_col: str = "text") -> DataFrame:
@@ -41,27 +43,40 @@ def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_co
         s = signatures.select("sig_id", "pattern") if engine == "literal" else with_regex(signatures).select("sig_id", "pattern", F.col("regex").alias("__re"))
         on = F.expr(f"contains({text_col}, pattern)") if engine == "literal" else F.expr(f"{text_col} RLIKE __re")
         return items.select(id_col, text_col).join(F.broadcast(s) if _small(signatures) else s, on).select(id_col, "sig_id")
-    rows = [(r.sig_id, r.regex) for r in with_regex(signatures).select("sig_id", "regex").orderBy("sig_id").collect()]
+    rows = signature_tests(signatures)
     shared = items.sparkSession.sparkContext.broadcast(rows)
-    combined = engine == "alternation"
+    combined, token = engine == "alternation", uuid.uuid4().hex
+
+    def machine():
+        ids = sorted(shared.value)
+        groups = [ids[k : k + 64] for k in range(0, len(ids), 64)]
+        pattern = lambda s: re.escape(shared.value[s][1]) if shared.value[s][0] else shared.value[s][1]
+        return Tests(shared.value), [(g, re.compile("|".join(f"(?:{pattern(s)})" for s in g), re.ASCII) if combined else None) for g in groups]
 
     @F.arrow_udf(T.ArrayType(T.LongType()))
     def run(text: pa.Array) -> pa.Array:
-        own = [(s, re.compile(p)) for s, p in shared.value]
-        groups = [own[k : k + 64] for k in range(0, len(own), 64)]
-        tests = [re.compile("|".join(f"(?:{p.pattern})" for _, p in g)) if combined else None for g in groups]
+        test, groups = kept(token, machine)
         out = []
         for t in text.to_pylist():
             found = []
-            for g, test in zip(groups, tests, strict=True) if t is not None else ():
-                if test is None or test.search(t):
-                    found += [s for s, p in g if p.search(t)]
+            for g, one in groups if t is not None else ():
+                if one is None or one.search(t):
+                    found += [s for s in g if test(s, t)]
             out.append(found)
         return pa.array(out, pa.list_(pa.int64()))
 
     return items.select(id_col, F.explode(run(F.col(text_col))).alias("sig_id"))
 
 
+def signature_tests(signatures: DataFrame) -> dict[int, tuple[bool, str]]:
+    """sig_id -> (literal, text or regex) on the driver, of checked size."""
+    if not _small(signatures, MAX_TEST_BYTES):
+        raise ValueError("partition the signatures by family and match once for each")
+    plain = F.expr("dialect = 'literal' and coalesce(flags, '') = ''")
+    rows = with_regex(signatures.where("sig_id is not null and pattern is not null")).select("sig_id", plain.alias("plain"), F.when(plain, F.col("pattern")).otherwise(F.col("regex")).alias("p")).toArrow()
+    return {s: (bool(x), p) for s, x, p in zip(rows["sig_id"].to_pylist(), rows["plain"].to_pylist(), rows["p"].to_pylist(), strict=True)}
+
+
 def occurrences(items: DataFrame, signatures: DataFrame, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
     """(id, sig_id, start, end): all non-overlapping occurrences, in characters, end exclusive."""
     s = with_regex(signatures).select("sig_id", "pattern", F.col("regex").alias("__re"))
@@ -70,6 +85,6 @@ def occurrences(items: DataFrame, signatures: DataFrame, id_col: str = "item_id"
     @F.arrow_udf(T.ArrayType(T.StructType([T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType())])))
     def spans(text: pa.Array, regex: pa.Array) -> pa.Array:
         kind = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
-        return pa.array([[{"start": m.start(), "end": m.end()} for m in re.finditer(r, t)] for t, r in zip(text.to_pylist(), regex.to_pylist(), strict=True)], kind)
+        return pa.array([[{"start": m.start(), "end": m.end()} for m in re.finditer(r, t, re.ASCII)] for t, r in zip(text.to_pylist(), regex.to_pylist(), strict=True)], kind)
 
     return both.select(id_col, "sig_id", F.explode(spans(text_col, "__re")).alias("m")).select(id_col, "sig_id", F.col("m.start").alias("start"), F.col("m.end").alias("end"))

@@ -12,12 +12,13 @@ from sigsieve.plans.build import build_index
 from sigsieve.plans.params import SieveParams
 
 
-def match(items: DataFrame, signatures: DataFrame, params: SieveParams = SieveParams(), engine: str = "rlike", idx: CompiledIndex | None = None, use_sieve: bool = True, spread: int | None = None, leaf_hints: bool = False, id_col: str = "item_id", text_col: str = "text", **data) -> DataFrame:
+def match(items: DataFrame, signatures: DataFrame, params: SieveParams = SieveParams(), engine: str = "rlike", idx: CompiledIndex | None = None, use_sieve: bool = True, spread: int | None = None, leaf_hints: bool = False, id_col: str = "item_id", text_col: str = "text", raw_col: str | None = None, **data) -> DataFrame:
     """(id, sig_id): all matches; the same with and without the sieve.
 
-    Candidates are few and uneven, so ``spread`` may deal them anew before verification.
-    Signatures that no gram stands for are verified on every item in a second branch. With
-    ``leaf_hints`` the join is on what each hit may stand for instead of all signatures.
+    The sieve scans ``raw_col``, by default the text that is verified. Candidates are few and uneven,
+    so ``spread`` may deal them anew before verification. Signatures that no gram stands for are
+    verified on every item in a second branch. With ``leaf_hints`` only what a hit may stand for is
+    searched in an item instead of all signatures: the way to go with many signatures.
     """
     if not use_sieve:
         return verify(items, signatures, engine, id_col, text_col)
@@ -25,23 +26,12 @@ def match(items: DataFrame, signatures: DataFrame, params: SieveParams = SievePa
     residual = list(idx.residual)
     indexed = signatures.where(~F.col("sig_id").isin(residual)) if residual else signatures
     if leaf_hints:
-        out = _hinted(items, indexed, idx, id_col, text_col)
+        out = sv.hinted(items, indexed, idx, id_col, text_col, raw_col)
     else:
-        candidates = sv.sieve(items, idx, text_col)
+        candidates = sv.sieve(items, idx, raw_col or text_col)
         if spread:
             candidates = candidates.repartition(spread)
         out = verify(candidates, indexed, engine, id_col, text_col)
     if residual:
         out = out.unionByName(verify(items, signatures.where(F.col("sig_id").isin(residual)), engine, id_col, text_col))
     return out
-
-
-def _hinted(items: DataFrame, signatures: DataFrame, idx: CompiledIndex, id_col: str, text_col: str) -> DataFrame:
-    """An equi-join on (gram, tail) of hits and index entries, then one regex per pair."""
-    from sigsieve.operators.verify import with_regex
-
-    spark = items.sparkSession
-    hits = sv.probe(items, idx, id_col, text_col).where("is_indexed").select(id_col, "gram", "tail").distinct()
-    entries = spark.createDataFrame([(s, g, t) for s, _, g, t in idx.entries], "sig_id long, gram long, tail binary")
-    pairs = hits.join(entries, ["gram", "tail"]).select(id_col, "sig_id").distinct()
-    return pairs.join(with_regex(signatures).select("sig_id", F.col("regex").alias("__re")), "sig_id").join(items.select(id_col, text_col), id_col).where(F.expr(f"{text_col} RLIKE __re")).select(id_col, "sig_id")

@@ -12,9 +12,10 @@ class SieveParams:
     """``b`` bytes lead to a leaf, the ``beta`` bytes after them are hashed there.
 
     ``max_load``: a leaf with more tails is split by their first byte; -1 takes the load at which
-    two per cent of probes would pass falsely by chance, None never splits. ``order`` ranks grams:
+    one per cent of probes would pass falsely by chance, None never splits. ``order`` ranks grams:
     ``freq`` (signatures per gram), ``freq/tf`` (the same over how often the data has the gram) or
-    ``qgram_df`` (over how many sampled items have the gram with its tail).
+    ``qgram_df`` (over how many sampled items have the gram with its tail). ``encoding``: bytes that signatures are
+    indexed as: ``utf-8`` (string columns), ``latin-1`` (binary columns, a character a byte), ``any`` (safe on both).
     """
 
     b: int = 2
@@ -29,13 +30,14 @@ class SieveParams:
     occurrence: str = "leftmost"
     max_expansions: int = 64
     alphabet_map: tuple[int, ...] | None = None
+    encoding: str = "any"
     seed: int = 42
 
     def __post_init__(self):
         if self.b < 0 or self.b > 7 or self.beta < 0 or self.bloom_bits & (self.bloom_bits - 1) or self.bloom_bits < 64:
             raise ValueError("b must be 0 to 7, beta not negative, bloom_bits a power of two of at least 64")
-        if self.policy not in ("balanced", "random", "first") or self.order not in ("freq", "freq/tf", "qgram_df") or self.occurrence not in ("leftmost", "rarest"):
-            raise ValueError("unknown policy, order or occurrence")
+        if self.policy not in ("balanced", "random", "first") or self.order not in ("freq", "freq/tf", "qgram_df") or self.occurrence not in ("leftmost", "rarest") or self.encoding not in ("any", "utf-8", "latin-1"):
+            raise ValueError("unknown policy, order, occurrence or encoding")
 
     @property
     def split_at(self) -> int | None:

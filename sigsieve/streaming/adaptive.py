@@ -8,10 +8,9 @@ from pyspark.sql import functions as F
 from sigsieve.measures.accuracy import scan_counters
 from sigsieve.operators.grams import gram_profile
 from sigsieve.operators.index import CompiledIndex
-from sigsieve.operators.verify import verify
-from sigsieve.operators import sieve as sv
 from sigsieve.plans.build import build_index
 from sigsieve.plans.params import SieveParams
+from sigsieve.streaming.scan import stream_matches
 
 
 class AdaptiveSieve:
@@ -52,8 +51,8 @@ class AdaptiveSieve:
         return False
 
     def matches(self, items: DataFrame, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
-        own = self.signatures.where(~F.col("sig_id").isin(list(self.index.residual))) if self.index.residual else self.signatures
-        return verify(sv.sieve(items, self.index, text_col), own, "rlike", id_col, text_col)
+        """All matches, whatever the version, signatures that no gram stands for included."""
+        return stream_matches(items, self.signatures, self.index, "rlike", id_col, text_col)
 
     def process(self, sink, id_col: str = "item_id", text_col: str = "text"):
         """Body for ``foreachBatch``: match with the current version, hand on, observe, maybe swap.

@@ -6,8 +6,7 @@ a batch by a byte (or a shift), so a scan costs one gather per byte as in a comp
 
 from __future__ import annotations
 
-import re
-from collections import deque
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -16,9 +15,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from sigsieve.functions.arrow_bytes import column_bytes
+from sigsieve.functions.worker_cache import Tests, kept
 from sigsieve.operators.index import compile_index
 from sigsieve.operators.kernel import scan
-from sigsieve.operators.verify import verify, with_regex
+from sigsieve.operators.grams import signature_runs
+from sigsieve.operators.verify import signature_tests, verify
 from sigsieve.plans.grammar import rewrite
 from sigsieve.plans.params import SieveParams
 
@@ -29,78 +30,107 @@ def brute(items: DataFrame, signatures: DataFrame, id_col: str = "item_id", text
 
 
 class Automaton:
-    """Multi-string automaton with banded rows.
+    """Multi-string automaton with banded rows, built level by level in arrays.
 
-    A row stores only the span of bytes whose move differs from the root's; all rows lie in one
-    array. Outputs are the numbers of the needles that end at a state.
+    A row stores only the span of bytes that a state goes on with; where it doesn't go on, its
+    failure link is followed. States reach ``depth`` bytes deep at most, a longer needle is
+    compared in full where its head is found. Numbers of states grow along the levels.
     """
 
-    def __init__(self, needles: list[bytes]):
-        goto: list[dict[int, int]] = [{}]
-        ends: list[list[int]] = [[]]
-        for k, needle in enumerate(needles):
-            s = 0
-            for c in needle:
-                if c not in goto[s]:
-                    goto[s][c] = len(goto)
-                    goto.append({})
-                    ends.append([])
-                s = goto[s][c]
-            ends[s].append(k)
-        n = len(goto)
-        self.root = np.zeros(256, np.int32)
-        for c, t in goto[0].items():
-            self.root[c] = t
-        fail = [0] * n
-        moves: list[dict[int, int]] = [{} for _ in range(n)]  # where a move differs from the root's
-        queue = deque()
-        for t in goto[0].values():
-            queue.append(t)
-        while queue:
-            s = queue.popleft()
-            own = dict(moves[fail[s]])
-            for c, t in goto[s].items():
-                fail[t] = moves[fail[s]].get(c, int(self.root[c]))
-                own[c] = t
-                queue.append(t)
-            moves[s] = own
-            ends[s] = ends[s] + ends[fail[s]]
-        # a child's failure move needs its parent's failure row, which breadth-first order has ready
-        self.low, self.high, self.base = np.zeros(n, np.int32), np.full(n, -1, np.int32), np.zeros(n, np.int64)
-        band = []
-        for s in range(n):
-            if moves[s]:
-                lo, hi = min(moves[s]), max(moves[s])
-                self.low[s], self.high[s], self.base[s] = lo, hi, len(band)
-                band += [moves[s].get(c, int(self.root[c])) for c in range(lo, hi + 1)]
-        self.band = np.array(band or [0], np.int32)
-        self.final = np.array([bool(e) for e in ends])
-        self.ends = ends
+    def __init__(self, needles: list[bytes], depth: int | None = None):
+        self.data = np.frombuffer(b"".join(needles), np.uint8)
+        self.at = np.concatenate([[0], np.cumsum([len(x) for x in needles])]).astype(np.int64)
+        size = np.diff(self.at)
+        self.depth = int(min(size.max(initial=1), depth or size.max(initial=1)))
+        self.head = np.minimum(size, self.depth)
+        state, parents, bytes_, levels = np.zeros(len(size), np.int64), [], [], [1]
+        for d in range(self.depth):
+            own = np.flatnonzero(size > d)
+            code, where = np.unique(state[own] << 8 | self.data[self.at[own] + d], return_inverse=True)
+            state[own] = levels[-1] + where.ravel()
+            parents.append(code >> 8)
+            bytes_.append(code & 255)
+            levels.append(levels[-1] + len(code))
+        n = levels[-1]
+        parent, byte = (np.concatenate([[0], *x]).astype(np.int64) for x in (parents, bytes_))
+        self.low, self.high, self.base = np.full(n, 255, np.uint8), np.zeros(n, np.uint8), np.zeros(n, np.int64)
+        if n > 1:
+            np.minimum.at(self.low, parent[1:], byte[1:].astype(np.uint8))
+            np.maximum.at(self.high, parent[1:], byte[1:].astype(np.uint8))
+        width = np.maximum(self.high.astype(np.int64) - self.low + 1, 0)
+        self.base = np.cumsum(width) - width
+        self.band = np.zeros(max(int(width.sum()), 1), np.int32)
+        self.band[self.base[parent[1:]] + byte[1:] - self.low[parent[1:]]] = np.arange(1, n)
+        self.fail = np.zeros(n, np.int32)
+        ends = np.zeros(n, bool)
+        ends[state[size > 0]] = True
+        self.out = np.where(ends, np.arange(n), 0).astype(np.int32)  # the state itself or the next on its way of failures that ends a needle
+        for d in range(1, self.depth):
+            own = np.arange(levels[d], levels[d + 1])
+            self.fail[own] = self.step(self.fail[parent[own]].astype(np.int64), byte[own])
+            self.out[own] = np.where(ends[own], own, self.out[self.fail[own]])
+        self.owner_order = np.argsort(state, kind="stable")
+        self.owner_at = np.searchsorted(state[self.owner_order], np.arange(n + 1))
 
     @property
     def memory(self) -> int:
-        return int(self.band.nbytes + self.low.nbytes + self.high.nbytes + self.base.nbytes + self.root.nbytes + sum(8 * len(e) for e in self.ends))
+        return int(sum(x.nbytes for x in (self.band, self.low, self.high, self.base, self.fail, self.out, self.owner_order, self.owner_at, self.data, self.at)))
 
     def step(self, state: np.ndarray, byte: np.ndarray) -> np.ndarray:
-        inside = (byte >= self.low[state]) & (byte <= self.high[state])
-        at = np.where(inside, self.base[state] + byte - self.low[state], 0)
-        return np.where(inside, self.band[at], self.root[byte])
+        state, todo = state.copy(), np.arange(len(state))
+        out = np.zeros(len(state), np.int64)
+        while len(todo):
+            s, c = state[todo], byte[todo]
+            low = self.low[s]
+            inside = (c >= low) & (c <= self.high[s])
+            t = np.where(inside, self.band[np.where(inside, self.base[s] + c - low, 0)], 0)
+            out[todo] = t
+            todo = todo[(t == 0) & (s > 0)]
+            state[todo] = self.fail[state[todo]]
+        return out
 
     def run(self, raw: np.ndarray, offsets: np.ndarray) -> list[tuple[int, int]]:
-        """(item, needle) for every needle in every item."""
+        """(item, needle) for every needle in every item. Items are cut into lanes that advance together."""
+        lane = max(512, 8 * self.depth)
         size = np.diff(offsets)
-        order = np.argsort(-size, kind="stable")
-        state = np.zeros(len(order), np.int32)
-        seen: set[tuple[int, int]] = set()
-        live = len(order)
-        begin = offsets[order]
-        for t in range(int(size.max(initial=0))):
-            while live and size[order[live - 1]] <= t:
-                live -= 1
-            state[:live] = self.step(state[:live], raw[begin[:live] + t])
-            for k in np.flatnonzero(self.final[state[:live]]):
-                seen.add((int(order[k]), int(state[k])))
-        return sorted({(i, e) for i, s in seen for e in self.ends[s]})
+        many = np.maximum(-(-size // lane), 0)
+        item = np.repeat(np.arange(len(size)), many)
+        begin = offsets[item] + lane * (np.arange(len(item)) - np.repeat(np.cumsum(many) - many, many))
+        stop = np.minimum(begin + lane, offsets[item + 1])
+        begin = np.maximum(begin - self.depth + 1, offsets[item])
+        order = np.argsort(begin - stop, kind="stable")
+        item, begin, length = item[order], begin[order], (stop - begin)[order]
+        state, found = np.zeros(len(item), np.int64), []
+        live = np.searchsorted(-length, -np.arange(int(length.max(initial=0))), "left")  # lanes longer than t
+        for t, n in enumerate(live):
+            state[:n] = self.step(state[:n], raw[begin[:n] + t])
+            s, who = self.out[state[:n]], np.arange(n)
+            who, s = who[s > 0], s[s > 0]
+            while len(s):
+                found.append((item[who], begin[who] + t + 1, s.astype(np.int64)))
+                s = self.out[self.fail[s]]
+                who, s = who[s > 0], s[s > 0]
+        return self._confirm(raw, offsets, *(np.concatenate(x) for x in zip(*found, strict=True))) if found else []
+
+    def _confirm(self, raw, offsets, item, end, state) -> list[tuple[int, int]]:
+        out = set()
+        for at in range(0, len(item), 65_536):
+            i, e, s = item[at : at + 65_536], end[at : at + 65_536], state[at : at + 65_536]
+            many = self.owner_at[s + 1] - self.owner_at[s]
+            row = np.repeat(np.arange(len(i)), many)
+            needle = self.owner_order[np.repeat(self.owner_at[s], many) + np.arange(len(row)) - np.repeat(np.cumsum(many) - many, many)]
+            begin, size = e[row] - self.head[needle], np.diff(self.at)[needle]
+            alive = np.flatnonzero(begin + size <= offsets[i[row] + 1])
+            k = self.depth
+            while len(alive) and k < size[alive].max():
+                inside = size[alive] > k
+                same = np.ones(len(alive), bool)
+                a = alive[inside]
+                same[inside] = raw[begin[a] + k] == self.data[self.at[needle[a]] + k]
+                alive = alive[same]
+                k += 1
+            out.update(zip(i[row[alive]].tolist(), needle[alive].tolist(), strict=True))
+        return sorted(out)
 
 
 class SkipSearch:
@@ -148,39 +178,36 @@ class SkipSearch:
         return sorted(found)
 
 
-def anchors(signatures: DataFrame) -> tuple[list[bytes], list[list[int]], list[int]]:
+def anchors(signatures: DataFrame, encoding: str = "utf-8") -> tuple[list[bytes], list[list[int]], list[int]]:
     """Needles that stand for signatures (longest run of each alternative), whose they are, and the rest."""
-    owners: dict[bytes, list[int]] = {}
-    rest = []
-    for r in signatures.select("sig_id", "pattern", "dialect", "flags").orderBy("sig_id").collect():
-        runs = rewrite(r.pattern, r.dialect, r.flags or "", 2, 0)
-        if not runs:
-            rest.append(r.sig_id)
-        for own in runs:
-            needle = max(own, key=len)
-            if r.sig_id not in owners.setdefault(needle, []):
-                owners[needle].append(r.sig_id)
-    return list(owners), list(owners.values()), rest
-
-
-def string_match(items: DataFrame, signatures: DataFrame, method: str = "automaton", id_col: str = "item_id", text_col: str = "text") -> DataFrame:
-    """(id, sig_id) by an automaton or skip search over anchors, then one regex per anchored pair."""
+    runs = signature_runs(signatures, SieveParams(b=2, beta=0, encoding=encoding)).toArrow().sort_by([("sig_id", "ascending"), ("alt_no", "ascending"), ("run_no", "ascending")])
+    best: dict[tuple[int, int], bytes] = {}
+    for sig, alt, own in zip(runs["sig_id"].to_pylist(), runs["alt_no"].to_pylist(), runs["bytes"].to_pylist(), strict=True):
+        if len(own) > len(best.get((sig, alt), b"")):
+            best[sig, alt] = own
+    owners: dict[bytes, dict[int, None]] = {}
+    for (sig, _), needle in best.items():
+        owners.setdefault(needle, {})[sig] = None
+    ids = signatures.where("sig_id is not null and pattern is not null").select("sig_id").toArrow()["sig_id"].to_pylist()
+    return list(owners), [list(x) for x in owners.values()], sorted(set(ids) - {s for s, _ in best})
+
+
+def string_match(items: DataFrame, signatures: DataFrame, method: str = "automaton", id_col: str = "item_id", text_col: str = "text", depth: int = 8) -> DataFrame:
+    """(id, sig_id) by an automaton or skip search over anchors, then one test per anchored pair."""
     needles, owners, rest = anchors(signatures)
-    spark = items.sparkSession
-    regexes = {r.sig_id: r.regex for r in with_regex(signatures).select("sig_id", "regex").collect()}
-    machine = Automaton(needles) if method == "automaton" else SkipSearch(needles)
-    shared = spark.sparkContext.broadcast((machine, owners, rest, regexes))
+    machine = Automaton(needles, depth) if method == "automaton" else SkipSearch(needles)
+    shared, token = items.sparkSession.sparkContext.broadcast((machine, owners, rest, signature_tests(signatures))), uuid.uuid4().hex
 
     @F.arrow_udf(T.ArrayType(T.LongType()))
     def run(text: pa.Array) -> pa.Array:
-        machine, owners, rest, regexes = shared.value
+        machine, owners, rest, rows = shared.value
+        test = kept(token, lambda: Tests(rows))
         raw, offsets = column_bytes(text)
         own = [set(rest) for _ in range(len(text))]
         for i, e in machine.run(raw, offsets):
             own[i].update(owners[e])
-        texts = text.to_pylist()
-        compiled = {s: re.compile(regexes[s]) for s in set().union(*own)} if own else {}
-        return pa.array([[] if t is None else sorted(s for s in o if compiled[s].search(t)) for t, o in zip(texts, own, strict=True)], pa.list_(pa.int64()))
+        texts = {i: text[i].as_py() for i, o in enumerate(own) if o}
+        return pa.array([[s for s in sorted(o) if texts[i] is not None and test(s, texts[i])] for i, o in enumerate(own)], pa.list_(pa.int64()))
 
     return items.select(id_col, F.explode(run(F.col(text_col))).alias("sig_id"))
 

@@ -12,7 +12,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-from sigsieve.functions.hashing import SCALAR
+from sigsieve.functions.hashing import hash_columns
 from sigsieve.plans.params import SieveParams
 
 
@@ -34,6 +34,7 @@ class CompiledIndex:
     symbols: np.ndarray | None = None
     version: int = 1
     residual: tuple[int, ...] = ()
+    classes: list[bytes] = field(default_factory=list)
 
     @property
     def n_leaves(self) -> int:
@@ -52,13 +53,29 @@ def map_symbols(tail: bytes, symbols: np.ndarray | None) -> bytes:
 
 def fill_filter(tails: list[bytes], params: SieveParams) -> np.ndarray:
     words = np.zeros(params.bloom_bits // 64, np.uint64)
-    for tail in tails:
-        for name in params.hashes:
-            h = SCALAR[name](tail) & (params.bloom_bits - 1)
-            words[h >> 6] |= np.uint64(1 << (h & 63))
+    matrix = np.frombuffer(b"".join(tails), np.uint8).reshape(len(tails), -1)
+    for name in params.hashes:
+        h = hash_columns(name, matrix) & np.uint32(params.bloom_bits - 1)
+        np.bitwise_or.at(words, h >> np.uint32(6), np.uint64(1) << (h & np.uint32(63)).astype(np.uint64))
     return words
 
 
+def byte_classes(grams: np.ndarray, b: int) -> list[bytes]:
+    """A table of eight classes for each byte of a gram: bytes share a class where some gram has them.
+
+    Grams are dealt to the classes in order, so that neighbours share first bytes. None if the
+    classes would let too much through to be worth a look.
+    """
+    if not 1 <= b <= 3 or not len(grams):
+        return []
+    tables = np.zeros((b, 256), np.uint8)
+    bit = (np.uint8(1) << (np.arange(len(grams)) * 8 // len(grams)).astype(np.uint8)).astype(np.uint8)
+    for k in range(b):
+        np.bitwise_or.at(tables[k], (grams >> (8 * (b - 1 - k))) & 255, bit)
+    share = 1.0 if b == 1 else float((tables[-2][:, None] & tables[-1][None, :] > 0).mean())
+    return [t.tobytes() for t in tables] if b == 1 or share < 0.3 else []
+
+
 def compile_index(entries: list[tuple[int, int, int, bytes]], params: SieveParams, residual=(), version: int = 1) -> CompiledIndex:
     """Fills leaves from (sig_id, alt_no, gram, tail) and lays them out.
 
@@ -111,5 +128,5 @@ def compile_index(entries: list[tuple[int, int, int, bytes]], params: SieveParam
         params, grams, leaf_of, gram_leaf, np.array(filters, np.uint64).reshape(len(filters), params.bloom_bits // 64), np.array(filter_of, np.int32).reshape(-1),
         np.concatenate([[0], np.cumsum([len(s) for s in shorts])]).astype(np.int64), np.array([len(t) for t in flat], np.int64), short_bytes,
         np.array(split_of, np.int32).reshape(-1), np.array(children, np.int32).reshape(-1, 256), np.array(load, np.int64), list(entries),
-        None if params.alphabet_map is None else np.array(params.alphabet_map, np.uint8), version, tuple(residual),
+        None if params.alphabet_map is None else np.array(params.alphabet_map, np.uint8), version, tuple(residual), byte_classes(grams, params.b),
     )

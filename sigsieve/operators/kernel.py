@@ -74,18 +74,26 @@ def scan(idx: CompiledIndex, raw: np.ndarray, offsets: np.ndarray, count: Counte
             first, last = np.searchsorted(offsets, start, "right") - 1, np.searchsorted(offsets, stop - 1, "right") - 1
             if found[first : last + 1].all():
                 continue
-        key = np.zeros(m, np.int64 if b > 3 else np.int32)
-        for k in range(b):
-            key = (key << 8) | raw[start + k : stop + k]
         count.positions += m
+        if idx.classes:  # bytes of a class in each place: a superset of the grams, by table look-ups of whole blocks
+            block = raw[start : stop + b - 1].tobytes()
+            mask = np.frombuffer(block.translate(idx.classes[0]), np.uint8)[:m]
+            for k in range(1, b):
+                mask = mask & np.frombuffer(block.translate(idx.classes[k]), np.uint8)[k : k + m]
+            at = np.flatnonzero(mask)
+        else:
+            at = np.arange(m)
+        key = np.zeros(len(at), np.int64)
+        for k in range(b):
+            key = (key << 8) | (raw[start + k + at] if idx.classes else raw[start + k : stop + k])
         if idx.leaf_of is not None:
             leaf = idx.leaf_of[key]
-            at = np.flatnonzero(leaf >= 0)
-            leaf = leaf[at]
+            some = np.flatnonzero(leaf >= 0)
+            at, leaf = at[some], leaf[some]
         else:
             place = np.minimum(np.searchsorted(idx.grams, key), len(idx.grams) - 1)
-            at = np.flatnonzero(idx.grams[place] == key)
-            leaf = idx.gram_leaf[place[at]]
+            some = np.flatnonzero(idx.grams[place] == key)
+            at, leaf = at[some], idx.gram_leaf[place[some]]
         if not len(at):
             continue
         at = at + start

@@ -38,11 +38,16 @@ def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_co
     ``rlike``: a nested-loop join, signatures broadcast where their checked size allows, else left
     to the planner. ``literal``: the same with ``contains`` for literal signatures. ``python``: compiled
     regexes in an Arrow function, one by one. ``alternation``: the same behind one combined test.
+    ``automaton``, ``skip``: string search for a run of each signature, then the regexes of what is found.
     """
     if engine in ("rlike", "literal"):
         s = signatures.select("sig_id", "pattern") if engine == "literal" else with_regex(signatures).select("sig_id", "pattern", F.col("regex").alias("__re"))
         on = F.expr(f"contains({text_col}, pattern)") if engine == "literal" else F.expr(f"{text_col} RLIKE __re")
         return items.select(id_col, text_col).join(F.broadcast(s) if _small(signatures) else s, on).select(id_col, "sig_id")
+    if engine in ("automaton", "skip"):
+        from sigsieve.operators.baselines import string_match
+
+        return string_match(items, signatures, engine, id_col, text_col)
     rows = signature_tests(signatures)
     shared = items.sparkSession.sparkContext.broadcast(rows)
     combined, token = engine == "alternation", uuid.uuid4().hex
@@ -74,6 +79,8 @@ def signature_tests(signatures: DataFrame) -> dict[int, tuple[bool, str]]:
         raise ValueError("partition the signatures by family and match once for each")
     plain = F.expr("dialect = 'literal' and coalesce(flags, '') = ''")
     rows = with_regex(signatures.where("sig_id is not null and pattern is not null")).select("sig_id", plain.alias("plain"), F.when(plain, F.col("pattern")).otherwise(F.col("regex")).alias("p")).toArrow()
+    if rows.num_rows != len(set(rows["sig_id"].to_pylist())):
+        raise ValueError("sig_id must be unique")
     return {s: (bool(x), p) for s, x, p in zip(rows["sig_id"].to_pylist(), rows["plain"].to_pylist(), rows["p"].to_pylist(), strict=True)}
 
 

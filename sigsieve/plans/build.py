@@ -30,16 +30,26 @@ class Construction:
     allocation: list[tuple[int, int, int, bytes]]
     residual: list[int]
     params: SieveParams
+    kept_plans: tuple[DataFrame, ...] = ()
 
     def compile(self, version: int = 1) -> CompiledIndex:
-        entries = self.allocation
-        if self.params.alphabet_map is not None:
-            import numpy as np
+        return compile_entries(self.allocation, self.params, self.residual, version)
 
-            symbols = np.array(self.params.alphabet_map, np.uint8)
-            b = self.params.b
-            entries = [(s, a, int.from_bytes(map_symbols(g.to_bytes(max(b, 1), "big"), symbols)[-b:] if b else b"", "big"), map_symbols(t, symbols)) for s, a, g, t in entries]
-        return compile_index(entries, self.params, self.residual, version)
+    def release(self) -> Construction:
+        """Lets go of what is kept of the plans, once they aren't needed any more."""
+        for df in self.kept_plans:
+            df.unpersist()
+        return self
+
+
+def compile_entries(entries, params: SieveParams, residual=(), version: int = 1) -> CompiledIndex:
+    """The compiled index, its grams and tails mapped to symbol classes where there are any."""
+    if params.alphabet_map is not None:
+        import numpy as np
+
+        symbols, b = np.array(params.alphabet_map, np.uint8), params.b
+        entries = [(s, a, int.from_bytes(map_symbols(g.to_bytes(max(b, 1), "big"), symbols)[-b:] if b else b"", "big"), map_symbols(t, symbols)) for s, a, g, t in entries]
+    return compile_index(entries, params, residual, version)
 
 
 def qgram_frequency(rs: DataFrame, items: DataFrame, raw_col: str, b: int) -> DataFrame:
@@ -64,12 +74,15 @@ def construct(signatures: DataFrame, params: SieveParams = SieveParams(), profil
         raise ValueError("this order needs a profile or a sample of the data")
     runs = grams.signature_runs(signatures, params).persist()
     rs = grams.representative_grams(runs, params).persist()
+    held = [runs, rs]
     if params.order == "qgram_df" or params.occurrence == "rarest":
         df = qgram_frequency(rs, sample, raw_col, params.b)
         rs = rs.join(df, ["gram", "tail"], "left").withColumn("df", F.coalesce("df", F.lit(0))).persist()
+        held.append(rs)
         if params.occurrence == "rarest":
             at = F.struct("df", "run_no", "off", "tail", "is_short")
             rs = rs.groupBy("sig_id", "alt_no", "gram").agg(F.min(at).alias("at")).select("sig_id", "alt_no", "gram", "at.*").persist()
+            held.append(rs)
     freq = grams.gram_frequency(rs)
     if params.order == "qgram_df":
         cost = rs.groupBy("gram").agg(F.sum("df").alias("tf"))
@@ -92,8 +105,17 @@ def construct(signatures: DataFrame, params: SieveParams = SieveParams(), profil
     tails = {(r.sig_id, r.alt_no, r.gram): (r.run_no, r.off, bytes(r.tail)) for r in rs.orderBy(F.desc("run_no"), F.desc("off")).select("sig_id", "alt_no", "gram", "run_no", "off", "tail").where(F.col("gram").isin(kept)).collect()}
     allocation = [(s, a, g, tails[s, a, g][2]) for (s, a), g in sorted(chosen.items())]
     residual = [r.sig_id for r in grams.pass_through(signatures, runs).select("sig_id").where("sig_id is not null").collect()]
-    return Construction(runs, rs, rank, forward, kept, len(order), allocation, sorted(residual), params)
+    return Construction(runs, rs, rank, forward, kept, len(order), allocation, sorted(residual), params, (*held, rank, forward))
 
 
 def build_index(signatures: DataFrame, params: SieveParams = SieveParams(), version: int = 1, **data) -> CompiledIndex:
-    return construct(signatures, params, **data).compile(version)
+    """The compiled index alone: in arrays where the set allows it, else by plans that are released again."""
+    from sigsieve.plans import arrays
+
+    if params.order == "freq/tf" and data.get("profile") is None:
+        raise ValueError("this order needs a profile or a sample of the data")
+    if arrays.fits(signatures, params):
+        entries, residual, _, _ = arrays.allocate_arrays(signatures, params, data.get("profile"))
+        return compile_entries(entries, params, residual, version)
+    built = construct(signatures, params, **data)
+    return built.release().compile(version)

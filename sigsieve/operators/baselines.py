@@ -192,24 +192,25 @@ def anchors(signatures: DataFrame, encoding: str = "utf-8") -> tuple[list[bytes]
     return list(owners), [list(x) for x in owners.values()], sorted(set(ids) - {s for s, _ in best})
 
 
-def string_match(items: DataFrame, signatures: DataFrame, method: str = "automaton", id_col: str = "item_id", text_col: str = "text", depth: int = 8) -> DataFrame:
+def string_match(items: DataFrame, signatures: DataFrame, method: str = "automaton", id_col: str = "item_id", text_col: str = "text", depth: int = 8, raw_col: str | None = None) -> DataFrame:
     """(id, sig_id) by an automaton or skip search over anchors, then one test per anchored pair."""
-    needles, owners, rest = anchors(signatures)
+    binary = raw_col is not None and items.schema[raw_col].dataType.typeName() == "binary"
+    needles, owners, rest = anchors(signatures, "latin-1" if binary else "utf-8")
     machine = Automaton(needles, depth) if method == "automaton" else SkipSearch(needles)
     shared, token = items.sparkSession.sparkContext.broadcast((machine, owners, rest, signature_tests(signatures))), uuid.uuid4().hex
 
     @F.arrow_udf(T.ArrayType(T.LongType()))
-    def run(text: pa.Array) -> pa.Array:
+    def run(scanned: pa.Array, text: pa.Array) -> pa.Array:
         machine, owners, rest, rows = shared.value
         test = kept(token, lambda: Tests(rows))
-        raw, offsets = column_bytes(text)
+        raw, offsets = column_bytes(scanned)
         own = [set(rest) for _ in range(len(text))]
         for i, e in machine.run(raw, offsets):
             own[i].update(owners[e])
         texts = {i: text[i].as_py() for i, o in enumerate(own) if o}
         return pa.array([[s for s in sorted(o) if texts[i] is not None and test(s, texts[i])] for i, o in enumerate(own)], pa.list_(pa.int64()))
 
-    return items.select(id_col, F.explode(run(F.col(text_col))).alias("sig_id"))
+    return items.select(id_col, F.explode(run(F.col(raw_col or text_col), F.col(text_col))).alias("sig_id"))
 
 
 class LazyDfa:

@@ -40,6 +40,13 @@ class CompiledIndex:
     def n_leaves(self) -> int:
         return len(self.filter_of)
 
+    def stored(self) -> np.ndarray | None:
+        """All grams with whole tails as sorted numbers, to tell collisions; None above eight bytes."""
+        b, beta = self.params.b, self.params.beta
+        if not 0 < b + beta <= 8:
+            return None
+        return np.unique(np.array([g << (8 * beta) | int.from_bytes(t, "big") for _, _, g, t in self.entries if len(t) == beta] or [0], np.uint64))
+
     def memory(self) -> dict[str, int]:
         """Bytes: sparse nodes (256-entry arrays of the used prefixes), the dense table, filters and lists."""
         b = self.params.b

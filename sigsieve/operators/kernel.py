@@ -14,7 +14,8 @@ BLOCK = 1 << 18
 
 @dataclass
 class Counters:
-    """What a scan did: positions looked up, leaves reached, filter reads by level, list reads, hits."""
+    """What a scan did: positions looked up, leaves reached, filter reads by level, list reads, hits;
+    of the hits in filters, where stored grams are given, those stored and those by collision."""
 
     positions: int = 0
     leaf_reaches: int = 0
@@ -22,6 +23,8 @@ class Counters:
     level2: int = 0
     lists: int = 0
     hits: int = 0
+    stored: int = 0
+    collisions: int = 0
 
 
 @dataclass
@@ -49,7 +52,7 @@ def _filter_pass(idx: CompiledIndex, filters: np.ndarray, tails: np.ndarray, cou
     return alive
 
 
-def scan(idx: CompiledIndex, raw: np.ndarray, offsets: np.ndarray, count: Counters | None = None, hits: Hits | None = None) -> np.ndarray:
+def scan(idx: CompiledIndex, raw: np.ndarray, offsets: np.ndarray, count: Counters | None = None, hits: Hits | None = None, stored: np.ndarray | None = None) -> np.ndarray:
     """True for every item (raw[offsets[i]:offsets[i+1]]) in which an indexed gram and tail occur.
 
     Positions whose gram or tail would cross an item's end don't count. An item is dropped from
@@ -111,6 +114,13 @@ def scan(idx: CompiledIndex, raw: np.ndarray, offsets: np.ndarray, count: Counte
                 if len(sel):
                     tails = raw[base[sel, None] + np.arange(width)]
                     sel = sel[_filter_pass(idx, idx.filter_of[leaf[sel]], tails, count)]
+                    if stored is not None and len(sel):
+                        code = np.zeros(len(sel), np.uint64)
+                        for k in range(b + beta):
+                            code = code << np.uint64(8) | raw[at[sel] + k].astype(np.uint64)
+                        real = int((stored[np.minimum(np.searchsorted(stored, code), len(stored) - 1)] == code).sum())
+                        count.stored += real
+                        count.collisions += len(sel) - real
                     _record(found, hits, count, at[sel], item[sel], leaf[sel], False)
             sel = np.flatnonzero(has_short[leaf])
             if len(sel):

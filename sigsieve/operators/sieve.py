@@ -63,13 +63,13 @@ def measured(items: DataFrame, idx: CompiledIndex, raw_col: str = "raw") -> Data
 
     Summing a counter over all rows gives the scan's total.
     """
-    shared = broadcast_index(items.sparkSession, idx)
+    shared, known = broadcast_index(items.sparkSession, idx), items.sparkSession.sparkContext.broadcast(idx.stored())
 
     @F.arrow_udf(COUNTERS)
     def run(raw: pa.Array) -> pa.Array:
         data, offsets = column_bytes(raw)
         count = Counters()
-        hit = scan(shared.value, data, offsets, count)
+        hit = scan(shared.value, data, offsets, count, stored=known.value)
         cols = [pa.array(hit)]
         for name in Counters.__dataclass_fields__:
             own = np.zeros(len(hit), np.int64)

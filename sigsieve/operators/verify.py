@@ -32,13 +32,14 @@ def _small(df: DataFrame, most: int = MAX_BROADCAST_BYTES) -> bool:
     return size <= most
 
 
-def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_col: str = "item_id", text_col: str = "text") -> DataFrame:
+def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_col: str = "item_id", text_col: str = "text", raw_col: str | None = None) -> DataFrame:
     """(id, sig_id): every item and signature that match.
 
     ``rlike``: a nested-loop join, signatures broadcast where their checked size allows, else left
     to the planner. ``literal``: the same with ``contains`` for literal signatures. ``python``: compiled
     regexes in an Arrow function, one by one. ``alternation``: the same behind one combined test.
-    ``automaton``, ``skip``: string search for a run of each signature, then the regexes of what is found.
+    ``automaton``, ``skip``: string search for a run of each signature, then the regexes of what is found
+    (it may go over ``raw_col``, if binary as a character a byte).
     """
     if engine in ("rlike", "literal"):
         s = signatures.select("sig_id", "pattern") if engine == "literal" else with_regex(signatures).select("sig_id", "pattern", F.col("regex").alias("__re"))
@@ -47,7 +48,7 @@ def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_co
     if engine in ("automaton", "skip"):
         from sigsieve.operators.baselines import string_match
 
-        return string_match(items, signatures, engine, id_col, text_col)
+        return string_match(items, signatures, engine, id_col, text_col, raw_col=raw_col)
     rows = signature_tests(signatures)
     shared = items.sparkSession.sparkContext.broadcast(rows)
     combined, token = engine == "alternation", uuid.uuid4().hex

@@ -21,7 +21,7 @@ def match(items: DataFrame, signatures: DataFrame, params: SieveParams = SievePa
     searched in an item instead of all signatures: the way to go with many signatures.
     """
     if not use_sieve:
-        return verify(items, signatures, engine, id_col, text_col)
+        return verify(items, signatures, engine, id_col, text_col, raw_col)
     idx = idx or build_index(signatures, params, **data)
     residual = list(idx.residual)
     indexed = signatures.where(~F.col("sig_id").isin(residual)) if residual else signatures
@@ -31,7 +31,7 @@ def match(items: DataFrame, signatures: DataFrame, params: SieveParams = SievePa
         candidates = sv.sieve(items, idx, raw_col or text_col)
         if spread:
             candidates = candidates.repartition(spread)
-        out = verify(candidates, indexed, engine, id_col, text_col)
+        out = verify(candidates, indexed, engine, id_col, text_col, raw_col)
     if residual:
-        out = out.unionByName(verify(items, signatures.where(F.col("sig_id").isin(residual)), engine, id_col, text_col))
+        out = out.unionByName(verify(items, signatures.where(F.col("sig_id").isin(residual)), engine, id_col, text_col, raw_col))
     return out

@@ -134,7 +134,79 @@ def generate(model: DataFrame, n: int, seed: int = 42, partitions: int = 8) -> D
     return model.sparkSession.range(0, n, 1, partitions).mapInArrow(run, SCHEMA)
 
 
-FAMILIES = {"passage_literal": passage_literal, "passage_gap": passage_gap, "planted": planted, "packet_rule": packet_rules, "entity": entities, "edge": edge}
+#: Items that byte signatures are cut from, so that about five in a hundred items match one.
+TWENTIETH = "cast(conv(substring(md5(item_id), 1, 4), 16, 10) as bigint) % 20 = 0"
+
+
+def packed_windows(spark, sf_dir):
+    """Byte signatures of packed records: part, supplier, line, quantity and price of the first line of
+    one order in twenty, every other one with a gap for the line number."""
+    from sigsieve.sources.corpora import packed
+
+    key = F.col("item_id").cast("long")
+    p = packed(spark, sf_dir).where(TWENTIETH).withColumn("h", F.lower(F.hex(F.substring("raw", 5, 24))))
+    gap = F.concat(F.substring("h", 1, 16), F.lit("{4}"), F.substring("h", 25, 24))
+    return _family(p, "packed_window", "hex", key, F.when(key % 2 == 0, gap).otherwise(F.col("h")))
+
+
+def digest_windows(spark, sf_dir):
+    """Byte signatures of random items: sixteen bytes of one in twenty."""
+    from sigsieve.sources.corpora import random_bytes
+
+    p = random_bytes(spark, sf_dir).where(TWENTIETH)
+    return _family(p, "digest_window", "hex", F.col("item_id").cast("long"), F.lower(F.hex(F.substring("raw", 33, 16))))
+
+
+def generate_binary(spark: SparkSession, model: DataFrame, n: int, seed: int = 42, partitions: int = 8) -> DataFrame:
+    """``n`` byte signatures like those of a model set, over all 256 byte values: its lengths, pairs of
+    neighbouring bytes and gaps. Draws are hashes of seed, number and place."""
+    from sigsieve.plans.grammar import _flat, parse, plain_runs
+
+    lengths, gaps, chain = [], [], np.zeros((256, 256))
+    for r in model.select("pattern", "dialect", "flags").collect():
+        runs = plain_runs(_flat(parse(r.pattern, r.dialect, r.flags or "", "latin-1")))
+        if runs:
+            lengths.append(sum(map(len, runs)))
+            gaps.append(len(runs) - 1)
+            for x in runs:
+                np.add.at(chain, (list(x[:-1]), list(x[1:])), 1)
+    if not lengths:
+        raise ValueError("the model has no concrete signature")
+    start = chain.sum(1)
+    chain = np.where(start[:, None] > 0, chain, start[None, :])
+    steps = np.cumsum(chain / chain.sum(1, keepdims=True), axis=1)
+    shared = spark.sparkContext.broadcast((np.array(lengths), np.array(gaps), (steps + np.arange(256)[:, None]).ravel(), np.cumsum(start / start.sum())))
+
+    def draw(ids, place):
+        x = (ids.astype(np.uint64) + np.uint64(seed << 32)) * np.uint64(0x9E3779B97F4A7C15) + np.uint64((place + 1) % (1 << 64)) * np.uint64(0xD1B54A32D192ED03)
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        return ((x ^ (x >> np.uint64(31))) >> np.uint64(11)).astype(float) / (1 << 53)
+
+    def run(batches):
+        size, gap, flat, first = shared.value
+        for batch in batches:
+            ids = batch.column(0).to_numpy()
+            kind = (draw(ids, 0) * len(size)).astype(int)
+            out = np.zeros((len(ids), int(size[kind].max(initial=1))), np.uint8)
+            c = np.minimum(np.searchsorted(first, draw(ids, 1)), 255)
+            out[:, 0] = c
+            for t in range(1, out.shape[1]):
+                c = np.clip(np.searchsorted(flat, c + draw(ids, t + 1)) - 256 * c, 0, 255)
+                out[:, t] = c
+            cuts = [(draw(ids, -2 - k) * (size[kind] - 1)).astype(int) + 1 for k in range(int(gap[kind].max(initial=0)))]
+            patterns = []
+            for i, k in enumerate(kind):
+                own = out[i, : size[k]].tobytes().hex()
+                at = sorted({0, len(own), *(2 * int(c[i]) for c in cuts[: gap[k]])})
+                patterns.append("*".join(own[a:b] for a, b in zip(at, at[1:], strict=False)))
+            n = len(ids)
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(["synthetic"] * n), pa.array(["hex"] * n), pa.array(patterns, pa.string()), pa.array([""] * n)], list(COLUMNS))
+
+    return spark.range(0, n, 1, partitions).mapInArrow(run, SCHEMA)
+
+
+FAMILIES = {"passage_literal": passage_literal, "passage_gap": passage_gap, "planted": planted, "packet_rule": packet_rules, "entity": entities, "edge": edge, "packed_window": packed_windows, "digest_window": digest_windows}
 
 
 def read_signatures(spark: SparkSession, path: str, fmt: str = "csv", family: str = "file", dialect: str = "regex") -> DataFrame:

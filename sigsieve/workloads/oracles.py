@@ -123,3 +123,15 @@ SELECT user_id, count(*) sessions, max(items) longest, CAST(sum(candidates) AS B
     "sweep_pivot": "SELECT event_type, " + ", ".join(f"count(*) FILTER (hour(ts) // 6 = {k}) q{k}" for k in range(4)) + " FROM events GROUP BY event_type",
 }
 ORACLE["bloom_theory_function"] = ORACLE["bloom_theory"]
+
+PACKED = """l AS (SELECT l_orderkey, l_linenumber, printf('%08X%08X%08X%08X%012X%012X%012X', l_orderkey::BIGINT, l_partkey::BIGINT, l_suppkey::BIGINT, l_linenumber::BIGINT,
+  CAST(round(l_quantity * 100) AS BIGINT), CAST(round(l_extendedprice * 100) AS BIGINT), CAST(round(l_discount * 100) AS BIGINT)) || hex(l_returnflag) || hex(l_linestatus) h FROM lineitem),
+o AS (SELECT l_orderkey, string_agg(h, '' ORDER BY l_linenumber, h) h FROM l GROUP BY l_orderkey)"""
+ORACLE["allocation_random_valid"] = ORACLE["allocation_valid"]
+ORACLE["cover_residual_valid"] = "SELECT count(*) covered FROM benchmark"
+ORACLE["match_residual_stream_twin"] = ORACLE["match_edge_conversations"]
+ORACLE["match_binary_items"] = ORACLE["match_binary_automaton"] = f"""WITH {PACKED},
+s AS (SELECT l_orderkey sig_id, substr(h, 9, 16) a, substr(h, 9, 48) w, substr(h, 33, 24) b FROM o WHERE CAST('0x' || substr(md5(CAST(l_orderkey AS VARCHAR)), 1, 4) AS BIGINT) % 20 = 0),
+p AS (SELECT l_orderkey, h, unnest(range(1, length(h) // 2 + 1)) i FROM o)
+SELECT DISTINCT l_orderkey, CAST(sig_id AS BIGINT) sig_id FROM p JOIN s ON substr(h, 2 * i - 1, 16) = a
+WHERE CASE WHEN sig_id % 2 = 0 THEN substr(h, 2 * i + 23, 24) = b ELSE substr(h, 2 * i - 1, 48) = w END"""

@@ -68,7 +68,7 @@ def match_regex_pages(spark, d):
 @query
 def match_gap_docs(spark, d):
     """Two windows of a passage with a bounded gap."""
-    return _ids(match(corpora.prose(spark, d), families.passage_gap(spark, d), AVS))
+    return _ids(match(corpora.prose(spark, d), families.passage_gap(spark, d), AVS, leaf_hints=True))
 
 
 @query
@@ -108,6 +108,30 @@ def match_segmented_docs(spark, d):
     return _ids(verify(items.join(hit, "item_id", "left_semi"), sigs, "literal"))
 
 
+@query
+def match_binary_items(spark, d):
+    """Byte signatures, with and without gaps, on packed records: the raw bytes are scanned."""
+    return _ids(match(corpora.packed(spark, d), families.packed_windows(spark, d), AVS.but(encoding="latin-1"), raw_col="raw", leaf_hints=True), "l_orderkey")
+
+
+@query
+def match_binary_automaton(spark, d):
+    """The same by the automaton behind the sieve."""
+    return _ids(match(corpora.packed(spark, d), families.packed_windows(spark, d), AVS.but(encoding="latin-1"), "automaton", raw_col="raw"), "l_orderkey")
+
+
+@query
+def match_residual_stream_twin(spark, d):
+    """The adaptive sieve, after a swap, on signatures some of which no gram stands for."""
+    from sigsieve.streaming.adaptive import AdaptiveSieve
+
+    items = corpora.dialogue(spark, d)
+    live = AdaptiveSieve(families.edge(spark), SieveParams(beta=2), gain=-1.0)
+    live.observe(items)
+    live.refresh()
+    return live.matches(items)
+
+
 @query
 def match_positions(spark, d):
     """All occurrences of the planted signatures, in characters."""
@@ -205,6 +229,20 @@ def allocation_random(spark, d):
     return allocate.random_allocation(cover.cover_pairs(rs, cover.cover_forward(rs, rank))).select("sig_id", "gram")
 
 
+@query
+def allocation_random_valid(spark, d):
+    """Signatures, and random leaves that aren't among a signature's candidates: none."""
+    got, rs = allocation_random(spark, d), _benchmark_rs(spark, d).select("sig_id", "gram")
+    bad = got.join(rs, ["sig_id", "gram"], "left_anti").agg(F.count(F.lit(1)).alias("invalid"))
+    return got.agg(F.countDistinct("sig_id").alias("allocated"), (F.count(F.lit(1)) - F.countDistinct("sig_id")).alias("repeated")).crossJoin(F.broadcast(bad))
+
+
+@query
+def cover_residual_valid(spark, d):
+    """Signatures that the re-ranked greedy's cover covers: all."""
+    return _benchmark_rs(spark, d).join(F.broadcast(cover_residual_greedy(spark, d).select("gram")), "gram", "left_semi").agg(F.countDistinct("sig_id").alias("covered"))
+
+
 @query
 def allocation_first(spark, d):
     rs, rank = _benchmark_rs(spark, d), _rank(spark, d)

@@ -1,11 +1,13 @@
 """The experiment workloads: (run_id, workload, corpus, family, params, metric, value) rows.
 
 A workload is a driver loop over a parameter grid with one distributed job a point; only counters
-come back. Shares, sizes and counts are deterministic; times are left to ``bench.py``.
+come back. Shares, sizes and counts are deterministic, ``build_seconds`` and ``cost_validity`` are not.
 """
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,7 +19,8 @@ from sigsieve.plans.params import SieveParams
 from sigsieve.sources import corpora, families
 
 SCHEMA = "run_id string, workload string, corpus string, family string, params map<string,string>, metric string, value double"
-AVS, IDS, IE = SieveParams(beta=6), SieveParams(beta=3), SieveParams(beta=4)
+#: All given texts are scanned as strings.
+AVS, IDS, IE = (SieveParams(beta=x, encoding="utf-8") for x in (6, 3, 4))
 
 
 def _point(workload: str, corpus: str, family: str, params: dict, metrics: dict[str, float]) -> list[tuple]:
@@ -29,40 +32,62 @@ def _point(workload: str, corpus: str, family: str, params: dict, metrics: dict[
 def rates(c: dict[str, float]) -> dict[str, float]:
     return {
         "items": c["items"], "bytes": c["bytes"], "candidates": c["candidates"], "filter_rate": 1 - c["candidates"] / max(c["items"], 1),
-        "byte_filter_rate": 1 - c["candidate_bytes"] / max(c["bytes"], 1), "p_t": c["leaf_reaches"] / max(c["positions"], 1), "p_h": c["hits"] / max(c["level1"] + c["lists"], 1),
+        "byte_filter_rate": 1 - c["candidate_bytes"] / max(c["bytes"], 1), "p_t": c["leaf_reaches"] / max(c["positions"], 1), "p_h": c["collisions"] / max(c["level1"] - c["stored"], 1),
     }
 
 
-def measure(items: DataFrame, signatures: DataFrame, params: SieveParams, **data) -> dict[str, float]:
+def measure(items: DataFrame, signatures: DataFrame, params: SieveParams, raw_col: str = "text", **data) -> dict[str, float]:
     """Construction and one counted scan."""
+    t = time.perf_counter()
     built = construct(signatures, params, **data)
-    idx = built.compile()
-    c = scan_counters(items, idx)
+    idx = built.release().compile()
+    seconds = time.perf_counter() - t
+    c = scan_counters(items, idx, raw_col)
     own = rates(c) | index_stats(idx) | cache_proxies(c, idx.memory())
-    return own | {"cover_forward": built.n_forward, "cover": len(built.kept)}
+    return own | {"cover_forward": built.n_forward, "cover": len(built.kept), "build_seconds": seconds}
 
 
 def frame(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, SCHEMA)
 
 
+#: Corpus -> its signatures, the column that is scanned and how signatures are indexed for it.
+def long_signatures(spark, sf_dir, corpus: str, n: int) -> tuple[DataFrame, str, str]:
+    """Signatures with known matches in a corpus, filled up with ``n`` like them."""
+    if corpus in ("packed", "random_bytes"):
+        model = families.packed_windows(spark, sf_dir) if corpus == "packed" else families.digest_windows(spark, sf_dir)
+        more = families.generate_binary(spark, model, n)
+        return model.unionByName(more.withColumn("sig_id", -F.col("sig_id") - 1)), "raw", "latin-1"
+    model = families.passage_literal(spark, sf_dir)
+    more = families.generate(model.unionByName(families.passage_gap(spark, sf_dir)), n)
+    return model.unionByName(more.withColumn("sig_id", -F.col("sig_id") - 1)), "text", "utf-8"
+
+
 def avs_corpora(spark, sf_dir, n: int = 900) -> DataFrame:
-    """Long signatures, with wildcards among them, on four kinds of files."""
-    sigs = families.generate(families.passage_literal(spark, sf_dir).unionByName(families.passage_gap(spark, sf_dir)), n).persist()
+    """Long signatures, with gaps among them and some that match, on four kinds of files."""
     rows = []
     for name in ("packed", "prose", "html", "random_bytes"):
-        items = corpora.CORPORA[name](spark, sf_dir)
-        rows += _point("avs", name, "synthetic", {"n": n, "beta": 6}, measure(items, sigs, AVS))
+        items = corpora.CORPORA[name](spark, sf_dir).persist()
+        sigs, col, encoding = long_signatures(spark, sf_dir, name, n)
+        sigs = sigs.persist()
+        profile = gram_profile(items, col).persist()
+        for order in ("freq", "freq/tf"):
+            rows += _point("avs", name, "synthetic", {"n": n, "beta": 6, "order": order}, measure(items, sigs, AVS.but(encoding=encoding, order=order), col, profile=profile))
+        for df in (items, sigs, profile):
+            df.unpersist()
     return frame(spark, rows)
 
 
 def avs_db_scale(spark, sf_dir, sizes=(300, 900, 1500, 3000)) -> DataFrame:
-    """Growing signature databases on structured binary items."""
-    model = families.passage_literal(spark, sf_dir).unionByName(families.passage_gap(spark, sf_dir))
+    """Growing signature databases on structured binary items (``bench.py`` goes on to 300,000)."""
     items = corpora.packed(spark, sf_dir).persist()
+    profile = gram_profile(items, "raw").persist()
     rows = []
     for n in sizes:
-        rows += _point("avs_scale", "packed", "synthetic", {"n": n, "beta": 6}, measure(items, families.generate(model, n).persist(), AVS))
+        sigs, col, encoding = long_signatures(spark, sf_dir, "packed", n)
+        sigs = sigs.persist()
+        rows += _point("avs_scale", "packed", "synthetic", {"n": n, "beta": 6}, measure(items, sigs, AVS.but(encoding=encoding, order="freq/tf"), col, profile=profile))
+        sigs.unpersist()
     return frame(spark, rows)
 
 
@@ -197,23 +222,33 @@ def memory_scale(spark, sf_dir, sizes=(300, 900, 1500, 3000)) -> DataFrame:
     return frame(spark, rows)
 
 
-def cost_validity(spark, sf_dir, sizes=(300, 900), logs=(8, 10, 12, 14)) -> DataFrame:
-    """The cost model fitted to all points of a filter-size sweep but one, and its error on that one.
+def seconds_of(df: DataFrame, times: int = 2) -> float:
+    """The shorter of some runs, written nowhere."""
+    out = []
+    for _ in range(times):
+        t = time.perf_counter()
+        df.write.format("noop").mode("overwrite").save()
+        out.append(time.perf_counter() - t)
+    return min(out)
 
-    Seconds are counters at known unit costs, so the check is deterministic; ``bench.py`` has times.
-    """
-    from sigsieve.measures.cost_model import CostModel, fit
 
-    true = CostModel(1e-9, 1e-8, 1e-6)
-    items, model = corpora.prose(spark, sf_dir).persist(), families.passage_literal(spark, sf_dir)
+def cost_validity(spark, sf_dir, sizes=(300, 900), logs=(8, 10, 12, 14), larger: int = 3000) -> DataFrame:
+    """The cost model fitted to measured seconds of a filter-size sweep: its error on each point left out
+    of the fit, and on a larger database that the fit hasn't seen. Times vary from run to run."""
+    from sigsieve.measures.cost_model import fit
+    from sigsieve.plans.match import match
+
+    items, model = corpora.prose(spark, sf_dir).select("item_id", "text", "n_bytes").persist(), families.passage_literal(spark, sf_dir)
     points = []
-    for n in sizes:
+    for n, m in [(n, m) for n in sizes for m in logs] + [(larger, 14)]:
         sigs = families.generate(model, n).persist()
-        points += [((n, m), scan_counters(items, construct(sigs, AVS.but(bloom_bits=1 << m)).compile())) for m in logs]
+        idx = construct(sigs, AVS.but(bloom_bits=1 << m, encoding="utf-8")).release().compile()
+        points.append(((n, m), scan_counters(items, idx), seconds_of(match(items, sigs, idx=idx, engine="automaton"))))
+        sigs.unpersist()
     rows = []
-    for k, ((n, m), c) in enumerate(points):
-        fitted = fit([(x, true.seconds(x)) for j, (_, x) in enumerate(points) if j != k])
-        rows += _point("cost_validity", "prose", "synthetic", {"n": n, "log2_bits": m}, {"relative_error": abs(fitted.seconds(c) / true.seconds(c) - 1), "seconds_model": fitted.seconds(c)})
+    for k, ((n, m), c, seconds) in enumerate(points):
+        model_ = fit([(x, t) for j, ((size, _), x, t) in enumerate(points) if j != k and size != larger])
+        rows += _point("cost_validity", "prose", "synthetic", {"n": n, "log2_bits": m, "held_back": n == larger}, {"relative_error": abs(model_.seconds(c) / seconds - 1), "seconds_model": model_.seconds(c), "seconds": seconds})
     return frame(spark, rows)
 
 

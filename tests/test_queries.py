@@ -56,31 +56,61 @@ def test_every_oracle_has_a_query():
     assert set(SQL) <= set(ALL)
 
 
-@pytest.mark.parametrize("name", ["ids_by_day", "sweep_cover", "sweep_data_conscious", "cost_points", "cost_validity", "memory_scale"])
+SMALL = {
+    "cost_points": {"sizes": (100,), "logs": (8, 14)}, "cost_validity": {"sizes": (100,), "logs": (8, 14), "larger": 300}, "memory_scale": {"sizes": (100, 400)}, "avs_corpora": {"n": 100},
+    "avs_db_scale": {"sizes": (100, 800)}, "sweep_bloom_bits": {"sizes": (100, 400), "logs": (6, 10, 14)}, "sweep_balance": {"n": 300}, "ids_scale": {"tops": (329, 539)},
+}
+
+
+@pytest.mark.parametrize("name", ["ids_by_day", "sweep_cover", "sweep_data_conscious", "cost_points", "cost_validity", "memory_scale", "avs_corpora", "avs_db_scale", "sweep_bloom_bits", "sweep_shape", "sweep_balance", "ids_scale"])
 def test_workloads_report_shares(spark, name):
     from sigsieve.workloads.runs import WORKLOADS
 
-    small = {"cost_points": {"sizes": (100,), "logs": (8, 14)}, "cost_validity": {"sizes": (100, 200), "logs": (8, 10, 14)}, "memory_scale": {"sizes": (100, 400)}}
-    rows = WORKLOADS[name](spark, DIR, **small.get(name, {})).collect()
-    assert rows and all(r.value >= 0 for r in rows)
+    rows = WORKLOADS[name](spark, DIR, **SMALL.get(name, {})).collect()
+    assert rows and all(r.value >= 0 and math.isfinite(r.value) for r in rows)
     for r in rows:
         if r.metric in ("filter_rate", "byte_filter_rate", "p_t", "p_h"):
             assert 0 <= r.value <= 1
+    of = lambda metric, *keys: {tuple(r.params[k] for k in keys): r.value for r in rows if r.metric == metric}
     if name == "sweep_data_conscious":
         rate = {(r.corpus, r.params["beta"], r.params["order"]): r.value for r in rows if r.metric == "filter_rate"}
         assert rate["other half", "6", "freq/tf"] > rate["other half", "6", "freq"]
         assert rate["other half", "6", "freq"] >= rate["other half", "4", "freq"]
     if name == "ids_by_day":
-        by = {(r.params["day"], r.params["order"]): r.value for r in rows if r.metric == "filter_rate"}
+        by = of("filter_rate", "day", "order")
         assert all(by[d, "freq/tf"] >= by[d, "freq"] for d, _ in by)
     if name == "cost_validity":
-        assert all(r.value < 0.01 for r in rows if r.metric == "relative_error")
+        assert all(r.value > 0 for r in rows if r.metric == "seconds") and {r.params["held_back"] for r in rows} == {"True", "False"}
     if name == "memory_scale":
         by = {(r.params["n"], r.metric): r.value for r in rows}
         assert by["400", "automaton"] > by["400", "index"] and by["400", "automaton"] / by["100", "automaton"] > by["400", "index_nodes"] / by["100", "index_nodes"]
     if name == "cost_points":
         cost = {r.params["log2_bits"]: r.value for r in rows if r.metric == "p_h"}
         assert cost["14"] <= cost["8"]
+    if name == "avs_corpora":  # planted matches: binary items can match, and most don't
+        rate = {(r.corpus, r.params["order"]): r.value for r in rows if r.metric == "filter_rate"}
+        assert all(0 < rate[c, "freq/tf"] < 1 for c in ("packed", "random_bytes", "prose"))
+        assert 0.9 < rate["random_bytes", "freq"] < 0.97
+    if name == "avs_db_scale":
+        nodes, leaves = of("bytes_nodes", "n"), of("p_t_static", "n")
+        assert nodes["100",] <= nodes["800",] and leaves["800",] < 0.08
+    if name == "sweep_bloom_bits":
+        rate, p_h = of("filter_rate", "n", "log2_bits"), of("p_h", "n", "log2_bits")
+        for n in ("100", "400"):
+            assert rate[n, "6"] <= rate[n, "10"] <= rate[n, "14"] and p_h[n, "6"] >= p_h[n, "10"] >= p_h[n, "14"]
+        assert rate["400", "6"] <= rate["100", "6"]
+    if name == "sweep_shape":
+        rate = of("filter_rate", "b", "beta", "hashes")
+        two = "xor_shift+rs"
+        assert rate["1", "6", two] <= rate["2", "6", two] <= rate["3", "6", two] and rate["2", "0", two] <= rate["2", "4", two] <= rate["2", "8", two]
+        assert rate["2", "6", "xor_shift"] <= rate["2", "6", two] <= rate["2", "6", two + "+fnv"] + 1e-9
+    if name == "sweep_balance":
+        load, leaves = of("load_max", "policy", "gamma", "max_load"), of("p_t_static", "policy", "gamma", "max_load")
+        assert load["balanced", "3", "None"] <= load["balanced", "1", "None"] <= load["first", "1", "None"]
+        assert leaves["balanced", "1", "None"] <= leaves["balanced", "3", "None"]
+    if name == "ids_scale":
+        rate = of("filter_rate", "n", "order")
+        assert all(rate[n, "freq/tf"] >= rate[n, "freq"] for n, _ in rate) and len(rate) == 4
 
 
 def test_entity_workload_holds_notes_against_every_family(spark):

@@ -178,7 +178,7 @@ def generate_binary(spark: SparkSession, model: DataFrame, n: int, seed: int = 4
     shared = spark.sparkContext.broadcast((np.array(lengths), np.array(gaps), (steps + np.arange(256)[:, None]).ravel(), np.cumsum(start / start.sum())))
 
     def draw(ids, place):
-        x = (ids.astype(np.uint64) + np.uint64(seed << 32)) * np.uint64(0x9E3779B97F4A7C15) + np.uint64((place + 1) % (1 << 64)) * np.uint64(0xD1B54A32D192ED03)
+        x = (ids.astype(np.uint64) + np.uint64(seed << 32)) * np.uint64(0x9E3779B97F4A7C15) + np.uint64((place + 1) * 0xD1B54A32D192ED03 % (1 << 64))
         x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
         x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
         return ((x ^ (x >> np.uint64(31))) >> np.uint64(11)).astype(float) / (1 << 53)

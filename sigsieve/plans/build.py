@@ -108,14 +108,20 @@ def construct(signatures: DataFrame, params: SieveParams = SieveParams(), profil
     return Construction(runs, rs, rank, forward, kept, len(order), allocation, sorted(residual), params, (*held, rank, forward))
 
 
-def build_index(signatures: DataFrame, params: SieveParams = SieveParams(), version: int = 1, **data) -> CompiledIndex:
-    """The compiled index alone: in arrays where the set allows it, else by plans that are released again."""
+def build_counted(signatures: DataFrame, params: SieveParams = SieveParams(), version: int = 1, **data) -> tuple[CompiledIndex, int, int]:
+    """The compiled index with the sizes of its forward and its refined cover: in arrays where the set
+    allows it, else by plans that are released again."""
     from sigsieve.plans import arrays
 
     if params.order == "freq/tf" and data.get("profile") is None:
         raise ValueError("this order needs a profile or a sample of the data")
     if arrays.fits(signatures, params):
-        entries, residual, _, _ = arrays.allocate_arrays(signatures, params, data.get("profile"))
-        return compile_entries(entries, params, residual, version)
+        entries, residual, n_forward, n_kept = arrays.allocate_arrays(signatures, params, data.get("profile"))
+        return compile_entries(entries, params, residual, version), n_forward, n_kept
     built = construct(signatures, params, **data)
-    return built.release().compile(version)
+    return built.release().compile(version), built.n_forward, len(built.kept)
+
+
+def build_index(signatures: DataFrame, params: SieveParams = SieveParams(), version: int = 1, **data) -> CompiledIndex:
+    """The compiled index alone."""
+    return build_counted(signatures, params, version, **data)[0]

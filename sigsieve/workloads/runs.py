@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from sigsieve.measures.accuracy import index_stats, scan_counters
 from sigsieve.measures.cost_model import cache_proxies
 from sigsieve.operators.grams import gram_profile
-from sigsieve.plans.build import construct
+from sigsieve.plans.build import build_counted, build_index
 from sigsieve.plans.params import SieveParams
 from sigsieve.sources import corpora, families
 
@@ -39,12 +39,11 @@ def rates(c: dict[str, float]) -> dict[str, float]:
 def measure(items: DataFrame, signatures: DataFrame, params: SieveParams, raw_col: str = "text", **data) -> dict[str, float]:
     """Construction and one counted scan."""
     t = time.perf_counter()
-    built = construct(signatures, params, **data)
-    idx = built.release().compile()
+    idx, n_forward, n_kept = build_counted(signatures, params, **data)
     seconds = time.perf_counter() - t
     c = scan_counters(items, idx, raw_col)
     own = rates(c) | index_stats(idx) | cache_proxies(c, idx.memory())
-    return own | {"cover_forward": built.n_forward, "cover": len(built.kept), "build_seconds": seconds}
+    return own | {"cover_forward": n_forward, "cover": n_kept, "build_seconds": seconds}
 
 
 def frame(spark: SparkSession, rows: list[tuple]) -> DataFrame:
@@ -150,8 +149,8 @@ def sweep_cover(spark, sf_dir) -> DataFrame:
         sigs = families.FAMILIES[name](spark, sf_dir).persist()
         for p in (AVS if name.startswith("passage") else IDS,):
             for refine in (True, False):
-                c = construct(sigs, p.but(refine=refine))
-                rows += _point("cover", "-", name, {"refine": refine}, {"cover_forward": c.n_forward, "cover": len(c.kept), "gain": 1 - len(c.kept) / max(c.n_forward, 1)})
+                _, n_forward, n_kept = build_counted(sigs, p.but(refine=refine))
+                rows += _point("cover", "-", name, {"refine": refine}, {"cover_forward": n_forward, "cover": n_kept, "gain": 1 - n_kept / max(n_forward, 1)})
     return frame(spark, rows)
 
 
@@ -216,7 +215,7 @@ def memory_scale(spark, sf_dir, sizes=(300, 900, 1500, 3000)) -> DataFrame:
     rows = []
     for n in sizes:
         sigs = families.generate(model, n).persist()
-        m = construct(sigs, AVS).compile().memory()
+        m = build_index(sigs, AVS).memory()
         own = {"index_nodes": m["nodes"], "index": sum(v for k, v in m.items() if k != "dense_table"), "automaton": Automaton(anchors(sigs)[0]).memory, "trie_q8": trie_memory(sigs, 8)}
         rows += _point("memory", "-", "synthetic", {"n": n}, own)
     return frame(spark, rows)
@@ -242,7 +241,7 @@ def cost_validity(spark, sf_dir, sizes=(300, 900), logs=(8, 10, 12, 14), larger:
     points = []
     for n, m in [(n, m) for n in sizes for m in logs] + [(larger, 14)]:
         sigs = families.generate(model, n).persist()
-        idx = construct(sigs, AVS.but(bloom_bits=1 << m, encoding="utf-8")).release().compile()
+        idx = build_index(sigs, AVS.but(bloom_bits=1 << m, encoding="utf-8"))
         points.append(((n, m), scan_counters(items, idx), seconds_of(match(items, sigs, idx=idx, engine="automaton"))))
         sigs.unpersist()
     rows = []

@@ -7,6 +7,7 @@ a batch by a byte (or a shift), so a scan costs one gather per byte as in a comp
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -192,14 +193,13 @@ def anchors(signatures: DataFrame, encoding: str = "utf-8") -> tuple[list[bytes]
     return list(owners), [list(x) for x in owners.values()], sorted(set(ids) - {s for s, _ in best})
 
 
-def string_match(items: DataFrame, signatures: DataFrame, method: str = "automaton", id_col: str = "item_id", text_col: str = "text", depth: int = 8, raw_col: str | None = None) -> DataFrame:
-    """(id, sig_id) by an automaton or skip search over anchors, then one test per anchored pair."""
+def string_engine(items: DataFrame, signatures: DataFrame, method: str = "automaton", depth: int = 8, raw_col: str | None = None) -> Callable[[pa.Array, pa.Array], pa.Array]:
+    """Function of scanned column and text: lists of sig_id, by an automaton or skip search over anchors, then one test per anchored pair."""
     binary = raw_col is not None and items.schema[raw_col].dataType.typeName() == "binary"
     needles, owners, rest = anchors(signatures, "latin-1" if binary else "utf-8")
     machine = Automaton(needles, depth) if method == "automaton" else SkipSearch(needles)
     shared, token = items.sparkSession.sparkContext.broadcast((machine, owners, rest, signature_tests(signatures))), uuid.uuid4().hex
 
-    @F.arrow_udf(T.ArrayType(T.LongType()))
     def run(scanned: pa.Array, text: pa.Array) -> pa.Array:
         machine, owners, rest, rows = shared.value
         test = kept(token, lambda: Tests(rows))
@@ -210,6 +210,12 @@ def string_match(items: DataFrame, signatures: DataFrame, method: str = "automat
         texts = {i: text[i].as_py() for i, o in enumerate(own) if o}
         return pa.array([[s for s in sorted(o) if texts[i] is not None and test(s, texts[i])] for i, o in enumerate(own)], pa.list_(pa.int64()))
 
+    return run
+
+
+def string_match(items: DataFrame, signatures: DataFrame, method: str = "automaton", id_col: str = "item_id", text_col: str = "text", depth: int = 8, raw_col: str | None = None) -> DataFrame:
+    """(id, sig_id) by an automaton or skip search."""
+    run = F.arrow_udf(string_engine(items, signatures, method, depth, raw_col), T.ArrayType(T.LongType()))
     return items.select(id_col, F.explode(run(F.col(raw_col or text_col), F.col(text_col))).alias("sig_id"))
 
 

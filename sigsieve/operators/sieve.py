@@ -8,6 +8,7 @@ grows with the signatures only, and its size is checked.
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -164,6 +165,29 @@ def hinted(items: DataFrame, signatures: DataFrame, idx: CompiledIndex, id_col:
     return items.select(id_col, F.explode(run(F.col(raw_col or text_col), F.col(text_col))).alias("sig_id"))
 
 
+def sieved(items: DataFrame, idx: CompiledIndex, check: Callable[[pa.Array, pa.Array], pa.Array], id_col: str = "item_id", text_col: str = "text", raw_col: str | None = None) -> DataFrame:
+    """(id, sig_id): the sieve and an Arrow engine behind it in one function, so in one worker.
+
+    A worker lets go of a broadcast that its next function doesn't name: as two functions, index and
+    engine would be loaded anew for nearly every task. The engine is loaded with the first candidate.
+    """
+    shared = broadcast_index(items.sparkSession, idx)
+
+    @F.arrow_udf(T.ArrayType(T.LongType()))
+    def run(raw: pa.Array, text: pa.Array) -> pa.Array:
+        data, offsets = column_bytes(raw)
+        at = np.flatnonzero(scan(shared.value, data, offsets))
+        ends = np.zeros(len(raw) + 1, np.int32)
+        values = pa.array([], pa.int64())
+        if len(at):
+            found = check(raw.take(pa.array(at)), text.take(pa.array(at)))
+            ends[at + 1] = np.diff(found.offsets.to_numpy())
+            values = found.flatten()
+        return pa.ListArray.from_arrays(pa.array(np.cumsum(ends, dtype=np.int32)), values)
+
+    return items.select(id_col, F.explode(run(F.col(raw_col or text_col), F.col(text_col))).alias("sig_id"))
+
+
 def gram_hits(items: DataFrame, raw_col: str, grams: list[tuple[int, bytes]], b: int) -> DataFrame:
     """(item, gram, tail): once for every item and stored gram with tail that occurs in it."""
     beta = max((len(t) for _, t in grams), default=0)

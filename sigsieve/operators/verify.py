@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import re
 import uuid
+from collections.abc import Callable
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -13,6 +14,7 @@ from pyspark.sql import types as T
 from sigsieve.functions.worker_cache import Tests, kept
 from sigsieve.plans.grammar import to_regex
 
+ARROW_ENGINES = ("python", "alternation", "automaton", "skip")
 MAX_BROADCAST_BYTES, MAX_TEST_BYTES = 64 << 20, 1 << 29
 
 
@@ -45,10 +47,18 @@ def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_co
         s = signatures.select("sig_id", "pattern") if engine == "literal" else with_regex(signatures).select("sig_id", "pattern", F.col("regex").alias("__re"))
         on = F.expr(f"contains({text_col}, pattern)") if engine == "literal" else F.expr(f"{text_col} RLIKE __re")
         return items.select(id_col, text_col).join(F.broadcast(s) if _small(signatures) else s, on).select(id_col, "sig_id")
+    run = F.arrow_udf(engine_function(items, signatures, engine, raw_col), T.ArrayType(T.LongType()))
+    return items.select(id_col, F.explode(run(F.col(raw_col or text_col), F.col(text_col))).alias("sig_id"))
+
+
+def engine_function(items: DataFrame, signatures: DataFrame, engine: str, raw_col: str | None = None) -> Callable[[pa.Array, pa.Array], pa.Array]:
+    """What an Arrow engine does with a scanned column and the texts: a list of sig_id for each."""
     if engine in ("automaton", "skip"):
-        from sigsieve.operators.baselines import string_match
+        from sigsieve.operators.baselines import string_engine
 
-        return string_match(items, signatures, engine, id_col, text_col, raw_col=raw_col)
+        return string_engine(items, signatures, engine, raw_col=raw_col)
+    if engine not in ("python", "alternation"):
+        raise ValueError(f"no such engine: {engine}")
     rows = signature_tests(signatures)
     shared = items.sparkSession.sparkContext.broadcast(rows)
     combined, token = engine == "alternation", uuid.uuid4().hex
@@ -59,8 +69,7 @@ def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_co
         pattern = lambda s: re.escape(shared.value[s][1]) if shared.value[s][0] else shared.value[s][1]
         return Tests(shared.value), [(g, re.compile("|".join(f"(?:{pattern(s)})" for s in g), re.ASCII) if combined else None) for g in groups]
 
-    @F.arrow_udf(T.ArrayType(T.LongType()))
-    def run(text: pa.Array) -> pa.Array:
+    def run(scanned: pa.Array, text: pa.Array) -> pa.Array:
         test, groups = kept(token, machine)
         out = []
         for t in text.to_pylist():
@@ -71,7 +80,7 @@ def verify(items: DataFrame, signatures: DataFrame, engine: str = "rlike", id_co
             out.append(found)
         return pa.array(out, pa.list_(pa.int64()))
 
-    return items.select(id_col, F.explode(run(F.col(text_col))).alias("sig_id"))
+    return run
 
 
 def signature_tests(signatures: DataFrame) -> dict[int, tuple[bool, str]]:

@@ -118,6 +118,24 @@ def test_hints_shuffle_no_text(spark):
     assert "Exchange" not in plan and "Join" not in plan and "ArrowEvalPython" in plan
 
 
+def test_arrow_engines_run_in_the_function_of_the_sieve(spark):
+    rows = [("1", "xx abcdefgh"), ("2", None), ("3", ""), ("4", "nothing here"), ("4", "abcdefgh qrstuvw"), (None, "qrstuvw")]
+    items = spark.createDataFrame(rows, "item_id string, text string").coalesce(1)
+    sigs = spark.createDataFrame([(1, "f", "literal", "abcdefgh", ""), (2, "f", "regex", "qr[a-z]t+uvw", ""), (3, "f", "regex", "[0-9]", "")], families.SCHEMA)
+    key = lambda df: sorted(map(str, df.collect()))
+    want = key(verify(items, sigs, "rlike"))
+    assert len(want) == 4
+    for engine in ("python", "alternation", "automaton"):
+        df = match(items, sigs, SieveParams(beta=2), engine)
+        assert key(df) == want == key(match(items, sigs, SieveParams(beta=2), engine, spread=2))
+        assert key(match(items.where("length(text) < 2"), sigs, SieveParams(beta=2), engine)) == []
+    own = match(items, sigs.where("sig_id < 3"), SieveParams(beta=2), "automaton")
+    plan = own._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("ArrowEvalPython") == 1 and "Exchange" not in plan
+    with pytest.raises(ValueError):
+        verify(items, sigs, "none")
+
+
 def test_engine_without_regexes_refuses_them(spark):
     with pytest.raises(ValueError):
         baselines.grouped_dfa(corpora.packets(spark, DIR), families.planted(spark), {}, "corpus")

@@ -3,7 +3,8 @@
 Forward Viterbi scores of the lattice are exact heuristics for a backward A* search, which
 then yields segmentations in order of score. Where two characters stand side by side in no piece,
 no arc crosses, so the lattice of a text factorises into chunks there (words, mostly); each
-distinct chunk is searched once and remembered. The N best of a whole text
+distinct chunk is searched once and remembered, those new in a run of texts side by side in
+lanes. The N best of a whole text
 are found by the same search over chunks: only the N-1 chunks of smallest second-best loss can
 take part, which bounds that search whatever the length.
 
@@ -15,7 +16,9 @@ from __future__ import annotations
 
 import heapq
 from bisect import insort
+from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 from struct import pack
 
 import numpy as np
@@ -29,6 +32,9 @@ from sigsieve.llm.common import text_batches, worker_memory
 SPACE = "▁"
 TOKENIZER = "/opt/tokenizers/piece_bpe_32k.model"
 BYTE_PENALTY = 10.0
+RUN_CHARS = 1 << 18  # of texts whose new chunks are searched together
+LANE_CHARS = 1 << 16  # of chunks in lanes at once
+LONGEST_LANE = 64  # characters; a longer chunk is searched alone
 ESCAPE = "\udc00"  # stands for a literal SPACE inside the lattice; a lone surrogate occurs in no stored text
 
 
@@ -165,6 +171,134 @@ class Splitter:
         return [text[i:j] for i, j in zip([0, *cuts], [*cuts, len(text)], strict=True)]
 
 
+class Lanes:
+    """Searches many chunks at once, each in a lane of its own: forward Viterbi, then backward A*.
+
+    The heuristic is exact, so the hypothesis that leads stays ahead back to the start, and the
+    least estimate it leaves on the frontier is the second segmentation's. Where another one ties
+    with it, the order of ``n_best`` decides, so such a chunk is left to that.
+    """
+
+    def __init__(self, v: Vocabulary, kind: np.ndarray):
+        self.kind = kind
+        node = {p: k + 1 for k, p in enumerate(v.starts)}  # 0: no piece starts so
+        got = [v.starts[p] for p in node]
+        self.id = np.array([-1, *(x[1][0] if x else -1 for x in got)], np.int32)
+        self.score = np.array([0.0, *(x[0] if x else 0.0 for x in got)])
+        self.n_kinds = int(kind.max()) + 1
+        self.first = np.zeros(self.n_kinds, np.int32)
+        steps = {}
+        for p, k in node.items():
+            own = int(kind[ord(p[-1])])
+            if len(p) > 1:
+                steps[node[p[:-1]] * self.n_kinds + own] = k
+            elif own:
+                self.first[own] = k
+        self.bits = max(4 * len(steps), 2).bit_length()
+        self.key, self.to = np.full(1 << self.bits, -1, np.int64), np.zeros(1 << self.bits, np.int32)
+        keys = np.array(list(steps), np.int64)
+        for h, key, k in zip(self._slot(keys).tolist(), steps, steps.values(), strict=True):
+            while self.key[h] >= 0:
+                h = (h + 1) & (len(self.key) - 1)
+            self.key[h], self.to[h] = key, k
+
+    def _slot(self, key: np.ndarray) -> np.ndarray:
+        return ((key.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def _step(self, node: np.ndarray, kind: np.ndarray) -> np.ndarray:
+        """The trie's nodes one character further; 0 where there is none."""
+        key = node.astype(np.int64) * self.n_kinds + kind
+        out = np.zeros(len(key), np.int32)
+        at, slot = np.arange(len(key)), self._slot(key)
+        while len(at):
+            held = self.key[slot]
+            hit = held == key
+            out[at[hit]] = self.to[slot[hit]]
+            on = np.flatnonzero(~hit & (held >= 0))
+            at, key, slot = at[on], key[on], (slot[on] + 1) & (len(self.key) - 1)
+        return out
+
+    def __call__(self, chunks: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+        """By blocks: which chunks, their scores, the losses of the second, where their ids end, the ids.
+
+        Chunks that are missing from all blocks are left to ``n_best``.
+        """
+        size = np.fromiter(map(len, chunks), np.int64, len(chunks))
+        short = np.flatnonzero(size <= LONGEST_LANE)
+        block = (np.cumsum(size[short]) - 1) // LANE_CHARS
+        for own in np.split(short, np.flatnonzero(np.diff(block)) + 1):
+            own = own[np.argsort(-size[own], kind="stable")]
+            text = "".join([chunks[i] for i in own.tolist()])
+            kind = self.kind[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)]
+            whole = self.id[self.first[kind]] >= 0
+            ok = np.ones(len(own), bool)
+            ok[np.repeat(np.arange(len(own)), size[own])[~whole]] = False
+            if not ok.all():
+                kind = kind[np.repeat(ok, size[own])]
+                own = own[ok]
+            if len(own):
+                yield self._search(own, size[own], kind)
+
+    def _search(self, own: np.ndarray, size: np.ndarray, kind: np.ndarray):
+        """Chunks by falling size. A place is a depth and a lane, the lanes of a depth side by side, so
+        the places that one depth's arcs end at lie together and all of them start at smaller depths."""
+        n, deepest = len(size), int(size[0])
+        width = np.searchsorted(-size, -np.arange(deepest + 1), "right")  # lanes that reach a depth
+        base = np.concatenate([[0], np.cumsum(width)])
+        lane = np.repeat(np.arange(n), size)
+        depth = np.arange(len(lane)) - np.repeat(np.cumsum(size) - size, size)
+        at, node = np.arange(len(kind)), self.first[kind]
+        arcs = []
+        for k in range(1, deepest + 1):
+            is_piece = self.id[node] >= 0
+            x, d = at[is_piece], depth[at[is_piece]]
+            arcs.append(((base[d + k] + lane[x]) * LONGEST_LANE + d, base[d] + lane[x], node[is_piece]))
+            go = depth[at] + k < size[lane[at]]
+            at, node = at[go], node[go]
+            node = self._step(node, kind[at + k])
+            at, node = at[node > 0], node[node > 0]
+            if not len(at):
+                break
+        ends, starts, nodes = (np.concatenate(x) for x in zip(*arcs, strict=True))
+        order = np.argsort(ends)  # by place of the end, then by depth of the start
+        end, start, node = ends[order] // LONGEST_LANE, starts[order], nodes[order]
+        score = self.score[node]
+        first = np.searchsorted(end, np.arange(base[1], base[-1] + 1))  # of the arcs that end at a place
+        best = np.zeros(base[-1])
+        for d in range(1, deepest + 1):
+            i = first[base[d] - base[1] : base[d + 1] - base[1] + 1]
+            a, b = i[0], i[-1]
+            best[base[d] : base[d + 1]] = np.maximum.reduceat(best[start[a:b]] + score[a:b], i[:-1] - a)
+        place = base[size] + np.arange(n)
+        done, rest = np.zeros(n), np.full(n, np.inf)
+        tied = np.zeros(n, bool)
+        live, path = np.arange(n), []
+        while len(live):
+            a = first[place[live] - base[1]]
+            count = first[place[live] - base[1] + 1] - a
+            group = np.cumsum(count) - count
+            arc = np.arange(int(count.sum())) + np.repeat(a - group, count)
+            loss = -(best[start[arc]] + np.repeat(done[live], count) + score[arc])
+            least = np.minimum.reduceat(loss, group)
+            hits = np.flatnonzero(loss == np.repeat(least, count))
+            of = np.repeat(np.arange(len(live)), count)[hits]
+            lead = hits[np.concatenate([[True], of[1:] != of[:-1]])]  # the first of each lane
+            loss[lead] = np.inf
+            rest[live] = np.minimum(rest[live], np.minimum.reduceat(loss, group))
+            tied[live] |= rest[live] <= least
+            took = arc[lead]
+            path.append((live, self.id[node[took]]))
+            done[live] += score[took]
+            place[live] = start[took]
+            live = live[place[live] >= base[1]]
+        lanes = np.concatenate([x for x, _ in reversed(path)])
+        order = np.argsort(lanes, kind="stable")
+        keep = ~tied[lanes[order]]
+        ids = np.concatenate([x for _, x in reversed(path)])[order][keep]
+        ends = np.cumsum(np.bincount(lanes, minlength=n)[~tied])
+        return own[~tied], done[~tied], (done + rest)[~tied], ends, ids
+
+
 class Encoder:
     """Encodes texts with a memory of chunks, bounded in characters.
 
@@ -175,6 +309,7 @@ class Encoder:
     def __init__(self, v: Vocabulary, n: int, memory: int = 5_000_000):
         self.v, self.n, self.memory = v, n, memory
         self.split = Splitter(v)
+        self.lanes = Lanes(v, self.split.kind)
         self.no: dict[str, int] = {}
         self.table = piece_bytes(v)
         self._clear()
@@ -197,37 +332,61 @@ class Encoder:
             self.held += 8 * len(chunk)
         return got
 
-    def _add(self, chunk: str) -> int:
-        best = n_best(chunk, self.v, min(self.n, 2))
+    def _store(self, chunk: str, ids: bytes, score: float, second: float, exact: bool) -> None:
         k = len(self.ids)
         if k == len(self.score):
             self.score, self.second, self.exact = (np.concatenate([x, np.zeros_like(x)]) for x in (self.score, self.second, self.exact))
-        ids = best[0][1]
-        self.ids.append(pack(f"<{len(ids)}i", *ids))
-        self.score[k] = best[0][0]
-        self.second[k] = best[0][0] - best[1][0] if len(best) > 1 else np.inf
-        self.exact[k] = b"".join([self.table[x] for x in ids]) == chunk.replace(SPACE, " ").replace(ESCAPE, SPACE).encode("utf-8")
+        self.ids.append(ids)
+        self.score[k], self.second[k], self.exact[k] = score, second, exact
         self.held += len(chunk)
         self.no[chunk] = k
-        return k
 
-    def chunks(self, text: str) -> tuple[list[str], list[int]]:
+    def _add(self, chunks: list[str]) -> None:
+        """Searches new chunks for their best and the loss of their second."""
+        decoded = lambda x: x.replace(SPACE, " ").replace(ESCAPE, SPACE).encode("utf-8")
+        for own, score, second, ends, ids in self.lanes(chunks):
+            raw, flat = ids.astype("<i4").tobytes(), ids.tolist()
+            i = 0
+            for k, s, t, j in zip(own.tolist(), score.tolist(), second.tolist(), ends.tolist(), strict=True):
+                exact = b"".join([self.table[x] for x in flat[i:j]]) == decoded(chunks[k])
+                self._store(chunks[k], raw[4 * i : 4 * j], s, t, exact)
+                i = j
+        for chunk in chunks:
+            if chunk not in self.no:
+                best = n_best(chunk, self.v, min(self.n, 2))
+                ids = best[0][1]
+                second = best[0][0] - best[1][0] if len(best) > 1 else np.inf
+                self._store(chunk, pack(f"<{len(ids)}i", *ids), best[0][0], second, b"".join([self.table[x] for x in ids]) == decoded(chunk))
+
+    def chunks(self, texts: list[str]) -> list[tuple[list[str], list[int]]]:
+        """Chunks of each text and their numbers, which hold until the next call."""
         if self.held > self.memory:
             self._clear()
-        parts = self.split(SPACE + text.replace(SPACE, ESCAPE).replace(" ", SPACE)) if text else []
-        get = self.no.get
-        out = [get(c, -1) for c in parts]
-        if -1 in out:
-            for i, k in enumerate(out):
-                if k < 0:
-                    k = get(parts[i])
-                    out[i] = self._add(parts[i]) if k is None else k
-        return parts, out
+        parts = [self.split(SPACE + t.replace(SPACE, ESCAPE).replace(" ", SPACE)) if t else [] for t in texts]
+        no = self.no
+        new = [c for c in dict.fromkeys(chain.from_iterable(parts)) if c not in no]
+        if new:
+            self._add(new)
+        return [(p, [no[c] for c in p]) for p in parts]
+
+    def encode_all(self, texts: list[str | None]) -> Iterator[tuple | None]:
+        """``encode`` of each text in turn (None of None), new chunks being searched for runs of texts."""
+        i = 0
+        while i < len(texts):
+            j, size = i, 0
+            while j < len(texts) and (j == i or size + len(texts[j] or "") <= RUN_CHARS):
+                size += len(texts[j] or "")
+                j += 1
+            for t, (parts, own) in zip(texts[i:j], self.chunks(texts[i:j]), strict=True):
+                yield None if t is None else self._encode(parts, own)
+            i = j
 
     def encode(self, text: str) -> tuple[np.ndarray, list[float], list[dict[int, tuple[int, ...]]], np.ndarray, bool]:
         """Best ids, the scores of the n best, what each changes (chunk: ids), the chunk numbers, and
         whether the best decodes to the text (which it does if every chunk's does)."""
-        parts, own = self.chunks(text)
+        return self._encode(*self.chunks([text])[0])
+
+    def _encode(self, parts: list[str], own: list[int]) -> tuple[np.ndarray, list[float], list[dict[int, tuple[int, ...]]], np.ndarray, bool]:
         table = self.ids
         ids = np.frombuffer(b"".join([table[k] for k in own]), "<i4")
         own = np.array(own, np.int64)
@@ -311,13 +470,13 @@ def encoder(spark, model_file: str = TOKENIZER, n: int = 4):
         enc = memory[model_file, n]
         ids, ends, scores, send, exact = [], [0], [], [0], []
         oend, cend, iend, at, size, new = [0], [0], [0], [], [], []
-        for t in text:
-            t = t.as_py()
-            if t is None:
+        texts = text.to_pylist()
+        for t, got in zip(texts, enc.encode_all(texts), strict=True):
+            if got is None:
                 ids.append(np.zeros(0, np.int32))
                 exact.append(None)
             else:
-                best, values, changes, own, _ = enc.encode(t)
+                best, values, changes, own, _ = got
                 ids.append(best)
                 scores += values
                 others = enc.replacements(own, changes)

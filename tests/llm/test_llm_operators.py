@@ -760,6 +760,45 @@ def test_all_segmentations_are_returned_and_decode(spark, vocabulary):
     assert not piece_lattice.decodes(enc, texts[0], best.tolist(), [[(0, 1, (0,))]])
 
 
+def test_lanes_equal_single_searches(vocabulary):
+    """Chunks of all lengths, ties, unknown characters and single ones, in blocks of lanes and alone."""
+    rng = random.Random(9)
+    known = [c for c in sorted({c for p in vocabulary.pieces for c in p}) if c != "▁"]
+    words = ["▁" * rng.randrange(2) + "".join(rng.choices(rng.choice(["etaoinsr", "aab", known]), k=rng.choice([1, 2, 3, 5, 9, 17, 63, 64, 65, 90]))) for _ in range(3000)]
+    words += ["▁" * k for k in (1, 2, 40, 64, 65)] + ["汉", "\udc00", "\n", "a😀b", "▁\x00"]
+    chunks = list(dict.fromkeys(words))
+    lanes = piece_lattice.Lanes(vocabulary, piece_lattice.Splitter(vocabulary).kind)
+    seen = {}
+    for own, score, second, ends, ids in lanes(chunks):
+        for k, s, t, i, j in zip(own.tolist(), score.tolist(), second.tolist(), [0, *ends.tolist()], ends.tolist()):
+            assert chunks[k] not in seen
+            seen[chunks[k]] = (s, t, tuple(ids[i:j].tolist()))
+    assert not any(len(c) > piece_lattice.LONGEST_LANE or "汉" in c or "😀" in c for c in seen)
+    assert len(seen) > len(chunks) / 3 and max(map(len, seen)) == piece_lattice.LONGEST_LANE
+    for c, (s, t, ids) in seen.items():
+        want = piece_lattice.n_best(c, vocabulary, 2)
+        assert (s, ids) == want[0] and t == (s - want[1][0] if len(want) > 1 else np.inf), c
+    assert list(lanes([])) == []
+
+
+def test_new_chunks_are_searched_together(vocabulary, monkeypatch):
+    """Only ties and the few chunks that the n best change are searched one by one, with the same results."""
+    rng = random.Random(10)
+    texts = [" ".join("".join(rng.choices("etaoinsrhl", k=rng.randrange(6, 14))) for _ in range(150)) for _ in range(30)]
+    texts[3:3] = [None, "", "汉ab " + "x" * 300]
+    want = [None if t is None else piece_lattice.Encoder(vocabulary, 4).encode(t) for t in texts]
+    alone, single = [], piece_lattice.n_best
+    monkeypatch.setattr(piece_lattice, "n_best", lambda *a: alone.append(a[0]) or single(*a))
+    monkeypatch.setattr(piece_lattice, "RUN_CHARS", 20_000)
+    enc = piece_lattice.Encoder(vocabulary, 4, memory=25_000)
+    for t, got, one in zip(texts, enc.encode_all(texts), want, strict=True):
+        if t is None:
+            assert got is None
+        else:
+            assert got[0].tolist() == one[0].tolist() and got[1:3] == one[1:3] and got[4] and enc.decode(got[0]) == t
+    assert len(alone) < sum(len((t or "").split()) for t in texts) / 10
+
+
 def test_combine_equals_product():
     rng = random.Random(12)
     for _ in range(50):

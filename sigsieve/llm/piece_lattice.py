@@ -16,10 +16,9 @@ from __future__ import annotations
 
 import heapq
 from bisect import insort
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 from itertools import chain
-from struct import pack
 
 import numpy as np
 import pyarrow as pa
@@ -62,7 +61,7 @@ def load_vocabulary(model_file: str = TOKENIZER) -> Vocabulary:
         names.append(piece)
         if sp.is_byte(i):
             by[int(piece[3:5], 16)] = i
-        elif not (sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i)) and ESCAPE not in piece:
+        elif not (sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i)) and ESCAPE not in piece and " " not in piece:
             pieces[piece] = (i, float(sp.get_score(i)))
     low = min(s for _, s in pieces.values() if s > -1e8)
     starts: dict = {p[:k]: None for p in pieces for k in range(1, len(p))}
@@ -153,7 +152,8 @@ def combine(losses: list[list[float]], n: int) -> list[tuple[float, tuple[tuple[
 
 
 class Splitter:
-    """Cuts a text between characters that no piece holds side by side."""
+    """Cuts a text between characters that no piece holds side by side. A space counts as the pieces'
+    own sign for it, which would take two bytes a character to hold."""
 
     def __init__(self, v: Vocabulary):
         pairs = {p[i : i + 2] for p in v.pieces for i in range(len(p) - 1)}
@@ -162,6 +162,7 @@ class Splitter:
         self.joined = np.zeros((len(known) + 1, len(known) + 1), bool)
         for c, k in known.items():
             self.kind[ord(c)] = k
+        self.kind[ord(" ")] = self.kind[ord(SPACE)]
         for x in pairs:
             self.joined[known[x[0]], known[x[1]]] = True
 
@@ -320,7 +321,8 @@ class Encoder:
     def _clear(self) -> None:
         self.no.clear()
         self.full: dict[str, list] = {}
-        self.ids: list[bytes] = []  # int32 each
+        self.flat = np.zeros(4096, np.int32)  # ids of all chunks
+        self.at, self.size = np.zeros(1024, np.int64), np.zeros(1024, np.int32)  # a chunk's own
         self.score, self.second, self.exact = np.zeros(1024), np.zeros(1024), np.zeros(1024, bool)
         self.held = 0
 
@@ -328,58 +330,49 @@ class Encoder:
         """All n best of a chunk; those of small loss come up in many texts."""
         got = self.full.get(chunk)
         if got is None:
-            got = self.full[chunk] = n_best(chunk, self.v, self.n)
+            got = self.full[chunk] = n_best(chunk.replace(" ", SPACE), self.v, self.n)
             self.held += 8 * len(chunk)
         return got
 
-    def _store(self, chunk: str, ids: bytes, score: float, second: float, exact: bool) -> None:
-        k = len(self.ids)
-        if k == len(self.score):
-            self.score, self.second, self.exact = (np.concatenate([x, np.zeros_like(x)]) for x in (self.score, self.second, self.exact))
-        self.ids.append(ids)
-        self.score[k], self.second[k], self.exact[k] = score, second, exact
-        self.held += len(chunk)
-        self.no[chunk] = k
+    def _store(self, chunks: list[str], ids: np.ndarray, size: np.ndarray, score: np.ndarray, second: np.ndarray) -> None:
+        k, end = len(self.no), int(self.at[len(self.no) - 1] + self.size[len(self.no) - 1]) if self.no else 0
+        ends = np.cumsum(size)
+        pieces, exact, i = [self.table[x] for x in ids.tolist()], [], 0
+        for c, j in zip(chunks, ends.tolist(), strict=True):
+            exact.append(b"".join(pieces[i:j]) == c.replace(ESCAPE, SPACE).encode("utf-8"))
+            i = j
+        self.flat = put(self.flat, end, ids)
+        self.at, self.size = put(self.at, k, end + ends - size), put(self.size, k, size)
+        self.score, self.second, self.exact = put(self.score, k, score), put(self.second, k, second), put(self.exact, k, exact)
+        self.held += sum(map(len, chunks))
+        self.no.update(zip(chunks, range(k, k + len(chunks)), strict=True))
 
     def _add(self, chunks: list[str]) -> None:
         """Searches new chunks for their best and the loss of their second."""
-        decoded = lambda x: x.replace(SPACE, " ").replace(ESCAPE, SPACE).encode("utf-8")
         for own, score, second, ends, ids in self.lanes(chunks):
-            raw, flat = ids.astype("<i4").tobytes(), ids.tolist()
-            i = 0
-            for k, s, t, j in zip(own.tolist(), score.tolist(), second.tolist(), ends.tolist(), strict=True):
-                exact = b"".join([self.table[x] for x in flat[i:j]]) == decoded(chunks[k])
-                self._store(chunks[k], raw[4 * i : 4 * j], s, t, exact)
-                i = j
+            self._store([chunks[k] for k in own.tolist()], ids, np.diff(ends, prepend=0), score, second)
         for chunk in chunks:
             if chunk not in self.no:
-                best = n_best(chunk, self.v, min(self.n, 2))
-                ids = best[0][1]
+                best = n_best(chunk.replace(" ", SPACE), self.v, min(self.n, 2))
                 second = best[0][0] - best[1][0] if len(best) > 1 else np.inf
-                self._store(chunk, pack(f"<{len(ids)}i", *ids), best[0][0], second, b"".join([self.table[x] for x in ids]) == decoded(chunk))
+                self._store([chunk], np.array(best[0][1], np.int32), np.array([len(best[0][1])]), [best[0][0]], [second])
 
     def chunks(self, texts: list[str]) -> list[tuple[list[str], list[int]]]:
         """Chunks of each text and their numbers, which hold until the next call."""
         if self.held > self.memory:
             self._clear()
-        parts = [self.split(SPACE + t.replace(SPACE, ESCAPE).replace(" ", SPACE)) if t else [] for t in texts]
+        parts = [self.split(" " + t.replace(SPACE, ESCAPE)) if t else [] for t in texts]
         no = self.no
         new = [c for c in dict.fromkeys(chain.from_iterable(parts)) if c not in no]
         if new:
             self._add(new)
         return [(p, [no[c] for c in p]) for p in parts]
 
-    def encode_all(self, texts: list[str | None]) -> Iterator[tuple | None]:
+    def encode_all(self, texts: Iterable[str | None]) -> Iterator[tuple | None]:
         """``encode`` of each text in turn (None of None), new chunks being searched for runs of texts."""
-        i = 0
-        while i < len(texts):
-            j, size = i, 0
-            while j < len(texts) and (j == i or size + len(texts[j] or "") <= RUN_CHARS):
-                size += len(texts[j] or "")
-                j += 1
-            for t, (parts, own) in zip(texts[i:j], self.chunks(texts[i:j]), strict=True):
+        for run in runs(texts):
+            for t, (parts, own) in zip(run, self.chunks(run), strict=True):
                 yield None if t is None else self._encode(parts, own)
-            i = j
 
     def encode(self, text: str) -> tuple[np.ndarray, list[float], list[dict[int, tuple[int, ...]]], np.ndarray, bool]:
         """Best ids, the scores of the n best, what each changes (chunk: ids), the chunk numbers, and
@@ -387,9 +380,10 @@ class Encoder:
         return self._encode(*self.chunks([text])[0])
 
     def _encode(self, parts: list[str], own: list[int]) -> tuple[np.ndarray, list[float], list[dict[int, tuple[int, ...]]], np.ndarray, bool]:
-        table = self.ids
-        ids = np.frombuffer(b"".join([table[k] for k in own]), "<i4")
         own = np.array(own, np.int64)
+        size = self.size[own]
+        before = np.cumsum(size) - size
+        ids = self.flat[np.repeat(self.at[own] - before, size) + np.arange(int(size.sum()))]
         total = float(self.score[own].sum())
         few: list[int] = []
         if self.n > 1 and len(own):
@@ -410,19 +404,34 @@ class Encoder:
         """What each of the others than the best replaces: (place in the best's ids, how many, by which ids)."""
         if len(changes) < 2:
             return []
-        at = {i for c in changes[1:] for i in c}
-        size = [len(self.ids[k]) // 4 for k in own[: max(at) + 1].tolist()]
-        start = dict.fromkeys(at)
-        place = 0
-        for i, k in enumerate(size):
-            if i in start:
-                start[i] = place
-            place += k
-        return [[(start[i], size[i], c[i]) for i in sorted(c)] for c in changes[1:]]
+        size = self.size[own]
+        start = np.cumsum(size) - size
+        return [[(int(start[i]), int(size[i]), c[i]) for i in sorted(c)] for c in changes[1:]]
 
     def segmentation(self, own: np.ndarray, changes: dict[int, tuple[int, ...]]) -> list[int]:
         """Ids of one of the n best: its changes put into the best."""
-        return [int(x) for i, k in enumerate(own) for x in (changes[i] if i in changes else np.frombuffer(self.ids[k], "<i4"))]
+        return [int(x) for i, k in enumerate(own) for x in (changes[i] if i in changes else self.flat[self.at[k] : self.at[k] + self.size[k]])]
+
+
+def put(held: np.ndarray, n: int, new) -> np.ndarray:
+    """An array of n values in use with more behind them, made longer if need be."""
+    if n + len(new) > len(held):
+        held = np.concatenate([held, np.zeros(max(len(held), len(new)), held.dtype)])
+    held[n : n + len(new)] = new
+    return held
+
+
+def runs(texts: Iterable[str | None]) -> Iterator[list[str | None]]:
+    """Texts in runs of at most RUN_CHARS characters (a longer one is a run of its own)."""
+    run, size = [], 0
+    for t in texts:
+        if run and size + len(t or "") > RUN_CHARS:
+            yield run
+            run, size = [], 0
+        run.append(t)
+        size += len(t or "")
+    if run:
+        yield run
 
 
 def piece_bytes(v: Vocabulary) -> list[bytes]:
@@ -470,8 +479,7 @@ def encoder(spark, model_file: str = TOKENIZER, n: int = 4):
         enc = memory[model_file, n]
         ids, ends, scores, send, exact = [], [0], [], [0], []
         oend, cend, iend, at, size, new = [0], [0], [0], [], [], []
-        texts = text.to_pylist()
-        for t, got in zip(texts, enc.encode_all(texts), strict=True):
+        for t, got in zip(text, enc.encode_all(t.as_py() for t in text), strict=True):
             if got is None:
                 ids.append(np.zeros(0, np.int32))
                 exact.append(None)
@@ -480,7 +488,7 @@ def encoder(spark, model_file: str = TOKENIZER, n: int = 4):
                 ids.append(best)
                 scores += values
                 others = enc.replacements(own, changes)
-                exact.append(decodes(enc, t, best.tolist(), others))
+                exact.append(decodes(enc, t.as_py(), best.tolist(), others))
                 for other in others:
                     for a, k, x in other:
                         at.append(a)

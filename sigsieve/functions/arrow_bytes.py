@@ -25,3 +25,14 @@ def column_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     ends = np.frombuffer(offsets, width)[column.offset : column.offset + n + 1].astype(np.int64)
     raw = np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)
     return raw[ends[0] : ends[-1]], ends - ends[0]
+
+
+#: Rows of an Arrow batch where whole texts go to Python: bounds the buffers on both sides.
+TEXT_ROWS = 1000
+
+
+def text_batches(spark) -> None:
+    """Lowers the session's Arrow batch size (a runtime setting) for columns of whole texts."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= TEXT_ROWS:
+        spark.conf.set(key, str(TEXT_ROWS))

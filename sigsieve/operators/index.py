@@ -8,14 +8,43 @@ gram to a leaf (or none), ``bits`` is a matrix of filters, short tails are lists
 from __future__ import annotations
 
 from collections import defaultdict
+from collections.abc import Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
 
 from sigsieve.functions.hashing import hash_columns
+from sigsieve.functions.windows import spread
 from sigsieve.plans.params import SieveParams
 
 
+class Entries(Sequence):
+    """(sig_id, alt_no, gram, tail) of many alternatives in arrays; reads like a list of tuples."""
+
+    def __init__(self, sig: np.ndarray, alt: np.ndarray, gram: np.ndarray, data: np.ndarray, begin: np.ndarray, end: np.ndarray):
+        size = np.maximum(end - begin, 0)
+        row, nth = spread(size)
+        self.sig, self.alt, self.gram, self.tails, self.at = sig, alt, gram, data[begin[row] + nth].tobytes(), np.concatenate([[0], np.cumsum(size)])
+
+    def __len__(self) -> int:
+        return len(self.sig)
+
+    def __getitem__(self, k):
+        if isinstance(k, slice):
+            return [self[j] for j in range(*k.indices(len(self)))]
+        k = range(len(self))[k]
+        return int(self.sig[k]), int(self.alt[k]), int(self.gram[k]), self.tails[self.at[k] : self.at[k + 1]]
+
+    def __iter__(self):
+        for a in range(0, len(self), 65_536):
+            z = min(a + 65_536, len(self))
+            at = self.at[a : z + 1].tolist()
+            yield from zip(self.sig[a:z].tolist(), self.alt[a:z].tolist(), self.gram[a:z].tolist(), [self.tails[x:y] for x, y in zip(at, at[1:], strict=False)], strict=True)
+
+    def __eq__(self, other) -> bool:
+        return len(self) == len(other) and all(x == y for x, y in zip(self, other, strict=True))
+
+
 @dataclass
 class CompiledIndex:
     params: SieveParams
@@ -30,7 +59,7 @@ class CompiledIndex:
     split_of: np.ndarray  # leaf -> split number or -1
     child_of: np.ndarray  # split x 256 -> leaf or -1
     load: np.ndarray  # tails per leaf
-    entries: list[tuple[int, int, int, bytes]] = field(default_factory=list)  # sig, alt, gram, tail
+    entries: Sequence[tuple[int, int, int, bytes]] = field(default_factory=list)  # sig, alt, gram, tail
     symbols: np.ndarray | None = None
     version: int = 1
     residual: tuple[int, ...] = ()
@@ -83,7 +112,7 @@ def byte_classes(grams: np.ndarray, b: int) -> list[bytes]:
     return [t.tobytes() for t in tables] if b == 1 or share < 0.3 else []
 
 
-def compile_index(entries: list[tuple[int, int, int, bytes]], params: SieveParams, residual=(), version: int = 1) -> CompiledIndex:
+def compile_index(entries: Sequence[tuple[int, int, int, bytes]], params: SieveParams, residual=(), version: int = 1) -> CompiledIndex:
     """Fills leaves from (sig_id, alt_no, gram, tail) and lays them out.
 
     Tails of ``beta`` bytes go to the leaf's filter, shorter ones to its list. A leaf with more
@@ -134,6 +163,6 @@ def compile_index(entries: list[tuple[int, int, int, bytes]], params: SieveParam
     return CompiledIndex(
         params, grams, leaf_of, gram_leaf, np.array(filters, np.uint64).reshape(len(filters), params.bloom_bits // 64), np.array(filter_of, np.int32).reshape(-1),
         np.concatenate([[0], np.cumsum([len(s) for s in shorts])]).astype(np.int64), np.array([len(t) for t in flat], np.int64), short_bytes,
-        np.array(split_of, np.int32).reshape(-1), np.array(children, np.int32).reshape(-1, 256), np.array(load, np.int64), list(entries),
+        np.array(split_of, np.int32).reshape(-1), np.array(children, np.int32).reshape(-1, 256), np.array(load, np.int64), entries if isinstance(entries, Entries) else list(entries),
         None if params.alphabet_map is None else np.array(params.alphabet_map, np.uint8), version, tuple(residual), byte_classes(grams, params.b),
     )

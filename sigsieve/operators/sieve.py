@@ -17,12 +17,15 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from sigsieve.functions.arrow_bytes import column_bytes
+from sigsieve.functions.windows import Windows, slices
 from sigsieve.functions.worker_cache import Tests, kept
-from sigsieve.operators.index import CompiledIndex, compile_index
+from sigsieve.operators.index import CompiledIndex, Entries, compile_index
 from sigsieve.operators.kernel import Counters, Hits, scan
 from sigsieve.plans.params import SieveParams
 
 MAX_INDEX_BYTES = 1 << 30
+#: Items whose hits are held at once.
+GROUP_BYTES = 1 << 20
 
 COUNTERS = T.StructType([T.StructField("candidate", T.BooleanType()), *[T.StructField(c, T.LongType()) for c in Counters.__dataclass_fields__]])
 
@@ -188,12 +191,52 @@ def sieved(items: DataFrame, idx: CompiledIndex, check: Callable[[pa.Array, pa.A
     return items.select(id_col, F.explode(run(F.col(raw_col or text_col), F.col(text_col))).alias("sig_id"))
 
 
-def gram_hits(items: DataFrame, raw_col: str, grams: list[tuple[int, bytes]], b: int) -> DataFrame:
-    """(item, gram, tail): once for every item and stored gram with tail that occurs in it."""
-    beta = max((len(t) for _, t in grams), default=0)
-    idx = compile_index([(0, 0, g, t) for g, t in grams], SieveParams(b=b, beta=beta, max_load=None))
-    marked = items.select(F.monotonically_increasing_id().alias("item"), F.col(raw_col).alias("raw"))
-    return probe(marked, idx, "item", "raw").where("is_indexed").select("item", "gram", "tail").distinct()
+def hit_groups(idx: CompiledIndex, raw: np.ndarray, offsets: np.ndarray):
+    """(first item, bytes, ends, position, item, in a list) of all hits, by runs of about a megabyte of items."""
+    for first, last in slices(np.diff(offsets), GROUP_BYTES):
+        own, ends, h = raw[offsets[first] : offsets[last]], offsets[first : last + 1] - offsets[first], Hits()
+        scan(idx, own, ends, hits=h)
+        if h.position:
+            yield first, own, ends, *(np.concatenate(x) for x in (h.position, h.item, h.in_list))
+
+
+def gram_counts(items: DataFrame, raw_col: str, stored: Windows, b: int) -> np.ndarray:
+    """In how many items each of the windows (a gram with its tail) occurs.
+
+    A task adds up one number a window, so items and places stay where they are.
+    """
+    if not len(stored):
+        return np.zeros(0, np.int64)
+    lengths, full = np.unique(stored.size).tolist(), int(stored.size.max())
+    gram = np.zeros(len(stored), np.int64)
+    for k in range(b):
+        gram = gram << 8 | stored.data[stored.begin + k]
+    none = np.zeros(len(stored), np.int64)
+    idx = compile_index(Entries(none, none, gram, stored.data, stored.begin + b, stored.begin + stored.size), SieveParams(b=b, beta=full - b, max_load=None))
+    idx.entries = []
+    shared = items.sparkSession.sparkContext.broadcast((idx, stored))
+
+    def run(batches):
+        idx, stored = shared.value
+        df = np.zeros(len(stored), np.int64)
+        for batch in batches:
+            for _, own, ends, pos, item, short in hit_groups(idx, *column_bytes(batch.column(0))):
+                seen = []
+                for n in lengths:
+                    at = np.flatnonzero((short | (n == full)) & (pos + n <= ends[item + 1]))
+                    no = stored.find(own, pos[at], np.full(len(at), n))
+                    seen.append((item[at] * len(stored) + no)[no >= 0])
+                np.add.at(df, np.unique(np.concatenate(seen)) % len(stored), 1)
+        some = np.flatnonzero(df)
+        for at in range(0, len(some), 100_000):
+            own = some[at : at + 100_000]
+            yield pa.RecordBatch.from_arrays([pa.array(own), pa.array(df[own])], ["no", "df"])
+
+    got = items.select(raw_col).mapInArrow(run, "no long, df long").groupBy("no").agg(F.sum("df").alias("df")).toArrow()
+    out = np.zeros(len(stored), np.int64)
+    out[got["no"].to_numpy()] = got["df"].to_numpy()
+    shared.unpersist()
+    return out
 
 
 def segment(items: DataFrame, size: int, overlap: int, raw_col: str = "raw") -> DataFrame:

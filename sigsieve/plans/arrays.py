@@ -2,49 +2,90 @@
 
 The same steps and results as :mod:`sigsieve.plans.build`, without its shuffles: rewriting runs in
 parallel on the cluster, everything after it is array work of seconds for hundreds of thousands of
-signatures. Sizes are checked; larger sets, and orders that count data, go the other way.
+signatures. Sizes are checked; larger sets go the other way.
 """
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sigsieve.functions.arrow_bytes import column_bytes
+from sigsieve.functions.windows import Windows, slices, spread
 from sigsieve.operators import grams
+from sigsieve.operators.index import Entries
 from sigsieve.plans.params import SieveParams
 
 MAX_PATTERN_BYTES = 1 << 28
+#: Places that are looked at together.
+PART_PLACES = 1 << 19
+
+
+def counts_data(params: SieveParams) -> bool:
+    return params.order == "qgram_df" or params.occurrence == "rarest"
 
 
 def fits(signatures: DataFrame, params: SieveParams) -> bool:
-    plain = params.order in ("freq", "freq/tf") and params.occurrence == "leftmost" and params.policy in ("balanced", "first") and 1 <= params.b <= 3
+    plain = params.policy in ("balanced", "first") and 1 <= params.b <= 3 and (params.b + params.beta <= 8 or not counts_data(params))
     return plain and (signatures.agg(F.sum(F.octet_length("pattern"))).first()[0] or 0) <= MAX_PATTERN_BYTES
 
 
-def representative_pairs(runs, b: int, beta: int):
-    """unit, gram and place of every representative gram (the leftmost of a unit), with units and bytes."""
-    data, at = column_bytes(runs["bytes"])
-    sig, alt = runs["sig_id"].to_numpy(), runs["alt_no"].to_numpy().astype(np.int64)
-    units, unit = np.unique(np.stack([sig, alt], axis=1), axis=0, return_inverse=True)
-    unit = unit.ravel()
-    size = np.diff(at)
-    places = np.maximum(size - b - beta + 1, 0)
-    owner = np.repeat(np.arange(len(size)), places)
-    p = np.arange(len(owner)) - np.repeat(np.cumsum(places) - places, places) + at[owner]
-    longest = np.lexsort((np.arange(len(size)), -size, unit))
-    short = longest[np.unique(unit[longest], return_index=True)[1]]  # the first longest run of each unit
-    short = short[~np.isin(unit[short], unit[owner])]
-    p, owner = np.concatenate([p, at[short]]), np.concatenate([owner, short])
-    gram = np.zeros(len(p), np.int64)
-    for k in range(b):
-        gram = gram << 8 | data[p + k]
-    _, first = np.unique(unit[owner] << (8 * b) | gram, return_index=True)
-    return units, unit[owner[first]], gram[first], p[first], np.minimum(p[first] + b + beta, at[owner[first] + 1]), data
-
-
-def allocate_arrays(signatures: DataFrame, params: SieveParams, profile: DataFrame | None = None) -> tuple[list[tuple[int, int, int, bytes]], list[int], int, int]:
+class Places:
+    """The places of all grams that may stand for a unit (an alternative), part by part.
+
+    ``data``, ``at``: bytes of all runs in order of unit; ``sig``, ``alt``: the units. A part holds whole units.
+    """
+
+    def __init__(self, runs, b: int, beta: int):
+        self.b, self.beta, (self.data, self.at) = b, beta, column_bytes(runs["bytes"])
+        sig, alt = runs["sig_id"].to_numpy(), runs["alt_no"].to_numpy()
+        first = np.r_[True, (sig[1:] != sig[:-1]) | (alt[1:] != alt[:-1])]
+        self.unit, start = np.cumsum(first) - 1, np.flatnonzero(first)
+        self.sig, self.alt, self.start = sig[start], alt[start].astype(np.int64), np.r_[start, len(sig)]
+        self.places = np.add.reduceat(np.maximum(np.diff(self.at) - b - beta + 1, 0), start)
+
+    def parts(self):
+        """(unit, place, bytes of gram and tail) in order of unit and place; the head of a unit's longest run where no other is."""
+        for a, z in slices(self.places + 1, PART_PLACES):
+            lo, hi = self.start[a], self.start[z]
+            at, size, unit = self.at[lo:hi], np.diff(self.at[lo : hi + 1]), self.unit[lo:hi]
+            owner, nth = spread(np.maximum(size - self.b - self.beta + 1, 0))
+            p = at[owner] + nth
+            longest = np.lexsort((np.arange(len(size)), -size, unit))
+            short = longest[np.unique(unit[longest], return_index=True)[1]]  # the first longest run of each unit
+            short = short[self.places[unit[short]] == 0]
+            p, owner = np.concatenate([p, at[short]]), np.concatenate([owner, short])
+            yield unit[owner], p, np.minimum(self.b + self.beta, at[owner] + size[owner] - p)
+
+    def codes(self, p: np.ndarray, n: int) -> np.ndarray:
+        """n bytes (at most eight) from each place as a number."""
+        out = np.zeros(len(p), np.uint64)
+        for k in range(n):
+            out = out << np.uint64(8) | self.data[p + k]
+        return out
+
+    def counted(self, sample: DataFrame, raw_col: str) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+        """By length: sorted codes of all grams with tails, and in how many sampled items each occurs."""
+        from sigsieve.operators.sieve import gram_counts
+
+        known: dict[int, np.ndarray] = {}
+        for _, p, size in self.parts():
+            for n in np.unique(size).tolist():
+                known[n] = np.union1d(known.get(n, np.zeros(0, np.uint64)), self.codes(p[size == n], n))
+        spelt = [np.ascontiguousarray(c.astype(">u8")).view(np.uint8).reshape(-1, 8)[:, 8 - n :].ravel() for n, c in known.items()]
+        size = np.concatenate([np.full(len(c), n) for n, c in known.items()])
+        stored = Windows(np.concatenate(spelt), np.cumsum(size) - size, size)
+        df, out, at = gram_counts(sample, raw_col, stored, self.b)[stored.no], {}, 0
+        for n, c in known.items():
+            out[n] = c, df[at : at + len(c)]
+            at += len(c)
+        return out
+
+
+def allocate_arrays(signatures: DataFrame, params: SieveParams, profile: DataFrame | None = None, sample: DataFrame | None = None, raw_col: str = "raw") -> tuple[Sequence[tuple[int, int, int, bytes]], list[int], int, int]:
     """(entries, residual signatures, grams of the forward cover, grams kept)."""
     b = params.b
     runs = grams.signature_runs(signatures, params).toArrow().sort_by([("sig_id", "ascending"), ("alt_no", "ascending"), ("run_no", "ascending")]).combine_chunks()
@@ -52,27 +93,48 @@ def allocate_arrays(signatures: DataFrame, params: SieveParams, profile: DataFra
     residual = np.setdiff1d(ids, runs["sig_id"].to_numpy()).tolist()
     if not runs.num_rows:
         return [], residual, 0, 0
-    units, unit, gram, place, end, data = representative_pairs(runs, b, params.beta)
-    freq = np.bincount(gram, minlength=256**b)
+    every_place = Places(runs, b, params.beta)
+    counted = every_place.counted(sample, raw_col) if counts_data(params) else {}
+    freq, cost, parts = np.zeros(256**b, np.int64), np.zeros(256**b), []
+    for unit, place, size in every_place.parts():
+        gram = every_place.codes(place, b).astype(np.int64)
+        df = np.zeros(len(place), np.int64)
+        for n, (codes, items) in counted.items():
+            some = np.flatnonzero(size == n)
+            df[some] = items[np.searchsorted(codes, every_place.codes(place[some], n))]
+        order = np.lexsort((place, df if params.occurrence == "rarest" else place, gram, unit))
+        unit, gram, place, size, df = (x[order] for x in (unit, gram, place, size, df))
+        best = np.r_[True, (unit[1:] != unit[:-1]) | (gram[1:] != gram[:-1])]  # one place of each gram of a unit
+        unit, gram, place, size, df = (x[best] for x in (unit, gram, place, size, df))
+        freq += np.bincount(gram, minlength=256**b)
+        cost += np.bincount(gram, weights=df, minlength=256**b)
+        parts.append([x.astype(np.int32) for x in (unit, gram)] + [place.astype(np.int64 if len(every_place.data) >> 31 else np.int32), size.astype(np.int8 if params.b + params.beta < 128 else np.int32)])
     weight = freq.astype(float)
     if params.order == "freq/tf":
         tf = profile.where(F.col("gram") < 256**b).toArrow()
         weight[tf["gram"].to_numpy()] /= 1.0 + tf["tf"].to_numpy()
+    elif params.order == "qgram_df":
+        weight /= 1.0 + cost
     every = np.flatnonzero(freq)
     ranked = every[np.lexsort((every, -weight[every]))]
-    rank = np.full(256**b, len(ranked))
+    rank = np.full(256**b, len(ranked), np.int32)
     rank[ranked] = np.arange(len(ranked))
-    order = np.lexsort((rank[gram], unit))
-    unit, gram, place, end = unit[order], gram[order], place[order], end[order]
-    start = np.flatnonzero(np.r_[True, unit[1:] != unit[:-1]])
-    nth = np.arange(len(unit)) - np.repeat(start, np.diff(np.r_[start, len(unit)]))
     cover = np.zeros(256**b, bool)
-    cover[gram[nth < params.gamma]] = True
+    for part in parts:
+        order = np.lexsort((rank[part[1]], part[0]))
+        part[:] = [x[order] for x in part]
+        unit, gram = part[:2]
+        start = np.flatnonzero(np.r_[True, unit[1:] != unit[:-1]])
+        nth = np.arange(len(unit)) - np.repeat(start, np.diff(np.r_[start, len(unit)]))
+        cover[gram[nth < params.gamma]] = True
     n_forward = int(cover.sum())
-    some = cover[gram]
-    unit, gram, place, end = unit[some], gram[some], place[some], end[some]
+    for part in parts:
+        some = cover[part[1]]
+        part[:] = [x[some] for x in part]
+    unit, gram, place, size_ = (np.concatenate(x) for x in zip(*parts, strict=True))
+    parts.clear()
     if params.refine:
-        has = np.bincount(unit, minlength=len(units))
+        has = np.bincount(unit, minlength=len(every_place.sig))
         need = np.minimum(has, params.gamma)
         by = np.argsort(rank[gram], kind="stable")
         edge = np.flatnonzero(np.r_[True, np.diff(rank[gram[by]]) != 0, True])
@@ -82,7 +144,7 @@ def allocate_arrays(signatures: DataFrame, params: SieveParams, profile: DataFra
                 has[members] -= 1
                 cover[gram[by[edge[k]]]] = False
         some = cover[gram]
-        unit, gram, place, end = unit[some], gram[some], place[some], end[some]
+        unit, gram, place, size_ = unit[some], gram[some], place[some], size_[some]
     start = np.flatnonzero(np.r_[True, unit[1:] != unit[:-1]])
     size = np.diff(np.r_[start, len(unit)])
     chosen = start.copy()  # pairs of a unit lie in order of rank
@@ -96,7 +158,6 @@ def allocate_arrays(signatures: DataFrame, params: SieveParams, profile: DataFra
                 k = int(load[own].argmin())
                 load[own[k]] += 1
                 chosen[u] = s + k
-    raw = data.tobytes()
-    keys = units[unit[chosen]].tolist()
-    entries = [(s, a, g, raw[p + b : e]) for (s, a), g, p, e in zip(keys, gram[chosen].tolist(), place[chosen].tolist(), end[chosen].tolist(), strict=True)]
+    unit, begin = unit[chosen], place[chosen].astype(np.int64)
+    entries = Entries(every_place.sig[unit], every_place.alt[unit], gram[chosen].astype(np.int64), every_place.data, begin + b, begin + size_[chosen])
     return entries, residual, n_forward, int(cover.sum())

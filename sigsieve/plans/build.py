@@ -58,10 +58,19 @@ def qgram_frequency(rs: DataFrame, items: DataFrame, raw_col: str, b: int) -> Da
     The signatures' own q-grams are the index, so the sample is scanned once by the kernel and
     only hits come out.
     """
-    from sigsieve.operators.sieve import gram_hits
+    import numpy as np
+    import pyarrow as pa
 
-    entries = rs.select("gram", "tail").distinct()
-    return gram_hits(items, raw_col, [(r.gram, bytes(r.tail)) for r in entries.collect()], b).groupBy("gram", "tail").agg(F.count(F.lit(1)).alias("df"))
+    from sigsieve.functions.arrow_bytes import column_bytes
+    from sigsieve.functions.windows import Windows
+    from sigsieve.operators.sieve import gram_counts
+
+    own = rs.select("gram", "tail").distinct().toArrow().combine_chunks()
+    spelt = [g.to_bytes(max(b, 1), "big")[-b:] + t if b else t for g, t in zip(own["gram"].to_pylist(), own["tail"].to_pylist(), strict=True)]
+    data, at = column_bytes(pa.array(spelt, pa.large_binary()))
+    stored = Windows(data, at[:-1], np.diff(at))
+    counts = gram_counts(items, raw_col, stored, b)[stored.no] if len(spelt) else np.zeros(0, np.int64)
+    return rs.sparkSession.createDataFrame(own.append_column("df", pa.array(counts)).select(["gram", "tail", "df"]), "gram long, tail binary, df long").where("df > 0")
 
 
 def construct(signatures: DataFrame, params: SieveParams = SieveParams(), profile: DataFrame | None = None, sample: DataFrame | None = None, raw_col: str = "raw") -> Construction:
@@ -113,10 +122,10 @@ def build_counted(signatures: DataFrame, params: SieveParams = SieveParams(), ve
     allows it, else by plans that are released again."""
     from sigsieve.plans import arrays
 
-    if params.order == "freq/tf" and data.get("profile") is None:
+    if params.order == "freq/tf" and data.get("profile") is None or arrays.counts_data(params) and data.get("sample") is None:
         raise ValueError("this order needs a profile or a sample of the data")
     if arrays.fits(signatures, params):
-        entries, residual, n_forward, n_kept = arrays.allocate_arrays(signatures, params, data.get("profile"))
+        entries, residual, n_forward, n_kept = arrays.allocate_arrays(signatures, params, **data)
         return compile_entries(entries, params, residual, version), n_forward, n_kept
     built = construct(signatures, params, **data)
     return built.release().compile(version), built.n_forward, len(built.kept)

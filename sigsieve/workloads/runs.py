@@ -11,6 +11,7 @@ import time
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from sigsieve.functions.arrow_bytes import text_batches
 from sigsieve.measures.accuracy import index_stats, scan_counters
 from sigsieve.measures.cost_model import cache_proxies
 from sigsieve.operators.grams import gram_profile
@@ -36,10 +37,15 @@ def rates(c: dict[str, float]) -> dict[str, float]:
     }
 
 
-def measure(items: DataFrame, signatures: DataFrame, params: SieveParams, raw_col: str = "text", **data) -> dict[str, float]:
+def scanned(items: DataFrame) -> DataFrame:
+    """Items without their bytes, which a cache would hold beside the same text."""
+    return items.select("item_id", "text", "n_bytes")
+
+
+def measure(items: DataFrame, signatures: DataFrame, params: SieveParams, raw_col: str = "text", sample_col: str = "raw", **data) -> dict[str, float]:
     """Construction and one counted scan."""
     t = time.perf_counter()
-    idx, n_forward, n_kept = build_counted(signatures, params, **data)
+    idx, n_forward, n_kept = build_counted(signatures, params, **data, raw_col=sample_col)
     seconds = time.perf_counter() - t
     c = scan_counters(items, idx, raw_col)
     own = rates(c) | index_stats(idx) | cache_proxies(c, idx.memory())
@@ -168,17 +174,18 @@ def sweep_balance(spark, sf_dir, n: int = 1500) -> DataFrame:
 
 def sweep_data_conscious(spark, sf_dir) -> DataFrame:
     """Profile on one half of the documents, rates on the other half and on pages."""
+    text_batches(spark)
     sigs = families.passage_literal(spark, sf_dir).persist()
-    prose = corpora.prose(spark, sf_dir).persist()
+    prose = scanned(corpora.prose(spark, sf_dir)).persist()
     half = F.col("item_id").cast("long") % 2
-    known, other, drift = prose.where(half == 0), prose.where(half == 1), corpora.html(spark, sf_dir)
-    profile = gram_profile(known, "raw").persist()
+    known, other, drift = prose.where(half == 0), prose.where(half == 1), scanned(corpora.html(spark, sf_dir))
+    profile = gram_profile(known, "text").persist()
     rows = []
     for beta in (4, 6):
         for order, more in (("freq", {}), ("freq/tf", {}), ("qgram_df", {"occurrence": "rarest"})):
             p = SieveParams(beta=beta, order=order, **more)
             for corpus, items in (("other half", other), ("pages", drift)):
-                rows += _point("data_conscious", corpus, "passage_literal", {"beta": beta, "order": order}, measure(items, sigs, p, profile=profile, sample=known))
+                rows += _point("data_conscious", corpus, "passage_literal", {"beta": beta, "order": order}, measure(items, sigs, p, profile=profile, sample=known, sample_col="text"))
     return frame(spark, rows)
 
 

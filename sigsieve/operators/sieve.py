@@ -17,9 +17,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from sigsieve.functions.arrow_bytes import column_bytes
-from sigsieve.functions.windows import Windows, slices
+from sigsieve.functions.windows import Windows, slices, spread
 from sigsieve.functions.worker_cache import Tests, kept
-from sigsieve.operators.index import CompiledIndex, Entries, compile_index
+from sigsieve.operators.grams import other_run, signature_runs, unit_runs
+from sigsieve.operators.index import CompiledIndex, Entries, compile_index, map_symbols
 from sigsieve.operators.kernel import Counters, Hits, scan
 from sigsieve.plans.params import SieveParams
 
@@ -126,43 +127,98 @@ def probe(items: DataFrame, idx: CompiledIndex, id_col: str = "item_id", raw_col
     return items.select(F.col(id_col).alias("id"), F.col(raw_col).alias("raw")).mapInArrow(run, schema).withColumnRenamed("id", id_col)
 
 
+class Hints:
+    """What a hit may stand for: from its gram and tail to the runs that hold them, and to whose they are.
+
+    A run is known by its bytes and by the gram's place in it, so signatures that share gram and tail
+    are told apart by one look-up for each length and place, however many share them.
+    """
+
+    def __init__(self, idx: CompiledIndex, runs: pa.Table):
+        b = idx.params.b
+        spelt, chosen, off, sigs, also = [], [], [], [], {}
+        mapped = (lambda x: map_symbols(x, idx.symbols)) if idx.symbols is not None else (lambda x: x)
+        units, (sig, own) = unit_runs(runs), (None, {})
+        for s, a, g, t in idx.entries if isinstance(idx.entries, Entries) else sorted(idx.entries):
+            while units is not None and (sig is None or sig < s):
+                sig, own = next(units, (s, {}))
+                units = units if own else None
+            key, alternative = g.to_bytes(max(b, 1), "big")[-b:] + t if b else t, own.get(a, ()) if sig == s else ()
+            run = max((x for x in alternative if key in mapped(x)), key=len, default=None)
+            if run is not None and len(own) == 1 and (more := other_run(alternative, run)):
+                also[s] = more
+            run = key if run is None else mapped(run)
+            spelt.append(key)
+            chosen.append(run)
+            off.append(run.find(key))
+            sigs.append(s)
+        self.also = also
+        data, at = column_bytes(pa.array(spelt, pa.large_binary()))
+        self.keys = Windows(data, at[:-1], np.diff(at))
+        data, at = column_bytes(pa.array(chosen, pa.large_binary()))
+        self.runs = Windows(data, at[:-1], np.diff(at))
+        del spelt, chosen
+        off = np.array(off, np.int64)
+        shapes = np.unique(np.stack([self.keys.no, off, np.diff(at)], axis=1), axis=0)  # by key: a run's place of the key, and its length
+        self.shape_at = np.searchsorted(shapes[:, 0], np.arange(len(self.keys) + 1))
+        self.shapes = shapes[:, 1:].astype(np.int32)
+        order = np.lexsort((off, self.runs.no))
+        self.owner_run, self.owner_off, self.owner_sig = self.runs.no[order], off[order], np.array(sigs, np.int64)[order]
+        self.owner_code = self.owner_run << 32 | self.owner_off
+        del self.keys.no, self.runs.no, self.owner_run, self.owner_off
+        self.lengths, self.full = np.unique(self.keys.size).tolist(), b + idx.params.beta
+
+    def pairs(self, raw: np.ndarray, ends: np.ndarray, pos: np.ndarray, item: np.ndarray, short: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(item, sig_id), each once, of all runs around hits."""
+        found = [np.zeros((0, 2), np.int64)]
+        for n in self.lengths:
+            at = np.flatnonzero((short | (n == self.full)) & (pos + n <= ends[item + 1]))
+            key = self.keys.find(raw, pos[at], np.full(len(at), n))
+            at, key = at[key >= 0], key[key >= 0]
+            many = self.shape_at[key + 1] - self.shape_at[key]
+            for a, z in slices(many, 262_144):
+                row, nth = spread(many[a:z])
+                off, size = self.shapes[self.shape_at[key[a:z][row]] + nth].T.astype(np.int64)
+                i, begin = item[at[a:z][row]], pos[at[a:z][row]] - off
+                inside = (begin >= ends[i]) & (begin + size <= ends[i + 1])
+                i, begin, size, off = i[inside], begin[inside], size[inside], off[inside]
+                run = self.runs.find(raw, begin, size)
+                code, i = (run << 32 | off)[run >= 0], i[run >= 0]
+                lo = np.searchsorted(self.owner_code, code)
+                row, nth = spread(np.searchsorted(self.owner_code, code, "right") - lo)
+                found.append(np.unique(np.stack([i[row], self.owner_sig[lo[row] + nth]], axis=1), axis=0))
+        return np.unique(np.concatenate(found), axis=0).T
+
+
 def hinted(items: DataFrame, signatures: DataFrame, idx: CompiledIndex, id_col: str = "item_id", text_col: str = "text", raw_col: str | None = None) -> DataFrame:
     """(id, sig_id): the sieve and the check of what each hit may stand for, in one scalar function.
 
-    Each hit names its few signatures, which are searched in the item at once. So nothing is joined, no
-    text is shuffled, native filters go below it, and the cost doesn't grow with all signatures.
+    Each hit names the signatures of which a whole run lies around it; they are searched in the item at once. So nothing
+    is joined, no text is shuffled, native filters go below it, and the cost doesn't grow with all signatures.
     """
     from sigsieve.operators.verify import signature_tests
 
     spark, token = items.sparkSession, uuid.uuid4().hex
-    owners: dict[tuple[int, bytes], list[int]] = {}
-    for s, _, g, t in idx.entries:
-        own = owners.setdefault((g, t), [])
-        if s not in own:
-            own.append(s)
-    shared, named = broadcast_index(spark, idx), spark.sparkContext.broadcast((owners, signature_tests(signatures)))
-    b, beta = idx.params.b, idx.params.beta
+    runs = signature_runs(signatures, idx.params).toArrow().sort_by([("sig_id", "ascending"), ("alt_no", "ascending"), ("run_no", "ascending")])
+    hints = Hints(idx, runs)
+    also, hints.also = hints.also, None
+    shared, named = broadcast_index(spark, idx), spark.sparkContext.broadcast((hints, signature_tests(signatures, also)))
+    del runs, hints, also
 
     @F.arrow_udf(T.ArrayType(T.LongType()))
     def run(raw: pa.Array, text: pa.Array) -> pa.Array:
-        index, owners = shared.value, named.value[0]
+        index, hints = shared.value, named.value[0]
         test = kept(token, lambda: Tests(named.value[1]))
         data, offsets = column_bytes(raw)
-        h, found = Hits(), [[] for _ in range(len(raw))]
-        scan(index, data, offsets, hits=h)
-        if h.position:
-            pos, item, lists = (np.concatenate(x) for x in (h.position, h.item, h.in_list))
-            asked = set()
-            for p, i, short in zip(pos.tolist(), item.tolist(), lists.tolist(), strict=True):
-                own = data[p : min(p + b + beta, offsets[i + 1])]
-                own = (own if index.symbols is None else index.symbols[own]).tobytes()
-                g, t = int.from_bytes(own[:b], "big"), own[b:]
-                for k in range(len(t) + 1) if short else (len(t),):
-                    asked.update((i, s) for s in owners.get((g, t[:k]), ()))
-            texts = {i: text[i].as_py() for i in {i for i, _ in asked}}
-            for i, s in sorted(asked):
-                if texts[i] is not None and s in test.rows and test(s, texts[i]):
-                    found[i].append(s)
+        found = [[] for _ in range(len(raw))]
+        for first, own, ends, pos, item, short in hit_groups(index, data, offsets):
+            who, sig = hints.pairs(own if index.symbols is None else index.symbols[own], ends, pos, item, short)
+            known = np.isin(sig, test.rows.ids)
+            who, sig = who[known], sig[known]
+            start = np.flatnonzero(np.r_[True, who[1:] != who[:-1]]) if len(who) else []
+            for a, z in zip(start, [*start[1:], len(who)], strict=True):
+                i = int(who[a])
+                found[first + i] = test.all_of(sig[a:z].tolist(), text[first + i].as_py(), own[ends[i] : ends[i + 1]].tobytes())
         return pa.array(found, pa.list_(pa.int64()))
 
     return items.select(id_col, F.explode(run(F.col(raw_col or text_col), F.col(text_col))).alias("sig_id"))

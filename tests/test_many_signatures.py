@@ -5,16 +5,18 @@ import tracemalloc
 import numpy as np
 import pytest
 
+from sigsieve.functions.arrow_bytes import column_bytes
 from sigsieve.functions.windows import Windows
 from sigsieve.functions import worker_cache
 from sigsieve.functions.worker_cache import SignatureRows
 from sigsieve.operators.baselines import Automaton
-from sigsieve.operators.grams import gram_profile
+from sigsieve.operators.grams import gram_profile, signature_runs
 from sigsieve.operators.index import compile_index
-from sigsieve.operators.sieve import gram_counts, hit_groups
+from sigsieve.operators.sieve import Hints, gram_counts, hit_groups
 from sigsieve.operators.verify import verify
 from sigsieve.plans.arrays import allocate_arrays, fits
-from sigsieve.plans.build import construct
+from sigsieve.plans.build import build_index, construct
+from sigsieve.plans.match import match
 from sigsieve.plans.params import SieveParams
 from sigsieve.sources import corpora, families
 
@@ -91,3 +93,18 @@ def test_counting_grams_holds_no_hit_for_long():
     idx = compile_index(entries, SieveParams(max_load=None))
     n, mb = peak_mb(lambda: sum(len(g[3]) for g in hit_groups(idx, text, ends)))
     assert n == sum(len(range(e - s - 7)) for s, e in zip(ends, ends[1:], strict=False)) and mb < 250
+
+
+def test_hits_name_signatures_by_whole_runs(spark):
+    """Thousands share gram and tail; each item is tested for its own, not for all of them."""
+    sigs = spark.createDataFrame([(k, "f", "literal", f"aaaaaaaa{k:05d}", "") for k in range(4000)] + [(9000, "f", "regex", "(xx|yy)aaaaaaaa00007", ""), (9001, "f", "regex", "aaaaaaaa00009.{2}zz", ""), (9002, "f", "literal", "aa", "")], families.SCHEMA)
+    items = spark.createDataFrame([(str(k), f"<aaaaaaaa{k:05d}>" * 3) for k in range(0, 6000, 3)] + [("x", "yyaaaaaaaa00007"), ("y", "aaaaaaaa00009 zzz"), ("z", None), ("w", "aaaaaaaa00009::zz")], "item_id string, text string").coalesce(1)
+    idx = build_index(sigs, SieveParams())
+    hints = Hints(idx, signature_runs(sigs, idx.params).toArrow().sort_by([("sig_id", "ascending"), ("alt_no", "ascending"), ("run_no", "ascending")]))
+    raw, ends = column_bytes(items.where("text is not null").select("text").toArrow()["text"])
+    asked = sum(len(hints.pairs(own, e, p, i, s)[0]) for _, own, e, p, i, s in hit_groups(idx, raw, ends))
+    want = sorted(map(tuple, verify(items, sigs, "rlike").collect()))
+    assert len(want) <= asked <= len(want) + 10
+    assert sorted(map(tuple, match(items, sigs, SieveParams(), leaf_hints=True).collect())) == want
+    upper = tuple(c - 32 if 97 <= c <= 122 else c for c in range(256))
+    assert sorted(map(tuple, match(items, sigs, SieveParams(alphabet_map=upper), leaf_hints=True).collect())) == want

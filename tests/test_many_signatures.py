@@ -9,9 +9,10 @@ from sigsieve.functions.arrow_bytes import column_bytes
 from sigsieve.functions.windows import Windows
 from sigsieve.functions import worker_cache
 from sigsieve.functions.worker_cache import SignatureRows
+from sigsieve.operators import sieve
 from sigsieve.operators.baselines import Automaton
 from sigsieve.operators.grams import gram_profile, signature_runs
-from sigsieve.operators.index import compile_index
+from sigsieve.operators.index import Entries, compile_index
 from sigsieve.operators.sieve import Hints, gram_counts, hit_groups
 from sigsieve.operators.verify import verify
 from sigsieve.plans.arrays import allocate_arrays, fits
@@ -108,3 +109,16 @@ def test_hits_name_signatures_by_whole_runs(spark):
     assert sorted(map(tuple, match(items, sigs, SieveParams(), leaf_hints=True).collect())) == want
     upper = tuple(c - 32 if 97 <= c <= 122 else c for c in range(256))
     assert sorted(map(tuple, match(items, sigs, SieveParams(alphabet_map=upper), leaf_hints=True).collect())) == want
+
+
+def test_entries_of_many_signatures_lie_in_arrays(spark):
+    """The driver held a tuple and a row object for each signature and gram of the orders that count data."""
+    n = 20_000
+    sigs = spark.range(n).selectExpr("id sig_id", "'f' family", "'regex' dialect", "concat('(for|by) Customer\\\\#', lpad(id, 9, '0'), '( of|;|$)') pattern", "'' flags")
+    items = spark.range(0, n, 7).selectExpr("cast(id as string) item_id", "concat('order for Customer#', lpad(id, 9, '0'), ' of X') text")
+    p = SieveParams(beta=4, order="qgram_df", occurrence="rarest", encoding="utf-8")
+    assert fits(sigs, p)
+    entries, residual, _, _ = allocate_arrays(sigs, p, sample=items, raw_col="text")
+    assert isinstance(entries, Entries) and len(entries) == n and not residual
+    assert sum(x.nbytes for x in (entries.sig, entries.alt, entries.gram, entries.at)) + len(entries.tails) < 50 * n
+    assert entries[-1] == list(entries)[-1] and entries == list(entries)

@@ -122,3 +122,10 @@ def test_entries_of_many_signatures_lie_in_arrays(spark):
     assert isinstance(entries, Entries) and len(entries) == n and not residual
     assert sum(x.nbytes for x in (entries.sig, entries.alt, entries.gram, entries.at)) + len(entries.tails) < 50 * n
     assert entries[-1] == list(entries)[-1] and entries == list(entries)
+
+
+def test_counting_the_sample_makes_no_row_of_a_hit(spark, monkeypatch):
+    items, sigs = corpora.notes(spark, DIR), families.entities(spark, DIR)
+    monkeypatch.setattr(sieve, "probe", None)
+    got = match(items, sigs, SieveParams(beta=4, encoding="utf-8", order="qgram_df", occurrence="rarest"), leaf_hints=True, sample=items)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, verify(items, sigs, "rlike").collect()))

@@ -5,6 +5,8 @@ from __future__ import annotations
 import numpy as np
 
 PRIME = np.uint64(0x100000001B3)
+#: Places that are looked up together.
+BLOCK = 1 << 18
 
 
 def spread(many: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -13,6 +15,12 @@ def spread(many: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return row, np.arange(len(row)) - np.repeat(np.cumsum(many) - many, many)
 
 
+def distinct(x: np.ndarray) -> np.ndarray:
+    """The distinct numbers, sorted: by sorting, which takes a fraction of the time of np.unique's hash table."""
+    x = np.sort(x)
+    return x[np.concatenate([[True], x[1:] != x[:-1]])] if len(x) else x
+
+
 def slices(many: np.ndarray, limit: int):
     """Runs of rows with at most ``limit`` copies together (a larger row is a run of its own)."""
     ends, at = np.cumsum(many), 0
@@ -29,10 +37,14 @@ def _live(size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return order, np.searchsorted(-size[order], -np.arange(int(size.max(initial=0))), "left")
 
 
+def _first(size, seed: int):
+    return (size + np.uint64(seed << 32)) * np.uint64(0x9E3779B97F4A7C15)
+
+
 def window_hash(raw: np.ndarray, begin: np.ndarray, size: np.ndarray, seed: int = 0) -> np.ndarray:
     """A 64-bit hash of raw[begin:begin + size] for each pair."""
     order, live = _live(size)
-    begin, h = begin[order], (size[order].astype(np.uint64) + np.uint64(seed << 32)) * np.uint64(0x9E3779B97F4A7C15)
+    begin, h = begin[order], _first(size[order].astype(np.uint64), seed)
     for k, n in enumerate(live):
         h[:n] = (h[:n] ^ raw[begin[:n] + k]) * PRIME
     out = np.empty(len(h), np.uint64)
@@ -83,3 +95,34 @@ class Windows:
         some = some[same_bytes(raw, begin[some], self.data, self.begin[at[some]], size[some])]
         out[some] = at[some]
         return out
+
+    def table(self) -> tuple[np.ndarray, np.ndarray]:
+        """By the last bits of a hash: one string that has them (or -1), and whether there is one."""
+        bits = max(10, (8 * len(self)).bit_length())
+        one = np.full(1 << bits, -1, np.int32)
+        one[(self.hashes & np.uint64(len(one) - 1)).astype(np.int64)] = np.arange(len(self))
+        return one, one >= 0
+
+    def everywhere(self, raw: np.ndarray, n: int, table: tuple[np.ndarray, np.ndarray]):
+        """(places, numbers), block by block, of all the strings of n bytes in a text: the hash of every place
+        is computed at once, and its last bits tell where to look further."""
+        one, some = table
+        last, total = np.uint64(len(one) - 1), len(raw) - n + 1
+        for start in range(0, total, BLOCK):
+            m = min(BLOCK, total - start)
+            h = np.full(m, _first(np.full(1, n, np.uint64), self.seed)[0])
+            for k in range(n):
+                h ^= raw[start + k : start + k + m]
+                h *= PRIME
+            h ^= h >> np.uint64(29)
+            slot = (h & last).view(np.int64)
+            at = np.flatnonzero(some[slot])
+            h, no = h[at], one[slot[at]].astype(np.int64)
+            other = np.flatnonzero(self.hashes[no] != h)  # slots that several share
+            no[other] = np.minimum(np.searchsorted(self.hashes, h[other]), len(self) - 1)
+            ok = (self.hashes[no] == h) & (self.size[no] == n)
+            at, no = at[ok] + start, no[ok]
+            same, begin = np.ones(len(at), bool), self.begin[no]
+            for k in range(n):
+                same &= raw[at + k] == self.data[begin + k]
+            yield at[same], no[same]

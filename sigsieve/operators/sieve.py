@@ -17,12 +17,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from sigsieve.functions.arrow_bytes import column_bytes
-from sigsieve.functions.windows import Windows, slices, spread
+from sigsieve.functions.windows import Windows, distinct, slices, spread
 from sigsieve.functions.worker_cache import Tests, kept
 from sigsieve.operators.grams import other_run, signature_runs, unit_runs
-from sigsieve.operators.index import CompiledIndex, Entries, compile_index, map_symbols
+from sigsieve.operators.index import CompiledIndex, Entries, map_symbols
 from sigsieve.operators.kernel import Counters, Hits, scan
-from sigsieve.plans.params import SieveParams
 
 MAX_INDEX_BYTES = 1 << 30
 #: Items whose hits are held at once.
@@ -127,6 +126,14 @@ def probe(items: DataFrame, idx: CompiledIndex, id_col: str = "item_id", raw_col
     return items.select(F.col(id_col).alias("id"), F.col(raw_col).alias("raw")).mapInArrow(run, schema).withColumnRenamed("id", id_col)
 
 
+def distinct_pairs(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    order = np.lexsort((b, a))
+    a, b = a[order], b[order]
+    first = np.ones(len(a), bool)
+    first[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+    return a[first], b[first]
+
+
 class Hints:
     """What a hit may stand for: from its gram and tail to the runs that hold them, and to whose they are.
 
@@ -170,7 +177,7 @@ class Hints:
 
     def pairs(self, raw: np.ndarray, ends: np.ndarray, pos: np.ndarray, item: np.ndarray, short: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(item, sig_id), each once, of all runs around hits."""
-        found = [np.zeros((0, 2), np.int64)]
+        found = [(np.zeros(0, np.int64), np.zeros(0, np.int64))]
         for n in self.lengths:
             at = np.flatnonzero((short | (n == self.full)) & (pos + n <= ends[item + 1]))
             key = self.keys.find(raw, pos[at], np.full(len(at), n))
@@ -186,8 +193,8 @@ class Hints:
                 code, i = (run << 32 | off)[run >= 0], i[run >= 0]
                 lo = np.searchsorted(self.owner_code, code)
                 row, nth = spread(np.searchsorted(self.owner_code, code, "right") - lo)
-                found.append(np.unique(np.stack([i[row], self.owner_sig[lo[row] + nth]], axis=1), axis=0))
-        return np.unique(np.concatenate(found), axis=0).T
+                found.append(distinct_pairs(i[row], self.owner_sig[lo[row] + nth]))
+        return distinct_pairs(*map(np.concatenate, zip(*found, strict=True)))
 
 
 def hinted(items: DataFrame, signatures: DataFrame, idx: CompiledIndex, id_col: str = "item_id", text_col: str = "text", raw_col: str | None = None) -> DataFrame:
@@ -213,7 +220,7 @@ def hinted(items: DataFrame, signatures: DataFrame, idx: CompiledIndex, id_col:
         found = [[] for _ in range(len(raw))]
         for first, own, ends, pos, item, short in hit_groups(index, data, offsets):
             who, sig = hints.pairs(own if index.symbols is None else index.symbols[own], ends, pos, item, short)
-            known = np.isin(sig, test.rows.ids)
+            known = test.rows.known(sig)
             who, sig = who[known], sig[known]
             start = np.flatnonzero(np.r_[True, who[1:] != who[:-1]]) if len(who) else []
             for a, z in zip(start, [*start[1:], len(who)], strict=True):
@@ -256,33 +263,32 @@ def hit_groups(idx: CompiledIndex, raw: np.ndarray, offsets: np.ndarray):
             yield first, own, ends, *(np.concatenate(x) for x in (h.position, h.item, h.in_list))
 
 
-def gram_counts(items: DataFrame, raw_col: str, stored: Windows, b: int) -> np.ndarray:
+def gram_counts(items: DataFrame, raw_col: str, stored: Windows, b: int = 0) -> np.ndarray:
     """In how many items each of the windows (a gram with its tail) occurs.
 
-    A task adds up one number a window, so items and places stay where they are.
+    A task adds up one number a window, so items and places stay where they are. Nearly every item has
+    some, so places are looked up in one table instead of by leaf and filter, whatever the ``b`` bytes of a gram.
     """
     if not len(stored):
         return np.zeros(0, np.int64)
-    lengths, full = np.unique(stored.size).tolist(), int(stored.size.max())
-    gram = np.zeros(len(stored), np.int64)
-    for k in range(b):
-        gram = gram << 8 | stored.data[stored.begin + k]
-    none = np.zeros(len(stored), np.int64)
-    idx = compile_index(Entries(none, none, gram, stored.data, stored.begin + b, stored.begin + stored.size), SieveParams(b=b, beta=full - b, max_load=None))
-    idx.entries = []
-    shared = items.sparkSession.sparkContext.broadcast((idx, stored))
+    lengths = np.unique(stored.size).tolist()
+    shared, token = items.sparkSession.sparkContext.broadcast(stored), uuid.uuid4().hex
 
     def run(batches):
-        idx, stored = shared.value
+        stored = shared.value
+        table = kept(token, stored.table)
         df = np.zeros(len(stored), np.int64)
         for batch in batches:
-            for _, own, ends, pos, item, short in hit_groups(idx, *column_bytes(batch.column(0))):
-                seen = []
+            raw, offsets = column_bytes(batch.column(0))
+            for first, last in slices(np.diff(offsets), GROUP_BYTES):
+                own, ends, seen = raw[offsets[first] : offsets[last]], offsets[first : last + 1] - offsets[first], []
                 for n in lengths:
-                    at = np.flatnonzero((short | (n == full)) & (pos + n <= ends[item + 1]))
-                    no = stored.find(own, pos[at], np.full(len(at), n))
-                    seen.append((item[at] * len(stored) + no)[no >= 0])
-                np.add.at(df, np.unique(np.concatenate(seen)) % len(stored), 1)
+                    for at, no in stored.everywhere(own, n, table):
+                        item = np.searchsorted(ends, at, "right") - 1
+                        inside = at + n <= ends[item + 1]
+                        seen.append(distinct(item[inside] * len(stored) + no[inside]))
+                if seen:
+                    np.add.at(df, (distinct(np.concatenate(seen)) if len(seen) > 1 else seen[0]) % len(stored), 1)
         some = np.flatnonzero(df)
         for at in range(0, len(some), 100_000):
             own = some[at : at + 100_000]

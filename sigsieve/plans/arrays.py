@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sigsieve.functions.arrow_bytes import column_bytes
-from sigsieve.functions.windows import Windows, slices, spread
+from sigsieve.functions.windows import Windows, distinct, slices, spread
 from sigsieve.operators import grams
 from sigsieve.operators.index import Entries
 from sigsieve.plans.params import SieveParams
@@ -74,7 +74,7 @@ class Places:
         known: dict[int, np.ndarray] = {}
         for _, p, size in self.parts():
             for n in np.unique(size).tolist():
-                known[n] = np.union1d(known.get(n, np.zeros(0, np.uint64)), self.codes(p[size == n], n))
+                known[n] = distinct(np.concatenate([known.get(n, np.zeros(0, np.uint64)), distinct(self.codes(p[size == n], n))]))
         spelt = [np.ascontiguousarray(c.astype(">u8")).view(np.uint8).reshape(-1, 8)[:, 8 - n :].ravel() for n, c in known.items()]
         size = np.concatenate([np.full(len(c), n) for n, c in known.items()])
         stored = Windows(np.concatenate(spelt), np.cumsum(size) - size, size)

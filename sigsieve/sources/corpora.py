@@ -64,8 +64,9 @@ def notes(spark, sf_dir):
     o, c, n, r, li, p, s = (read(spark, sf_dir, t) for t in ("orders", "customer", "nation", "region", "lineitem", "part", "supplier"))
     head = o.join(c, o.o_custkey == c.c_custkey).join(F.broadcast(n), F.col("c_nationkey") == n.n_nationkey).join(F.broadcast(r), F.col("n_regionkey") == r.r_regionkey)
     lines = li.join(p, li.l_partkey == p.p_partkey).join(s, li.l_suppkey == s.s_suppkey)
-    body = lines.groupBy("l_orderkey").agg(F.array_sort(F.collect_list(F.struct("l_linenumber", F.concat_ws(" ", F.lit("part"), "p_name", F.lit("from"), "s_name").alias("t")))).alias("ls"))
-    text = F.concat_ws("; ", F.concat_ws(" ", F.lit("order"), F.col("o_orderkey").cast("string"), F.lit("for"), "c_name", F.lit("of"), "n_name", F.lit("in"), "r_name"), F.array_join(F.transform("ls", lambda x: x["t"]), "; "))
+    lines = lines.select("l_orderkey", F.struct("l_linenumber", F.concat_ws(" ", F.lit("part"), "p_name", F.lit("from"), "s_name").alias("t")).alias("l"))
+    body = lines.repartition("l_orderkey").groupBy("l_orderkey").agg(F.sort_array(F.collect_list("l")).alias("ls"))  # an order's lines lie apart: grouped before the shuffle, they stay as many
+    text = F.concat_ws("; ", F.concat_ws(" ", F.lit("order"), F.col("o_orderkey").cast("string"), F.lit("for"), "c_name", F.lit("of"), "n_name", F.lit("in"), "r_name"), F.array_join("ls.t", "; "))
     return _items(head.join(body, F.col("o_orderkey") == F.col("l_orderkey"), "left"), "notes", F.col("o_orderkey"), text)
 
 
